@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -35,13 +36,21 @@ def written(df: DataFrame) -> DataFrame:
     path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
     # finished shuffles go when the driver's heap is collected, which small jobs alone rarely bring about
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    # and what the last job still holds only at the second time
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.1)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Rows in one Arrow batch: a Python worker and its executor hold a few batches of texts at a time.
+BATCH_ROWS = 1000
+
+
 def extended(df: DataFrame, fields: str) -> StructType:
-    """The schema of ``df`` with more fields, given as DDL."""
+    """The schema of ``df`` with more fields, given as DDL, for a Python operator over it, whose batches it bounds."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     return StructType([*df.schema.fields, *StructType.fromDDL(fields).fields])
 
 
@@ -150,5 +159,24 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
+#: For each byte, its eight bits as the eight bytes of a word.
+_LANES = np.unpackbits(np.arange(256, dtype=np.uint8).reshape(-1, 1), axis=1, bitorder="little").view(np.uint64).ravel()
+_LANE_ROWS = 255
+
+
+def bit_counts(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """How often each of the 64 bits is set in each run of values; runs begin at ``starts`` and none is empty.
+
+    Eight counters share a word while a stretch has at most 255 values; longer runs are counted in stretches.
+    """
+    ends = np.append(starts[1:], len(values))
+    parts = -(-(ends - starts) // _LANE_ROWS)
+    first = np.concatenate(([0], np.cumsum(parts)[:-1]))
+    cuts = np.repeat(starts - first * _LANE_ROWS, parts) + np.arange(parts.sum()) * _LANE_ROWS
+    lanes = np.add.reduceat(_LANES[np.ascontiguousarray(values).view(np.uint8).reshape(-1, 8)], cuts, axis=0)
+    counts = lanes.view(np.uint8).reshape(-1, 64)
+    return np.add.reduceat(counts, first, axis=0, dtype=np.int32) if len(first) < len(cuts) else counts.astype(np.int32)
+
+
 def signed(x: np.ndarray) -> pa.Array:
     return pa.array(x.astype(np.uint64, copy=False).view(np.int64))

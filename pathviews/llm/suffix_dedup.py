@@ -3,8 +3,8 @@
 A string counts as repeated if its ``least`` bytes also start elsewhere. The work is dealt out so that equal strings of
 that length always meet, and no position is looked at twice:
 
-1. In each document every window of ``least`` bytes has an anchor, the leftmost gram of 32 bytes with the smallest hash
-   in it. Equal windows have equal anchors at equal offsets. The windows with one anchor are a run of starts, and the
+1. In each document every window of ``least`` bytes has an anchor, the leftmost gram of ``GRAM`` bytes with the smallest
+   hash in it. Equal windows have equal anchors at equal offsets. The windows with one anchor are a run of starts, and the
    bytes under them a segment of less than two windows.
 2. Segments are grouped by their anchor's hash. Equal segments are merged with their count, before and after the
    shuffle, so copies cost one row. An anchor hash that occurs once is dropped: its windows are unique.
@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from pathviews.llm.common import byte_passes, documents, extended, gram_hashes, prefix_sums, signed, written
 
 LEAST = 400
-GRAM = 32
+GRAM = 128
 #: Bytes of distinct segments in one group above which it is dealt anew, and bytes of one text to transform.
 GROUP_BYTES = 1 << 19
 TEXT_BYTES = 1 << 18
@@ -142,8 +142,9 @@ def repeated_starts(bodies: list[bytes], runs: np.ndarray, counts: np.ndarray, l
     return [marks[o : o + r] for o, r in zip(offsets[:-1], runs, strict=True)]
 
 
-#: Intervals up to this many rows are extended row by row, wider ones symbol by symbol.
+#: Intervals up to this many rows are extended row by row; wider ones symbol by symbol, if together they have many rows.
 NARROW = 64
+WIDE_ROWS = 1 << 15
 
 
 def expanded_intervals(text: np.ndarray, least: int, separators: int) -> tuple[np.ndarray, np.ndarray]:
@@ -172,6 +173,8 @@ def expanded_intervals(text: np.ndarray, least: int, separators: int) -> tuple[n
             break
         new_low, new_high = [], []
         wide = high - low > NARROW
+        if (high - low)[wide].sum() < WIDE_ROWS:
+            wide[:] = False
         for k in range(len(symbols) if wide.any() else 0):
             own = order[first[k] : first[k + 1]]
             a, b = np.searchsorted(own, low[wide]), np.searchsorted(own, high[wide])
