@@ -9,6 +9,7 @@ from its length and its rank among the pieces of that length, without any global
 
 from __future__ import annotations
 
+import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -24,42 +25,90 @@ from pathviews.llm.common import documents, extended, written
 
 WINDOW = 2048
 END_ID = 1
-#: Words whose ids a worker remembers; beyond it the memory starts afresh.
-CACHE_WORDS = 400_000
+#: Words and word parts whose ids a worker remembers; beyond that a memory starts afresh.
+CACHE_WORDS = 700_000
+CACHE_PARTS = 600_000
 PIECES = "start long, length long, ids_crc32 long, doc_tokens long, part int, local_rank long"
 #: Python's split() takes these for white space, the tokenizer doesn't.
 NOT_SPACE = "\x1c\x1d\x1e\x1f"
 
 
+#: Marks that form one token run of their own behind a word (all ASCII punctuation but the apostrophe).
+MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+#: Below this, letters are their own composed form and lower-case one by one.
+PLAIN_BELOW = "\u0130"
+
+
+def _byte_letters() -> dict[int, int]:
+    """The printable stand-ins that byte-level vocabularies use for bytes."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    return {b: b for b in own} | {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in set(own))}
+
+
 class WordTokenizer:
-    """Token ids of whole texts as little-endian 32-bit bytes, with a bounded memory of words.
+    """Token ids of whole texts as little-endian 32-bit bytes, with bounded memories of words and word parts.
 
-    The tokenizer never merges across white space, so a text's ids are those of its words in turn.
+    The tokenizer never merges across white space, so a text's ids are those of its words in turn. A word of plain letters
+    with marks behind it is a part of letters and a part of marks, whose ids the vocabulary's model gives by itself; any
+    other word goes through the whole tokenizer.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        found = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
-        return [np.array(x.ids, "<u4").tobytes() for x in found]
+        self.model = self.tokenizer.model
+        self.letters = _byte_letters()
+        self.words: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {"": b""}
+
+    def _encode(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _part(self, part: str) -> bytes:
+        if len(self.parts) > CACHE_PARTS:
+            self.parts = {"": b""}
+        shown = part.encode().decode("latin-1").translate(self.letters)
+        ids = [t.id for t in self.model.tokenize(shown)]
+        found = self.parts[part] = struct.pack(f"<{len(ids)}I", *ids)
+        return found
 
     def ids(self, text: str) -> bytes:
-        if any(c in text for c in NOT_SPACE):
-            return self._encode([text])[0]
-        words = text.split()
+        if "<|" in text or any(c in text for c in NOT_SPACE):
+            return self._encode(text)
         try:
-            return b"".join(map(self.known.__getitem__, words))
-        except KeyError:
-            new = list({w for w in words if w not in self.known})
-            if len(self.known) + len(new) > CACHE_WORDS:
-                self.known = {}
-                new = list(set(words))
-            self.known.update(zip(new, self._encode(new), strict=True))
-            return b"".join(map(self.known.__getitem__, words))
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            plain = False
+        else:
+            # these letters are their own composed form, and lower-case one by one
+            plain, text = True, text.lower()
+        words, known = text.split(), self.words
+        new = [w for w in words if w not in known]
+        if new:
+            if len(known) + len(new) > CACHE_WORDS:
+                known = self.words = {}
+                new = words
+            for w in new:
+                core = w.rstrip(MARKS)
+                if not core or core.isalpha() and (plain or max(core) < PLAIN_BELOW):
+                    marks = w[len(core) :]
+                    core = core if plain else core.lower()
+                    head, tail = self.parts.get(core), self.parts.get(marks)
+                    known[w] = (self._part(core) if head is None else head) + (self._part(marks) if tail is None else tail)
+                else:
+                    known[w] = self._encode(w)
+        return b"".join([known[w] for w in words])
+
+
+_TOKENIZERS: dict[str, WordTokenizer] = {}
+
+
+def tokenizer_of(path: str) -> WordTokenizer:
+    """One tokenizer for all tasks that a worker runs, so that its memories last."""
+    if path not in _TOKENIZERS:
+        _TOKENIZERS[path] = WordTokenizer(path)
+    return _TOKENIZERS[path]
 
 
 def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, id_col: str = "doc_id") -> DataFrame:
@@ -70,7 +119,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, id_col: s
     schema = extended(docs.select(id_col), PIECES)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = WordTokenizer(tokenizer_path)
+        words = tokenizer_of(tokenizer_path)
         part = TaskContext.get().partitionId()
         ranks = np.zeros(window + 1, np.int64)
         end = np.array([END_ID], "<u4").tobytes()
