@@ -57,7 +57,7 @@ def reach(moves: DataFrame, d: Dfa, seeds: DataFrame, method: str = "auto") -> D
     """All reach rows from ``seeds`` (column node). ``moves``: (src, sym, dst). method: auto, local, loop."""
     spark = seeds.sparkSession
     d = useful(d)
-    table = _collected(moves, LOCAL_EDGES if method == "auto" else 1 << 31) if method != "loop" else None
+    table = _collected(moves, LOCAL_EDGES if method == "auto" else (1 << 31) - 2) if method != "loop" else None
     if table is not None:
         return _reach_local(spark, table, d, seeds)
     return _reach_loop(moves, transitions(spark, d), seeds)
