@@ -12,6 +12,7 @@ Training reads a bounded sample of labelled documents (``SAMPLE`` a language in
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -36,20 +37,50 @@ DECAY = 1e-5
 CACHE_WORDS = 400_000
 #: Words in one block of the chain; blocks advance side by side.
 BLOCK = 128
+#: Steps between rescalings, and the least emission score against the best label's, so that products stay in range.
+RESCALE = 4
+LEAST_SCORE = -30.0
 UNKNOWN = "und"
 
 
+#: Marks that are cut from both ends of a word before its features are taken.
+MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u2018\u2019\u201c\u201d\u00ab\u00bb\u00bf\u00a1\u2026\u2013\u2014"
+
+_GRAMS: dict[str, int] = {}
+
+
+def _bucket(name: str) -> int:
+    """The number of a feature; short features are remembered, as there are few of them."""
+    found = _GRAMS.get(name)
+    if found is None:
+        found = zlib.crc32(name.encode("utf-8", "surrogatepass")) % BUCKETS
+        if len(name) <= 4 and len(_GRAMS) < 200_000:
+            _GRAMS[name] = found
+    return found
+
+
 def features(word: str, lexicon: dict[str, int]) -> list[int]:
-    """Hashed feature numbers of a word: affixes up to 4, n-grams up to 3, the word, and its lexicons."""
-    w = word.lower()
-    names = [f"w{w}"]
-    names += [f"p{w[:n]}" for n in range(1, min(5, len(w) + 1))]
-    names += [f"s{w[-n:]}" for n in range(1, min(5, len(w) + 1))]
-    padded = f"<{w}>"
-    names += [f"g{padded[i : i + n]}" for n in (1, 2, 3) for i in range(len(padded) - n + 1)]
-    mask = lexicon.get(w, 0)
-    names += [f"l{k}" for k in range(mask.bit_length()) if mask >> k & 1]
-    return [zlib.crc32(x.encode("utf-8", "surrogatepass")) % BUCKETS for x in set(names)]
+    """Hashed feature numbers of a lower-case word without marks: affixes up to 4, n-grams up to 3, the word, its lexicons."""
+    n = len(word)
+    padded = f"<{word}>"
+    # n-grams stand for themselves, other features have a letter in front
+    names = {word[i : i + 1] for i in range(n)}
+    names.update(padded[i : i + 2] for i in range(n + 1))
+    names.update(padded[i : i + 3] for i in range(n))
+    out = [_bucket(x) for x in names]
+    out += [_bucket("p" + word[:k] + "|") for k in range(3, min(5, n + 1))]
+    out += [_bucket("s" + word[-k:] + "|") for k in range(3, min(5, n + 1))]
+    out.append(zlib.crc32(b"w" + word.encode("utf-8", "surrogatepass")) % BUCKETS)
+    mask = lexicon.get(word, 0)
+    if mask:
+        out += [_bucket(f"l{k}|") for k in range(mask.bit_length()) if mask >> k & 1]
+    return out
+
+
+def spoken(word: str) -> str:
+    """A word's core, lower case; empty if it has no letter."""
+    core = word.lower().strip(MARKS)
+    return core if core.isalpha() or any(c.isalpha() for c in core) else ""
 
 
 @dataclass
@@ -60,11 +91,13 @@ class Crf:
     opening: np.ndarray
     lexicon: dict[str, int]
 
-    def scores(self, word: str) -> np.ndarray:
-        if not any(c.isalpha() for c in word):
-            return np.zeros(len(self.labels))
-        f = features(word, self.lexicon)
-        return self.weights[f].sum(axis=0) / len(f) ** 0.5
+    def scores(self, cores: list[str]) -> np.ndarray:
+        """Emission scores of words' cores."""
+        found = [features(c, self.lexicon) for c in cores]
+        sizes = np.array([len(f) for f in found])
+        flat = np.fromiter(itertools.chain.from_iterable(found), np.int64, sizes.sum())
+        starts = np.concatenate(([0], np.cumsum(sizes)[:-1]))
+        return np.add.reduceat(self.weights[flat], starts, axis=0) / np.sqrt(sizes)[:, None]
 
 
 def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, opening: np.ndarray) -> np.ndarray:
@@ -76,7 +109,7 @@ def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, ope
     n, k = emit.shape
     if not n:
         return emit
-    e = np.exp(emit - emit.max(axis=1, keepdims=True))
+    e = np.exp(np.maximum(emit - emit.max(axis=1, keepdims=True), LEAST_SCORE))
     t, o = np.exp(moves - moves.max()), np.exp(opening - opening.max())
     blocks = -(-n // BLOCK)
     short = blocks * BLOCK - n
@@ -91,7 +124,8 @@ def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, ope
     product = np.broadcast_to(np.eye(k), (blocks, k, k))
     for i in range(BLOCK):
         product = product @ step(i)
-        product = product / product.max(axis=(1, 2), keepdims=True)
+        if i % RESCALE == 0:
+            product = product / product.max(axis=(1, 2), keepdims=True)
     entry = np.empty((blocks, k))
     leave = np.empty((blocks, k))
     v = np.full(k, 1 / k)
@@ -108,14 +142,16 @@ def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, ope
     v = entry
     for i in range(BLOCK):
         v = np.where(new[:, i, None], o * v.sum(axis=1, keepdims=True), v @ t) * e[:, i]
-        v = v / v.sum(axis=1, keepdims=True)
+        if i % RESCALE == 0:
+            v = v / v.sum(axis=1, keepdims=True)
         ahead[:, i] = v
     v = leave
     for i in range(BLOCK - 1, -1, -1):
         ahead[:, i] *= v
         w = v * e[:, i]
         v = np.where(new[:, i, None], (w @ o)[:, None], w @ t.T)
-        v = v / v.sum(axis=1, keepdims=True)
+        if i % RESCALE == 0:
+            v = v / v.sum(axis=1, keepdims=True)
     out = ahead.reshape(-1, k)[:n]
     return out / out.sum(axis=1, keepdims=True)
 
@@ -127,7 +163,7 @@ def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
     k = len(labels)
     counts = [Counter() for _ in labels]
     for lang, text in texts:
-        counts[number[lang]].update(w.lower() for w in text.split()[:SAMPLE_WORDS])
+        counts[number[lang]].update(c for w in text.split()[:SAMPLE_WORDS] if (c := spoken(w)))
     lexicon: dict[str, int] = {}
     for i, c in enumerate(counts):
         for w, _ in sorted(c.items(), key=lambda x: (-x[1], x[0]))[:LEXICON]:
@@ -135,7 +171,7 @@ def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
     known: dict[str, list[int]] = {}
     spans: list[tuple[int, list[list[int]]]] = []
     for lang, text in texts:
-        words = [w for w in text.split()[:SAMPLE_WORDS] if any(c.isalpha() for c in w)]
+        words = [c for w in text.split()[:SAMPLE_WORDS] if (c := spoken(w))]
         for w in words:
             if w not in known:
                 known[w] = features(w, lexicon)
@@ -196,6 +232,51 @@ def labelled(docs: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str
     return sorted((r["lang"], r["head"]) for r in chosen.select("lang", head).collect())
 
 
+class Scored:
+    """Emission scores of the words that a worker has met, by raw word and by core, within a bound."""
+
+    def __init__(self, model: Crf):
+        self.model = model
+        self.clear()
+
+    def clear(self) -> None:
+        self.number: dict[str, int] = {}
+        self.cores: dict[str, int] = {"": 0}  # row 0: no letter, even scores, no vote
+        self.table = np.zeros((1 << 14, len(self.model.labels)))
+        self.votes = np.zeros(1 << 14, bool)
+
+    def learn(self, texts: list[list[str]]) -> None:
+        new = {w for words in texts for w in words if w not in self.number}
+        if len(self.number) + len(new) > CACHE_WORDS:
+            self.clear()
+            new = {w for words in texts for w in words}
+        cores: dict[str, int] = {}
+        first = len(self.cores)
+        for w in new:
+            core = spoken(w)
+            at = self.cores.get(core)
+            if at is None:
+                at = cores[core] = self.cores[core] = first + len(cores)
+            self.number[w] = at
+        if cores:
+            need = first + len(cores)
+            while need > len(self.table):
+                self.table = np.concatenate((self.table, np.zeros_like(self.table)))
+                self.votes = np.concatenate((self.votes, np.zeros_like(self.votes)))
+            self.table[first:need] = self.model.scores(list(cores))
+            self.votes[first:need] = True
+
+
+_SCORED: list[tuple[Crf, Scored]] = []
+
+
+def scored(model: Crf) -> Scored:
+    """The memory of this model in this worker; it lasts from task to task."""
+    if not _SCORED or _SCORED[0][0] is not model:
+        _SCORED[:] = [(model, Scored(model))]
+    return _SCORED[0][1]
+
+
 def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """Each row's id, predicted language, score (mean posterior of that language over its words with letters), and the
     share of words in each language as ``mix``.
@@ -209,9 +290,7 @@ def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str =
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        number: dict[str, int] = {}
-        table = np.zeros((1 << 16, k))
-        votes = np.zeros(1 << 16, bool)
+        memory = scored(m)
         for batch in batches:
             column = batch.column(text)
             langs: list[str] = []
@@ -220,25 +299,15 @@ def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str =
             row = 0
             while row < len(column):
                 codes, bounds = [], [0]
+                texts = []
                 while row < len(column) and bounds[-1] < 200_000:
                     words = (column[row].as_py() or "").split()
-                    try:
-                        found = [number[w] for w in words]
-                    except KeyError:
-                        if len(number) > CACHE_WORDS and not codes:
-                            number = {}
-                        for w in words:
-                            if w not in number:
-                                i = len(number)
-                                if i >= len(table):
-                                    table, votes = np.concatenate((table, np.zeros_like(table))), np.concatenate((votes, np.zeros_like(votes)))
-                                number[w] = i
-                                table[i] = m.scores(w)
-                                votes[i] = any(c.isalpha() for c in w)
-                        found = [number[w] for w in words]
-                    codes.append(np.array(found, np.int64))
-                    bounds.append(bounds[-1] + len(found))
+                    texts.append(words)
+                    bounds.append(bounds[-1] + len(words))
                     row += 1
+                memory.learn(texts)
+                number, table, votes = memory.number, memory.table, memory.votes
+                codes = [np.fromiter(map(number.__getitem__, words), np.int64, len(words)) for words in texts]
                 code = np.concatenate(codes)
                 fresh = np.zeros(len(code), bool)
                 fresh[[b for b in bounds[:-1] if b < len(code)]] = True
