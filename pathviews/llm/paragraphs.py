@@ -16,6 +16,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -135,15 +136,74 @@ def paragraphs(docs: DataFrame, key: list[str], bands: int, rows: int) -> DataFr
     return docs.select(*key, "text").mapInArrow(work, schema)
 
 
+#: Paragraphs in one band's bucket that one task compares; larger buckets go through a join instead.
+BUCKET_ROWS = 4096
+
+
+def spanning_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Pairs (i, j) of sets at the Jaccard similarity that span the groups such pairs form; all pairs are looked at."""
+    sizes = np.array([len(s) for s in sets])
+    flat = np.concatenate(sets)
+    _, code = np.unique(flat, return_inverse=True)
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    order = np.argsort(code, kind="stable")
+    heads = np.searchsorted(code[order], np.arange(code.max() + 2))
+    members, starts = owner[order], np.concatenate(([0], np.cumsum(sizes)))
+    root = np.arange(len(sets))
+    links = []
+    for i in range(len(sets) - 1):
+        codes = code[starts[i] : starts[i + 1]]
+        common = np.bincount(np.concatenate([members[heads[c] : heads[c + 1]] for c in codes]), minlength=len(sets))
+        near = np.flatnonzero(common >= similarity * (sizes + sizes[i] - common))
+        for j in near[near > i]:
+            if root[i] != root[j]:
+                links.append((i, int(j)))
+                root[root == root[j]] = root[i]
+    return links
+
+
+def bucket_links(met: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) that span the similar paragraphs of each bucket. ``met``: band, unit, s; whole bands in one task, in order."""
+
+    def linked(units: list[int], sets: list[np.ndarray], found: list[tuple[int, int]]) -> None:
+        if len(units) == 2:
+            one, two = set(sets[0].tolist()), set(sets[1].tolist())
+            common = len(one & two)
+            if common >= similarity * (len(one) + len(two) - common):
+                found.append((units[0], units[1]))
+        elif len(units) > 2:
+            found += [(units[i], units[j]) for i, j in spanning_links(sets, similarity)]
+
+    def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        units: list[int] = []
+        sets: list[np.ndarray] = []
+        now = None
+        for batch in batches:
+            found: list[tuple[int, int]] = []
+            for band, unit, s in zip(batch.band.tolist(), batch.unit.tolist(), batch.s, strict=True):
+                if band != now:
+                    linked(units, sets, found)
+                    units, sets, now = [], [], band
+                units.append(unit)
+                sets.append(s)
+            yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+        found = []
+        linked(units, sets, found)
+        yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+
+    return met.repartition("band").sortWithinPartitions("band").select("band", "unit", "s").mapInPandas(work, "a long, b long")
+
+
 def similar_units(units: DataFrame, docs: DataFrame, key: list[str], bands: int, similarity: float) -> DataFrame:
-    """Verified pairs (a, b) of different paragraphs by exact Jaccard similarity of their shingles."""
+    """Links (a, b) of different paragraphs verified by exact Jaccard similarity of their shingles.
+
+    Every colliding pair is looked at. A bucket of bounded size is compared in one task, which returns links that span
+    its groups rather than all pairs; a larger one is joined with itself.
+    """
     kinds = units.groupBy("unit").agg(*[F.min(f"b{i}").alias(f"b{i}") for i in range(bands)])
     keyed = kinds.select("unit", F.explode(F.array(*[f"b{i}" for i in range(bands)])).alias("band"))
-    met = keyed.withColumn("n", F.count("*").over(W.partitionBy("band"))).where("n > 1").select("band", "unit")
-    met = written(met)
-    pairs = met.select("band", F.col("unit").alias("a")).join(met.select("band", F.col("unit").alias("b")), "band").where("a < b")
-    pairs = written(pairs.select("a", "b").distinct())
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("unit")).distinct()
+    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("band"))).where("n > 1"))
+    wanted = met.select("unit").distinct()
     place = units.select("unit", *key, "start", "stop").join(wanted, "unit").groupBy("unit").agg(F.min(F.struct(*key, "start", "stop")).alias("at"))
     place = place.select("unit", "at.*").groupBy(*key).agg(F.collect_list(F.struct("unit", "start", "stop")).alias("cuts"))
     rows = docs.select(*key, "text").join(place, key).select(F.encode("text", "UTF-8").alias("raw"), F.explode("cuts").alias("c"))
@@ -152,9 +212,13 @@ def similar_units(units: DataFrame, docs: DataFrame, key: list[str], bands: int,
     words = F.split(F.translate(body, upper + "123456789", upper.lower() + "0" * 9), r"[\x20\x09-\x0D]+")
     shingles = F.array_distinct(F.expr(f"transform(sequence(1, greatest(1, size(w) - {SHINGLE - 1})), i -> xxhash64(array_join(slice(w, i, {SHINGLE}), ' ')))"))
     sets = written(rows.select("c.unit", words.alias("w")).select("unit", shingles.alias("s")).dropDuplicates(["unit"]))
-    both = pairs.join(sets.select(F.col("unit").alias("a"), F.col("s").alias("s_a")), "a").join(sets.select(F.col("unit").alias("b"), F.col("s").alias("s_b")), "b")
+    full = met.join(sets, "unit")
+    links = bucket_links(full.where(F.col("n") <= BUCKET_ROWS), similarity)
+    large = full.where(F.col("n") > BUCKET_ROWS)
+    both = large.select("band", F.col("unit").alias("a"), F.col("s").alias("s_a")).join(large.select("band", F.col("unit").alias("b"), F.col("s").alias("s_b")), "band").where("a < b")
     both = both.withColumn("common", F.size(F.array_intersect("s_a", "s_b")))
-    return both.where(F.col("common") >= F.lit(similarity) * (F.size("s_a") + F.size("s_b") - F.col("common"))).select("a", "b")
+    joined = both.where(F.col("common") >= F.lit(similarity) * (F.size("s_a") + F.size("s_b") - F.col("common"))).select("a", "b")
+    return links.unionByName(joined)
 
 
 def repeated_paragraphs(docs: DataFrame, key: list[str], similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
