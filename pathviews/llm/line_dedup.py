@@ -10,13 +10,16 @@ lines are one line with a count from the start, so a line that every document ha
 from __future__ import annotations
 
 from collections.abc import Iterator
+from os.path import commonprefix
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import byte_passes, components, documents, extended, mixed, prefix_sums, signed, span_hashes, written
+from pathviews.llm.common import bit_counts, byte_passes, components, documents, extended, mixed, prefix_sums, signed, span_hashes, written
 
 DISTANCE = 3
 SIMILARITY = 0.8
@@ -27,6 +30,9 @@ BLOCK_BITS = (13, 13, 13, 13, 12)
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[ord("A") : ord("Z") + 1] += 32
 _FOLD[ord("0") : ord("9") + 1] = ord("0")
+#: Bytes that make a word: letters, digits, and all beyond ASCII. Words without any are rules and bullets, no features.
+_LETTER = np.zeros(256, bool)
+_LETTER[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _BLANK = np.zeros(256, bool)
 _BLANK[[9, 11, 12, 13, 32]] = True
 
@@ -37,25 +43,23 @@ def normalised(raw: bytes) -> bytes:
 
 def simhashes(words: np.ndarray, first: np.ndarray) -> np.ndarray:
     """Fingerprints of runs of word hashes; ``first`` marks where each run begins. Features: words and word pairs."""
-    pairs = mixed(words[:-1] * np.uint64(3) + words[1:])
     starts = np.flatnonzero(first)
     sizes = np.diff(np.append(starts, len(words)))
-    out = np.zeros(len(starts), np.uint64)
-    # in slices of whole runs, so that the bits of a slice fit in the cache
-    cut = 0
-    while cut < len(starts):
-        end = max(cut + 1, int(np.searchsorted(starts, starts[cut] + (1 << 15), "right")) - 1)
-        low, high = starts[cut], starts[end] if end < len(starts) else len(words)
-        bits = np.unpackbits(words[low:high].view(np.uint8).reshape(-1, 8), axis=1)
-        # a pair belongs to its first word's run; the pair over a run's end does not count
-        both = np.zeros_like(bits)
-        inside = np.flatnonzero(~np.append(first[low + 1 : high], True))
-        both[inside] = np.unpackbits(pairs[low + inside].view(np.uint8).reshape(-1, 8), axis=1)
-        at = starts[cut:end] - low
-        ones = np.add.reduceat(bits.astype(np.int32) + both, at, axis=0)
-        total = (2 * sizes[cut:end] - 1)[:, None]
-        out[cut:end] = np.packbits(2 * ones > total, axis=1).view(np.uint64).ravel()
-        cut = end
+    # words and pairs of a run side by side; the pair over a run's end does not count
+    both = np.empty(2 * len(words), np.uint64)
+    both[::2] = words
+    both[1:-1:2] = mixed(words[:-1] * np.uint64(3) + words[1:])
+    keep = np.ones(len(both), bool)
+    keep[2 * (starts + sizes) - 1] = False
+    features = both[keep]
+    at = 2 * starts - np.arange(len(starts))
+    out = np.empty(len(starts), np.uint64)
+    step = 1 << 13
+    for i in range(0, len(starts), step):
+        j = min(i + step, len(starts))
+        part = features[at[i] : at[j] if j < len(starts) else len(features)]
+        more = 2 * bit_counts(part, at[i:j] - at[i]) > (2 * sizes[i:j] - 1)[:, None]
+        out[i:j] = np.packbits(more, axis=1, bitorder="little").view(np.uint64).ravel()
     return out
 
 
@@ -84,6 +88,11 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 # a word ends at a gap, or where the next document begins
                 stops = np.flatnonzero(np.append(gap, True) | edge)
                 until = stops[np.searchsorted(stops, at, "right")]
+                letters = np.concatenate(([0], np.cumsum(_LETTER[data])))
+                spoken = letters[until] > letters[at]
+                at, until = at[spoken], until[spoken]
+                if not len(at):
+                    continue
                 words = span_hashes(prefix_sums(folded), at, until)
                 line_of = np.cumsum(edge)[at]
                 first = np.concatenate(([True], line_of[1:] != line_of[:-1]))
@@ -118,26 +127,144 @@ def block_keys() -> list[str]:
     return keys
 
 
+#: Lines in one block's bucket that one task compares; larger buckets go through a join instead.
+BUCKET_ROWS = 4096
+
+
+def within(a: str, b: str, most: int) -> bool:
+    """Whether the edit distance is at most ``most``: what both ends share is cut, and the rest goes bit-parallel."""
+    if abs(len(a) - len(b)) > most:
+        return False
+    start = len(commonprefix((a, b)))
+    a, b = a[start:], b[start:]
+    end = len(commonprefix((a[::-1], b[::-1])))
+    a, b = a[: len(a) - end], b[: len(b) - end]
+    if len(a) < len(b):
+        a, b = b, a
+    if len(a) <= most or not b:
+        return len(a) <= most
+    # the columns of the distance table as vertical differences of +1 and -1, one bit a row
+    match: dict[str, int] = {}
+    for i, x in enumerate(a):
+        match[x] = match.get(x, 0) | 1 << i
+    full, top = (1 << len(a)) - 1, 1 << (len(a) - 1)
+    up, down, distance = full, 0, len(a)
+    for left, y in enumerate(b):
+        eq = match.get(y, 0)
+        cross = (((eq & up) + up) ^ up) | eq | down
+        plus, minus = down | ~(cross | up) & full, up & cross
+        if plus & top:
+            distance += 1
+        elif minus & top:
+            distance -= 1
+        if distance - (len(b) - 1 - left) > most:
+            return False
+        plus = (plus << 1 | 1) & full
+        up, down = (minus << 1) & full | ~((eq | down) | plus) & full, plus & (eq | down)
+    return distance <= most
+
+
+def alike(a: str, b: str, similarity: float = SIMILARITY) -> bool:
+    return within(a, b, int(max(len(a), len(b)) * (1 - similarity) + 1e-9))
+
+
+def buckets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Whole buckets (equal ``block``) from batches in the order of blocks; many whole small ones may come at once."""
+    held: list[pd.DataFrame] = []
+    for batch in batches:
+        if not len(batch):
+            continue
+        blocks = batch.block.to_numpy()
+        last = int(np.searchsorted(blocks, blocks[-1]))
+        if last:
+            yield pd.concat([*held, batch.iloc[:last]], ignore_index=True)
+            held = [batch.iloc[last:]]
+        elif held and held[-1].block.iloc[-1] != blocks[-1]:
+            yield pd.concat(held, ignore_index=True)
+            held = [batch]
+        else:
+            held.append(batch)
+    if held:
+        yield pd.concat(held, ignore_index=True)
+
+
+def _near_offsets(block: np.ndarray, fp: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of rows of one bucket within the distance, by growing offset."""
+    k = 1
+    while k < len(block):
+        same = block[k:] == block[:-k]
+        if not same.any():
+            return
+        i = np.flatnonzero(same)
+        i = i[np.bitwise_count(fp[i] ^ fp[i + k]) <= DISTANCE]
+        if len(i):
+            yield i, i + k
+        k += 1
+
+
+def near_members(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Of each bucket the lines with another one within the distance."""
+    for frame in buckets(batches):
+        block, fp = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64)
+        marks = np.zeros(len(frame), bool)
+        for i, j in _near_offsets(block, fp):
+            marks[i] = marks[j] = True
+        yield frame.loc[marks, ["block", "line", "fp"]]
+
+
+def linked_members(similarity: float):
+    """Of each bucket links that span the groups of verified pairs; pairs already joined are not verified again."""
+
+    def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in buckets(batches):
+            block, fp, line, body = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.line.tolist(), frame.body.tolist()
+            root = list(range(len(line)))
+            found = []
+
+            def find(i: int, root: list[int] = root) -> int:
+                while root[i] != i:
+                    root[i] = root[root[i]]
+                    i = root[i]
+                return i
+
+            for some, others in _near_offsets(block, fp):
+                for i, j in zip(some.tolist(), others.tolist(), strict=True):
+                    x, y = find(i), find(j)
+                    if x != y and alike(body[i], body[j], similarity):
+                        root[y] = x
+                        found.append((line[i], line[j]))
+            yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+
+    return work
+
+
 def line_groups(occurrences: DataFrame, docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
-    """(line, root) for the distinct lines linked to another one: equal lines are one already."""
+    """(line, root) for the distinct lines linked to another one: equal lines are one already.
+
+    Every pair that meets under a key is looked at. Buckets of bounded size are compared in one task, which returns links
+    that span the groups rather than all pairs; a larger one is joined with itself.
+    """
     kinds = occurrences.groupBy("line").agg(F.min("fp").alias("fp"), F.min(F.struct(*key, "number")).alias("at"))
     kinds = written(kinds.select("line", "fp", "at.*"))
     keyed = kinds.select("line", "fp", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
-    left = keyed.select("block", F.col("line").alias("a"), F.col("fp").alias("fp_a"))
-    right = keyed.select("block", F.col("line").alias("b"), F.col("fp").alias("fp_b"))
-    pairs = left.join(right, "block").where(f"a < b and bit_count(fp_a ^ fp_b) <= {DISTANCE}").select("a", "b").distinct()
-    pairs = written(pairs)
-    # only lines in a pair bring their text
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("line")).distinct()
+    met = keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "n")
+    # the window leaves whole buckets in one task, in order
+    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp").mapInPandas(near_members, "block long, line long, fp long")
+    large = met.where(F.col("n") > BUCKET_ROWS).select("block", "line", "fp")
+    near = written(some.withColumn("large", F.lit(False)).unionByName(large.withColumn("large", F.lit(True))))
+    # only lines that may have a partner bring their text
+    wanted = near.select("line").distinct()
     places = kinds.join(wanted, "line").groupBy(*key).agg(F.collect_list(F.struct("line", "number")).alias("lines"))
     texts = docs.select(*key, "text").join(places, key).select(F.split("text", "\n").alias("all"), F.explode("lines").alias("l"))
     texts = texts.select("l.line", F.trim(F.regexp_replace(F.translate(F.lower(F.get("all", F.col("l.number"))), "123456789", "000000000"), r"[ \t\x0B\f\r]+", " ")).alias("body"))
-    texts = written(texts.dropDuplicates(["line"]))
-    checked = pairs.join(texts.select(F.col("line").alias("a"), F.col("body").alias("body_a")), "a").join(texts.select(F.col("line").alias("b"), F.col("body").alias("body_b")), "b")
-    longest = "greatest(length(body_a), length(body_b))"
-    allowed = f"cast(floor({longest} * {1 - similarity:.6f} + 1e-9) as int)"
-    near = checked.where(f"abs(length(body_a) - length(body_b)) <= {allowed}").where(f"levenshtein(body_a, body_b, {allowed}) >= 0")
-    linked = components(near.select("a", "b"), "a", "b")
+    full = near.join(written(texts.dropDuplicates(["line"])), "line")
+    small = full.where("not large").select("block", "line", "fp", "body").repartition("block").sortWithinPartitions("block")
+    links = small.mapInPandas(linked_members(similarity), "a long, b long")
+    hot = full.where("large")
+    both = hot.select("block", F.col("line").alias("a"), F.col("fp").alias("fp_a"), F.col("body").alias("body_a")).join(hot.select("block", F.col("line").alias("b"), F.col("fp").alias("fp_b"), F.col("body").alias("body_b")), "block")
+    allowed = f"cast(floor(greatest(length(body_a), length(body_b)) * {1 - similarity:.6f} + 1e-9) as int)"
+    both = both.where(f"a < b and bit_count(fp_a ^ fp_b) <= {DISTANCE} and abs(length(body_a) - length(body_b)) <= {allowed}").where(f"levenshtein(body_a, body_b, {allowed}) >= 0")
+    linked = components(links.unionByName(both.select("a", "b")), "a", "b")
     return linked.select(F.col("node").alias("line"), F.col("component").alias("root"))
 
 
@@ -193,14 +320,14 @@ def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) ->
     for doc, text in sorted(texts.items()):
         for number, line in enumerate((text or "").encode().split(b"\n")):
             body = normalised(line)
-            words = body.split()
+            words = [w for w in body.split() if _LETTER[np.frombuffer(w, np.uint8)].any()]
             if len(words) >= LEAST_WORDS:
-                joined = np.frombuffer(body, np.uint8)
+                joined = np.frombuffer(b" ".join(words), np.uint8)
                 ends = np.cumsum([len(w) + 1 for w in words]) - 1
                 starts = np.concatenate(([0], ends[:-1] + 1))
                 hashes = span_hashes(prefix_sums(joined), starts, ends)
                 fp = int(simhashes(hashes, np.arange(len(words)) == 0)[0])
-                occurrences.append((doc, number, body.decode(), fp))
+                occurrences.append((doc, number, b" ".join(words), body.decode(), fp))
     root = list(range(len(occurrences)))
 
     def find(i: int) -> int:
@@ -211,13 +338,13 @@ def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) ->
     for i, a in enumerate(occurrences):
         for j in range(i):
             b = occurrences[j]
-            if (a[3] ^ b[3]).bit_count() > DISTANCE:
+            if (a[4] ^ b[4]).bit_count() > DISTANCE:
                 continue
-            most = max(len(a[2]), len(b[2]))
-            if a[2] == b[2] or edit_distance(a[2], b[2]) <= int(most * (1 - similarity) + 1e-9):
+            most = max(len(a[3]), len(b[3]))
+            if a[2] == b[2] or edit_distance(a[3], b[3]) <= int(most * (1 - similarity) + 1e-9):
                 root[max(find(i), find(j))] = min(find(i), find(j))
     out: dict[int, list[int]] = {d: [] for d in texts}
-    for i, (doc, number, _, _) in enumerate(occurrences):
+    for i, (doc, number, *_) in enumerate(occurrences):
         if find(i) != i:
             out[doc].append(number)
     return out
