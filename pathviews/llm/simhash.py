@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import components, documents, extended, written
+from pathviews.llm.common import bit_counts, components, documents, extended, written
 
 SHINGLE_WORDS = 3
 SEED = 42
@@ -40,12 +40,11 @@ def fingerprint(text: str | None, words: int = SHINGLE_WORDS, seed: int = SEED)
         hashes = [digest(b" ".join(x), seed) for x in zip(*(tokens[i:] for i in range(words)), strict=False)]
     bits = np.zeros(64, np.int64)
     for i in range(0, len(hashes), 1 << 16):
-        part = np.array(hashes[i : i + (1 << 16)], dtype="<u8")
-        bits += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        bits += bit_counts(np.array(hashes[i : i + (1 << 16)], np.uint64), np.array([0]))[0]
     return int(np.packbits(bits * 2 > len(hashes), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
+def fingerprints(docs: DataFrame, text: str = "text", words: int = SHINGLE_WORDS) -> DataFrame:
     """``docs`` without its text, with ``fp`` (the fingerprint's 64 bits as a long). Null text reads as empty.
 
     Only the text column is worked on; other columns pass through, whatever their names.
@@ -55,7 +54,7 @@ def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps = np.fromiter((fingerprint(t.as_py()) for t in batch.column(text)), np.uint64, batch.num_rows)
+            fps = np.fromiter((fingerprint(t.as_py(), words) for t in batch.column(text)), np.uint64, batch.num_rows)
             columns = [batch.column(c) for c in keep]
             yield pa.RecordBatch.from_arrays([*columns, pa.array(fps.view(np.int64))], names=[*keep, "fp"])
 
@@ -162,14 +161,14 @@ def near_pairs(fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
     return left.join(right, "anchor").where(f"a < b and bit_count(a ^ b) <= {int(distance)}").select("a", "b").distinct()
 
 
-def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text", distance: int = DISTANCE) -> DataFrame:
+def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text", distance: int = DISTANCE, words: int = SHINGLE_WORDS) -> DataFrame:
     """One row per document: its id, ``fp`` and ``component_id``, the smallest id that links of ``distance`` bits reach.
 
     Equal fingerprints link at distance 0, the zero fingerprint of wordless and null texts like any other. A null id
     takes part in no minimum; a component with null ids only has a null component_id. Repeated rows come back repeated.
     An empty table gives an empty result.
     """
-    each = written(fingerprints(docs.select(id_col, text), text))
+    each = written(fingerprints(docs.select(id_col, text), text, words))
     pairs = written(near_pairs(each, distance))
     group = components(pairs, "a", "b")
     # a fingerprint with no link is its own group
@@ -184,13 +183,17 @@ def op6_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, distance: int = DISTANCE) -> DataFrame:
+#: Words in a shingle where documents are dropped as near copies.
+COPY_WORDS = 5
+
+
+def keep_one(docs: DataFrame, distance: int = DISTANCE, words: int = COPY_WORDS) -> DataFrame:
     """The documents without near copies: of each group the row with the smallest id stays, with all its columns.
 
     A null id is never dropped; repeated rows with one id keep one row, the others are exact copies or near ones by
     the same id (ties fall to the smallest text).
     """
-    groups = near_groups(docs.where("doc_id is not null"), distance=distance)
+    groups = near_groups(docs.where("doc_id is not null"), distance=distance, words=words)
     keep = groups.where("doc_id = component_id").select(F.col("doc_id").alias("keep_id")).distinct()
     rows = docs.where("doc_id is not null").join(keep, F.col("doc_id") == F.col("keep_id"), "left_semi")
     return rows.dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
