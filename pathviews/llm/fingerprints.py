@@ -124,14 +124,15 @@ def compared_versions(docs: DataFrame, id_col: str = "doc_id", text: str = "text
 
     The edited text has its last floor(n / 2) code points replaced by the first as many (or all) of the next document in
     descending id order. Null text reads as empty, which is one empty paragraph; null ids are one id of their own, last in
-    order. Repeated rows come back repeated. Texts are shuffled once, their needed heads once more. A single document
+    order (the least long counts as null). Repeated rows come back repeated. Texts are shuffled once, their needed heads once more. A single document
     follows itself.
     """
     base = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text")).withColumn("own", F.xxhash64("text"))
     order = following(base.select("id", "own", F.length("text").cast("long").alias("n")))
     held = F.coalesce("id", F.lit(-(2**63))).alias("key")
     order = order.select(held, "own", "n", F.coalesce("next_id", F.lit(-(2**63))).alias("next_key"), "next_own")
-    texts = base.select(held, "id", "own", "text").repartition("key", "own")
+    # the same columns in both uses, so that the texts are shuffled once
+    texts = base.select(held, "own", "text").repartition("key", "own")
     need = order.select(F.col("next_key").alias("key"), F.col("next_own").alias("own"), F.col("key").alias("for_key"), F.col("own").alias("for_own"), F.floor(F.col("n") / 2).cast("int").alias("m"))
     # repeated rows of one id and text would give their head twice
     heads = texts.join(need, ["key", "own"]).select("for_key", "for_own", F.expr("substring(text, 1, m)").alias("head"), F.expr(elements("text")).alias("next_set"))
@@ -140,7 +141,7 @@ def compared_versions(docs: DataFrame, id_col: str = "doc_id", text: str = "text
     joined = texts.join(heads, ["key", "own"])
     n = F.length("text")
     edited = F.concat(F.expr("substring(text, 1, length(text) - length(text) div 2)"), "head")
-    both = joined.select("id", n.cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_set")
+    both = joined.select(F.expr(f"nullif(key, {-(2**63) + 1} - 1)").alias("id"), n.cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_set")
     sets = both.select("id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), F.expr(elements("text")).alias("a"), F.expr(elements("edited")).alias("e"), "next_set")
     return sets.select(
         F.col("id").alias(id_col), "n_chars", "edited_sha256",
