@@ -238,14 +238,12 @@ def linked_members(similarity: float):
     return work
 
 
-def line_groups(occurrences: DataFrame, docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
-    """(line, root) for the distinct lines linked to another one: equal lines are one already.
+def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
+    """(line, root) for the distinct lines (line, fp, and a place: key columns and number) linked to another one.
 
     Every pair that meets under a key is looked at. Buckets of bounded size are compared in one task, which returns links
     that span the groups rather than all pairs; a larger one is joined with itself.
     """
-    kinds = occurrences.groupBy("line").agg(F.min("fp").alias("fp"), F.min(F.struct(*key, "number")).alias("at"))
-    kinds = written(kinds.select("line", "fp", "at.*"))
     keyed = kinds.select("line", "fp", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
     met = keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "n")
     # the window leaves whole buckets in one task, in order
@@ -271,11 +269,13 @@ def line_groups(occurrences: DataFrame, docs: DataFrame, key: list[str], similar
 def surplus_lines(docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
     """(key columns, number) of the lines to remove: every occurrence in a group but its first."""
     occurrences = written(lines(docs, key))
-    groups = line_groups(occurrences, docs, key, similarity)
+    # equal lines are one kind from here on, with their number and first place
+    kinds = occurrences.groupBy("line").agg(F.min("fp").alias("fp"), F.count("*").alias("n"), F.min(F.struct(*key, "number")).alias("at"))
+    kinds = written(kinds.select("line", "fp", "n", "at.*"))
+    groups = line_groups(kinds, docs, key, similarity)
     # only lines that occur again, or are linked, matter from here on
-    counted = occurrences.groupBy("line").agg(F.count("*").alias("n"), F.min(F.struct(*key, "number")).alias("first"))
-    rooted = counted.join(groups, "line", "left").where("n > 1 or root is not null")
-    rooted = written(rooted.select("line", F.coalesce("root", "line").alias("root"), "first"))
+    rooted = kinds.join(groups, "line", "left").where("n > 1 or root is not null")
+    rooted = written(rooted.select("line", F.coalesce("root", "line").alias("root"), F.struct(*key, "number").alias("first")))
     kept = rooted.groupBy("root").agg(F.min("first").alias("kept"))
     marks = rooted.select("line", "root").join(kept, "root").select("line", F.col("kept").alias("kept"))
     here = F.struct(*key, "number")
