@@ -6,7 +6,7 @@ import gc
 import tempfile
 import time
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -54,6 +54,23 @@ def extended(df: DataFrame, fields: str) -> StructType:
     return StructType([*df.schema.fields, *StructType.fromDDL(fields).fields])
 
 
+_MEMORY: dict[str, object] = {}
+
+
+def remembered(name: str, make: Callable[[], object] | None = None) -> object:
+    """A worker's memory for one operator, kept from task to task; that of any other operator is dropped first.
+
+    Workers outlive stages, so each Python operator calls this as it starts, those without a memory with no ``make``.
+    """
+    for other in [k for k in _MEMORY if k != name]:
+        del _MEMORY[other]
+    if make is None:
+        return None
+    if name not in _MEMORY:
+        _MEMORY[name] = make()
+    return _MEMORY[name]
+
+
 def documents(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet").select(*columns)
 

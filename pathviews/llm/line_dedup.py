@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import bit_counts, byte_passes, components, documents, extended, mixed, prefix_sums, signed, span_hashes, written
+from pathviews.llm.common import bit_counts, byte_passes, components, documents, extended, mixed, prefix_sums, remembered, signed, span_hashes, written
 
 DISTANCE = 3
 SIMILARITY = 0.8
@@ -69,6 +69,7 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = schema.fieldNames()
+        remembered("lines")
         for batch in batches:
             for row, end, data, bounds in byte_passes(batch.column(text)):
                 if not len(data):
@@ -245,9 +246,9 @@ def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: f
     that span the groups rather than all pairs; a larger one is joined with itself.
     """
     keyed = kinds.select("line", "fp", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
-    met = keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "n")
-    # the window leaves whole buckets in one task, in order
-    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp").mapInPandas(near_members, "block long, line long, fp long")
+    # most keys have one line; what is left after the window is small, and is written as both branches below read it
+    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "n"))
+    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp").repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long")
     large = met.where(F.col("n") > BUCKET_ROWS).select("block", "line", "fp")
     near = written(some.withColumn("large", F.lit(False)).unionByName(large.withColumn("large", F.lit(True))))
     # only lines that may have a partner bring their text
