@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import documents, extended
+from pathviews.llm.common import documents, extended, remembered
 
 #: Labelled documents a language, in expectation, and words of each that training uses.
 SAMPLE = 400
@@ -267,24 +267,24 @@ class Scored:
             self.votes[first:need] = True
 
 
-_SCORED: list[tuple[Crf, Scored]] = []
-
-
 def scored(model: Crf) -> Scored:
     """The memory of this model in this worker; it lasts from task to task."""
-    if not _SCORED or _SCORED[0][0] is not model:
-        _SCORED[:] = [(model, Scored(model))]
-    return _SCORED[0][1]
+    memory = remembered("language", lambda: Scored(model))
+    if memory.model is not model:
+        memory.model = model
+        memory.clear()
+    return memory
 
 
-def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str = "text", keep: list[str] | None = None, prefix: str = "") -> DataFrame:
     """Each row's id, predicted language, score (mean posterior of that language over its words with letters), and the
     share of words in each language as ``mix``.
 
     A null text, or one without a letter, is ``und`` with score 0. Texts are labelled whole, whatever their length. Only
     id and text are read; repeated rows are repeated.
     """
-    schema = extended(docs.select(id_col), "lang_pred string, score double, mix map<string,double>")
+    keep = [id_col] if keep is None else keep  # columns to carry along; ``prefix`` keeps the new names apart from theirs
+    schema = extended(docs.select(*keep), f"{prefix}lang_pred string, {prefix}score double, {prefix}mix map<string,double>")
     k = len(model.labels)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # buckets x labels numbers and a short lexicon
 
@@ -326,10 +326,10 @@ def predictions(docs: DataFrame, model: Crf, id_col: str = "doc_id", text: str =
                     langs.append(m.labels[best])
                     scores.append(float(mean[best]))
                     mixes.append([(lang, round(float(x), 4)) for lang, x in zip(m.labels, mean, strict=True) if x >= 0.005])
-            out = [batch.column(id_col), pa.array(langs, pa.string()), pa.array(scores, pa.float64()), pa.array(mixes, pa.map_(pa.string(), pa.float64()))]
+            out = [*(batch.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(scores, pa.float64()), pa.array(mixes, pa.map_(pa.string(), pa.float64()))]
             yield pa.RecordBatch.from_arrays(out, names=schema.fieldNames())
 
-    return docs.select(id_col, text).mapInArrow(work, schema)
+    return docs.select(*dict.fromkeys([*keep, text])).mapInArrow(work, schema)
 
 
 def held_out(id_col: str = "doc_id") -> F.Column:
@@ -346,6 +346,5 @@ def known_language(docs: DataFrame, least_score: float = 0.5) -> DataFrame:
     """The documents whose language is recognised: rejected are texts that are null, have no letter, or have no language
     with a mean word posterior of ``least_score``. Columns stay as they are; trained on the documents themselves."""
     model = train(labelled(docs.select("doc_id", "lang", "text")))
-    marked = docs.withColumn("_row", F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
-    found = predictions(marked.select("_row", "text"), model, "_row")
-    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)).select("_row.*")
+    found = predictions(docs, model, keep=docs.columns, prefix="_found_")
+    return found.where((F.col("_found_lang_pred") != UNKNOWN) & (F.col("_found_score") >= least_score)).select(*docs.columns)

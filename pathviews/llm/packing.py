@@ -21,13 +21,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import documents, extended, written
+from pathviews.llm.common import documents, extended, remembered, written
 
 WINDOW = 2048
 END_ID = 1
 #: Words and word parts whose ids a worker remembers; beyond that a memory starts afresh.
-CACHE_WORDS = 700_000
-CACHE_PARTS = 600_000
+CACHE_WORDS = 250_000
+CACHE_PARTS = 350_000
 PIECES = "start long, length long, ids_crc32 long, doc_tokens long, part int, local_rank long"
 #: Python's split() takes these for white space, the tokenizer doesn't.
 NOT_SPACE = "\x1c\x1d\x1e\x1f"
@@ -101,14 +101,9 @@ class WordTokenizer:
         return b"".join([known[w] for w in words])
 
 
-_TOKENIZERS: dict[str, WordTokenizer] = {}
-
-
 def tokenizer_of(path: str) -> WordTokenizer:
     """One tokenizer for all tasks that a worker runs, so that its memories last."""
-    if path not in _TOKENIZERS:
-        _TOKENIZERS[path] = WordTokenizer(path)
-    return _TOKENIZERS[path]
+    return remembered(f"tokenizer {path}", lambda: WordTokenizer(path))
 
 
 def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, id_col: str = "doc_id") -> DataFrame:

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import bit_counts, components, documents, extended, written
+from pathviews.llm.common import bit_counts, components, documents, extended, remembered, written
 
 SHINGLE_WORDS = 3
 SEED = 42
@@ -53,6 +53,7 @@ def fingerprints(docs: DataFrame, text: str = "text", words: int = SHINGLE_WORDS
     schema = extended(docs.select(*keep), "fp long")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        remembered("fingerprints")
         for batch in batches:
             fps = np.fromiter((fingerprint(t.as_py(), words) for t in batch.column(text)), np.uint64, batch.num_rows)
             columns = [batch.column(c) for c in keep]
