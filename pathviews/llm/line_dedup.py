@@ -1,15 +1,17 @@
-"""Fuzzy line deduplication: SimHash of normalised lines, pigeonhole blocks, edit similarity, one line per group.
+"""Fuzzy line deduplication: MinHash of normalised lines, bands of three, edit similarity, one line per group.
 
-A line is normalised (lower case, digits as 0, white space as one blank) and gets a 64-bit SimHash of its words and word
-pairs. Two lines at ``DISTANCE`` bits or fewer agree on at least two of five blocks of the fingerprint, so they meet
-under one of ten keys made of two blocks each. Meeting lines are verified by edit similarity of the normalised texts,
-linked, and of each connected group of lines the first occurrence in (document, line) order is kept. Equal normalised
-lines are one line with a count from the start, so a line that every document has is one row.
+A line is normalised (lower case, digits as 0, white space as one blank) and gets MinHash values of its words. Two lines
+meet under a key where one of ``BANDS``, each of three of the first ``HASHES`` values, is equal in both. Meeting lines with
+enough of ``ALL_HASHES`` values in common are verified by edit similarity of the normalised texts, linked, and of each
+connected group of lines the first occurrence in (document, line) order is kept. Equal normalised lines are one line with
+a count from the start, so a line that every document has is one row.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
+from itertools import combinations
 from os.path import commonprefix
 
 import numpy as np
@@ -19,13 +21,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import bit_counts, byte_passes, components, documents, extended, mixed, prefix_sums, remembered, signed, span_hashes, written
+from pathviews.llm.common import byte_passes, components, documents, extended, mixed, prefix_sums, remembered, signed, span_hashes, written
 
-DISTANCE = 3
 SIMILARITY = 0.8
-#: Lines of fewer words are left alone: they repeat by chance.
-LEAST_WORDS = 5
-BLOCK_BITS = (13, 13, 13, 13, 12)
+#: Lines of fewer words are left alone; a line without a word (rules, bullets) is none.
+LEAST_WORDS = 1
+#: MinHash values that bands are made of, 16 bits each, four in a long, and values of which four bits are compared.
+HASHES, ALL_HASHES = 16, 32
+BAND_COUNT, BAND_VALUES = 18, 3
+#: Pairs are verified if four bits each of so many of all values agree.
+LEAST_EQUAL = 14
+
+
+def _bands(most: int) -> list[tuple[int, ...]]:
+    """Sets of values of which no two share more than one, dealt so that each value is used about equally."""
+    found: list[tuple[int, ...]] = []
+    while len(found) < most:
+        used = [sum(i in b for b in found) for i in range(HASHES)]
+        free = [t for t in combinations(range(HASHES), BAND_VALUES) if all(len({*t} & {*b}) < 2 for b in found)]
+        found.append(min(free, key=lambda t: sum(used[i] for i in t)))
+    return found
+
+
+BANDS = _bands(BAND_COUNT)
+_SALT = np.random.default_rng(20_250_611).integers(0, 2**32, ALL_HASHES, dtype=np.uint32)
 
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[ord("A") : ord("Z") + 1] += 32
@@ -41,31 +60,33 @@ def normalised(raw: bytes) -> bytes:
     return b" ".join(_FOLD[np.frombuffer(raw, np.uint8)].tobytes().split())
 
 
-def simhashes(words: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """Fingerprints of runs of word hashes; ``first`` marks where each run begins. Features: words and word pairs."""
+#: A line's columns of MinHash values: four of 16 bits in each, and four bits of each of the others.
+VALUES = [*(f"s{i}" for i in range(HASHES // 4)), "fq"]
+
+
+def minhashes(words: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """MinHash values of runs of word hashes, a row of longs (``VALUES``) a run; ``first`` marks where each run begins.
+
+    A value is the low half of the hash that comes first once all are combined with its salt by exclusive or.
+    """
     starts = np.flatnonzero(first)
-    sizes = np.diff(np.append(starts, len(words)))
-    # words and pairs of a run side by side; the pair over a run's end does not count
-    both = np.empty(2 * len(words), np.uint64)
-    both[::2] = words
-    both[1:-1:2] = mixed(words[:-1] * np.uint64(3) + words[1:])
-    keep = np.ones(len(both), bool)
-    keep[2 * (starts + sizes) - 1] = False
-    features = both[keep]
-    at = 2 * starts - np.arange(len(starts))
-    out = np.empty(len(starts), np.uint64)
-    step = 1 << 13
+    short = (words >> np.uint64(32)).astype(np.uint32)
+    out = np.empty((len(starts), ALL_HASHES), np.uint16)
+    step = 1 << 10
     for i in range(0, len(starts), step):
         j = min(i + step, len(starts))
-        part = features[at[i] : at[j] if j < len(starts) else len(features)]
-        more = 2 * bit_counts(part, at[i:j] - at[i]) > (2 * sizes[i:j] - 1)[:, None]
-        out[i:j] = np.packbits(more, axis=1, bitorder="little").view(np.uint64).ravel()
-    return out
+        part = short[starts[i] : starts[j] if j < len(starts) else len(short)]
+        at = starts[i:j] - starts[i]
+        for k, salt in enumerate(_SALT):
+            out[i:j, k] = np.minimum.reduceat(part ^ salt, at).astype(np.uint16)
+    rest = out[:, HASHES:].astype(np.uint64) & np.uint64(15)
+    fq = np.bitwise_or.reduce(rest << (np.uint64(4) * np.arange(16, dtype=np.uint64)), axis=1)
+    return np.column_stack((np.ascontiguousarray(out[:, :HASHES]).view(np.int64), fq.view(np.int64)))
 
 
 def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int = LEAST_WORDS) -> DataFrame:
-    """One row per line with enough words: the key columns, line number, ``line`` (a hash of the normalised line), ``fp``."""
-    schema = extended(docs.select(*key), "number int, line long, fp long")
+    """One row per line with enough words: the key columns, line number, ``line`` (a hash of the normalised line), its ``VALUES``."""
+    schema = extended(docs.select(*key), "number int, line long, " + ", ".join(f"{v} long" for v in VALUES))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = schema.fieldNames()
@@ -99,7 +120,7 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 first = np.concatenate(([True], line_of[1:] != line_of[:-1]))
                 starts = np.flatnonzero(first)
                 many = np.diff(np.append(starts, len(at)))
-                fps = simhashes(words, first)
+                values = minhashes(words, first)
                 # a line's hash: its word hashes in order
                 order = np.arange(len(words)) - np.repeat(starts, many)
                 own = mixed(np.add.reduceat(mixed(words + order.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), starts))
@@ -109,27 +130,24 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 number = np.searchsorted(breaks, place) - np.searchsorted(breaks, bounds[doc])
                 taken = pa.array(doc + row)
                 columns = [batch.column(c).take(taken) for c in key]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(number.astype(np.int32)), signed(own[keep]), signed(fps[keep])], names=names)
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(number.astype(np.int32)), signed(own[keep]), *map(pa.array, np.ascontiguousarray(values[keep].T))], names=names)
 
     return docs.select(*key, text).mapInArrow(work, schema)
 
 
 def block_keys() -> list[str]:
-    """SQL for the ten keys of two blocks each, tagged by their table."""
-    shift, fields = 0, []
-    for n in BLOCK_BITS:
-        fields.append((shift, n))
-        shift += n
-    keys = []
-    for i in range(5):
-        for j in range(i + 1, 5):
-            (a, n), (b, m) = fields[i], fields[j]
-            keys.append(f"((shiftrightunsigned(fp, {a}) & {2**n - 1}L) << {m}) | (shiftrightunsigned(fp, {b}) & {2**m - 1}L) | (cast({len(keys)} as bigint) << 32)")
-    return keys
+    """SQL for a key of each band."""
+    value = lambda i: f"(shiftrightunsigned(s{i // 4}, {16 * (i % 4)}) & 65535L)"
+    joint = lambda b: " | ".join(f"({value(i)} << {16 * k})" for k, i in enumerate(b))
+    return [f"xxhash64({n}, {joint(b)})" for n, b in enumerate(BANDS)]
+
+
+#: SQL for four bits of each of the bands' values, in one long.
+FP = " | ".join(f"((s{i} & {0x000F000F000F000F}L) << {4 * i})" for i in range(HASHES // 4))
 
 
 #: Lines in one block's bucket that one task compares; larger buckets go through a join instead.
-BUCKET_ROWS = 4096
+BUCKET_ROWS = 16384
 
 
 def within(a: str, b: str, most: int) -> bool:
@@ -189,28 +207,33 @@ def buckets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.concat(held, ignore_index=True)
 
 
-def _near_offsets(block: np.ndarray, fp: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs of rows of one bucket within the distance, by growing offset."""
+def _near_offsets(block: np.ndarray, fp: np.ndarray, fq: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of rows of one bucket with enough values in common, by growing offset."""
+
+    def differing(x: np.ndarray) -> np.ndarray:
+        x = x | x >> np.uint64(2)
+        return np.bitwise_count((x | x >> np.uint64(1)) & np.uint64(0x1111111111111111))
+
     k = 1
     while k < len(block):
         same = block[k:] == block[:-k]
         if not same.any():
             return
         i = np.flatnonzero(same)
-        i = i[np.bitwise_count(fp[i] ^ fp[i + k]) <= DISTANCE]
+        i = i[differing(fp[i] ^ fp[i + k]) + differing(fq[i] ^ fq[i + k]) <= ALL_HASHES - LEAST_EQUAL]
         if len(i):
             yield i, i + k
         k += 1
 
 
 def near_members(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Of each bucket the lines with another one within the distance."""
+    """Of each bucket the lines that have enough values in common with another one."""
     for frame in buckets(batches):
-        block, fp = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64)
+        block, fp, fq = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.fq.to_numpy().view(np.uint64)
         marks = np.zeros(len(frame), bool)
-        for i, j in _near_offsets(block, fp):
+        for i, j in _near_offsets(block, fp, fq):
             marks[i] = marks[j] = True
-        yield frame.loc[marks, ["block", "line", "fp"]]
+        yield frame.loc[marks, ["block", "line", "fp", "fq"]]
 
 
 def linked_members(similarity: float):
@@ -218,7 +241,8 @@ def linked_members(similarity: float):
 
     def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in buckets(batches):
-            block, fp, line, body = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.line.tolist(), frame.body.tolist()
+            block, fp, fq = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.fq.to_numpy().view(np.uint64)
+            line, body = frame.line.tolist(), frame.body.tolist()
             root = list(range(len(line)))
             found = []
 
@@ -228,7 +252,7 @@ def linked_members(similarity: float):
                     i = root[i]
                 return i
 
-            for some, others in _near_offsets(block, fp):
+            for some, others in _near_offsets(block, fp, fq):
                 for i, j in zip(some.tolist(), others.tolist(), strict=True):
                     x, y = find(i), find(j)
                     if x != y and alike(body[i], body[j], similarity):
@@ -240,16 +264,16 @@ def linked_members(similarity: float):
 
 
 def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
-    """(line, root) for the distinct lines (line, fp, and a place: key columns and number) linked to another one.
+    """(line, root) for the distinct lines (line, values, and a place: key columns and number) linked to another one.
 
     Every pair that meets under a key is looked at. Buckets of bounded size are compared in one task, which returns links
     that span the groups rather than all pairs; a larger one is joined with itself.
     """
-    keyed = kinds.select("line", "fp", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
+    keyed = kinds.select("line", F.expr(FP).alias("fp"), "fq", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
     # most keys have one line; what is left after the window is small, and is written as both branches below read it
-    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "n"))
-    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp").repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long")
-    large = met.where(F.col("n") > BUCKET_ROWS).select("block", "line", "fp")
+    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "fq", "n"))
+    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp", "fq").repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long, fq long")
+    large = met.where(F.col("n") > BUCKET_ROWS).select("block", "line", "fp", "fq")
     near = written(some.withColumn("large", F.lit(False)).unionByName(large.withColumn("large", F.lit(True))))
     # only lines that may have a partner bring their text
     wanted = near.select("line").distinct()
@@ -257,12 +281,14 @@ def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: f
     texts = docs.select(*key, "text").join(places, key).select(F.split("text", "\n").alias("all"), F.explode("lines").alias("l"))
     texts = texts.select("l.line", F.trim(F.regexp_replace(F.translate(F.lower(F.get("all", F.col("l.number"))), "123456789", "000000000"), r"[ \t\x0B\f\r]+", " ")).alias("body"))
     full = near.join(written(texts.dropDuplicates(["line"])), "line")
-    small = full.where("not large").select("block", "line", "fp", "body").repartition("block").sortWithinPartitions("block")
+    small = full.where("not large").select("block", "line", "fp", "fq", "body").repartition("block").sortWithinPartitions("block")
     links = small.mapInPandas(linked_members(similarity), "a long, b long")
     hot = full.where("large")
-    both = hot.select("block", F.col("line").alias("a"), F.col("fp").alias("fp_a"), F.col("body").alias("body_a")).join(hot.select("block", F.col("line").alias("b"), F.col("fp").alias("fp_b"), F.col("body").alias("body_b")), "block")
+    both = hot.select("block", F.col("line").alias("a"), F.col("fp").alias("fp_a"), F.col("fq").alias("fq_a"), F.col("body").alias("body_a")).join(hot.select("block", F.col("line").alias("b"), F.col("fp").alias("fp_b"), F.col("fq").alias("fq_b"), F.col("body").alias("body_b")), "block")
     allowed = f"cast(floor(greatest(length(body_a), length(body_b)) * {1 - similarity:.6f} + 1e-9) as int)"
-    both = both.where(f"a < b and bit_count(fp_a ^ fp_b) <= {DISTANCE} and abs(length(body_a) - length(body_b)) <= {allowed}").where(f"levenshtein(body_a, body_b, {allowed}) >= 0")
+    differing = f"bit_count((x | shiftrightunsigned(x, 1) | shiftrightunsigned(x, 2) | shiftrightunsigned(x, 3)) & {0x1111111111111111}L)"
+    apart = " + ".join(re.sub(r"\bx\b", f"({c}_a ^ {c}_b)", differing) for c in ("fp", "fq"))
+    both = both.where(f"a < b and {apart} <= {ALL_HASHES - LEAST_EQUAL} and abs(length(body_a) - length(body_b)) <= {allowed}").where(f"levenshtein(body_a, body_b, {allowed}) >= 0")
     linked = components(links.unionByName(both.select("a", "b")), "a", "b")
     return linked.select(F.col("node").alias("line"), F.col("component").alias("root"))
 
@@ -271,8 +297,8 @@ def surplus_lines(docs: DataFrame, key: list[str], similarity: float = SIMILARIT
     """(key columns, number) of the lines to remove: every occurrence in a group but its first."""
     occurrences = written(lines(docs, key))
     # equal lines are one kind from here on, with their number and first place
-    kinds = occurrences.groupBy("line").agg(F.min("fp").alias("fp"), F.count("*").alias("n"), F.min(F.struct(*key, "number")).alias("at"))
-    kinds = written(kinds.select("line", "fp", "n", "at.*"))
+    kinds = occurrences.groupBy("line").agg(*[F.min(v).alias(v) for v in VALUES], F.count("*").alias("n"), F.min(F.struct(*key, "number")).alias("at"))
+    kinds = written(kinds.select("line", *VALUES, "n", "at.*"))
     groups = line_groups(kinds, docs, key, similarity)
     # only lines that occur again, or are linked, matter from here on
     rooted = kinds.join(groups, "line", "left").where("n > 1 or root is not null")
@@ -291,7 +317,7 @@ def _keyed(docs: DataFrame, id_col: str) -> DataFrame:
 def drop_fuzzy_lines(docs: DataFrame, id_col: str = "doc_id", similarity: float = SIMILARITY) -> DataFrame:
     """``docs`` with ``text`` rid of surplus lines, and ``removed_lines``, the numbers of the lines that went.
 
-    Null texts stay null and empty ones empty; lines of fewer than five words stay. Ties between occurrences fall to the
+    Null texts stay null and empty ones empty; lines without a word stay. Ties between occurrences fall to the
     smallest id, then text hash, then line number; a repeated row (same id and text) keeps or loses the same lines in
     each copy. A document all of whose lines go has an empty text. Other columns pass through, clashing names included.
     """
@@ -316,19 +342,14 @@ def op2_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) -> dict[int, list[int]]:
-    """Removed line numbers by comparing all lines with all lines (small fixtures)."""
+    """Removed line numbers by the edit similarity of all lines with all lines alone (small fixtures)."""
     occurrences = []
     for doc, text in sorted(texts.items()):
         for number, line in enumerate((text or "").encode().split(b"\n")):
             body = normalised(line)
             words = [w for w in body.split() if _LETTER[np.frombuffer(w, np.uint8)].any()]
             if len(words) >= LEAST_WORDS:
-                joined = np.frombuffer(b" ".join(words), np.uint8)
-                ends = np.cumsum([len(w) + 1 for w in words]) - 1
-                starts = np.concatenate(([0], ends[:-1] + 1))
-                hashes = span_hashes(prefix_sums(joined), starts, ends)
-                fp = int(simhashes(hashes, np.arange(len(words)) == 0)[0])
-                occurrences.append((doc, number, b" ".join(words), body.decode(), fp))
+                occurrences.append((doc, number, b" ".join(words), body.decode()))
     root = list(range(len(occurrences)))
 
     def find(i: int) -> int:
@@ -336,14 +357,19 @@ def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) ->
             i = root[i]
         return i
 
-    for i, a in enumerate(occurrences):
-        for j in range(i):
-            b = occurrences[j]
-            if (a[4] ^ b[4]).bit_count() > DISTANCE:
-                continue
-            most = max(len(a[3]), len(b[3]))
-            if a[2] == b[2] or edit_distance(a[3], b[3]) <= int(most * (1 - similarity) + 1e-9):
-                root[max(find(i), find(j))] = min(find(i), find(j))
+    first: dict[bytes, int] = {}
+    for i, o in enumerate(occurrences):
+        root[i] = first.setdefault(o[2], i)
+    kinds = list(first.values())
+    sizes = np.array([len(occurrences[i][3]) for i in kinds])
+    # each edit changes the numbers of two characters at most, by one each
+    chars = np.array([np.bincount(np.frombuffer(occurrences[i][3].encode("utf-32-le"), np.uint32) % 64, minlength=64) for i in kinds]).reshape(len(kinds), 64)
+    for n, i in enumerate(kinds):
+        most = (np.maximum(sizes[:n], sizes[n]) * (1 - similarity) + 1e-9).astype(int)
+        for m in np.flatnonzero((abs(sizes[:n] - sizes[n]) <= most) & (abs(chars[:n] - chars[n]).sum(axis=1) <= 2 * most)):
+            x, y = find(i), find(kinds[m])
+            if x != y and alike(occurrences[i][3], occurrences[kinds[m]][3], similarity):
+                root[max(x, y)] = min(x, y)
     out: dict[int, list[int]] = {d: [] for d in texts}
     for i, (doc, number, *_) in enumerate(occurrences):
         if find(i) != i:

@@ -93,6 +93,26 @@ def test_large_line_buckets_give_the_same(spark, small, docs, monkeypatch):
     assert got == want
 
 
+def test_lines_with_a_word_replaced_and_short_repeats_go(spark):
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(6))
+    pairs = []
+    for n in range(5, 55):
+        for _ in range(4):
+            words = [word() for _ in range(n)]
+            other = list(words)
+            for i in rng.sample(range(n), max(1, n // 8)):
+                other[i] = word()
+            pairs.append((" ".join(words), " ".join(other)))
+    rows = [(2 * i + k, line) for i, pair in enumerate(pairs) for k, line in enumerate(pair)]
+    assert all(line_dedup.alike(a, b) for a, b in pairs)
+    got = {r.doc_id: list(r.removed_lines) for r in line_dedup.drop_fuzzy_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert not any(got[2 * i] for i in range(len(pairs)))
+    assert sum(got[2 * i + 1] == [0] for i in range(len(pairs))) >= 0.98 * len(pairs)
+    short = spark.createDataFrame([(1, "Read more\n---\n"), (2, "read  more\n---\n")], "doc_id long, text string")
+    assert {r.doc_id: (r.text, list(r.removed_lines)) for r in line_dedup.drop_fuzzy_lines(short).collect()} == {1: ("Read more\n---\n", []), 2: ("---\n", [0])}
+
+
 # 3 paragraphs
 def test_bands_reach_their_recall():
     for s in (0.7, 0.8, 0.9):
