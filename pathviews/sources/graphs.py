@@ -159,27 +159,27 @@ def cosine(a: Column, b: Column) -> Column:
     return dot / (norm(a) * norm(b))
 
 
-#: Vectors up to which every vector meets every other; beyond, the nearest are looked for within sign buckets.
-NEAR_EXACT_ROWS = 5_000
+#: Vectors in a block of which each vector's nearest are taken before blocks are merged.
+NEAR_BLOCK_ROWS = 1_000
 
 
 def near(spark: SparkSession, sf_dir: str, k: int = 3) -> Graph:
     """Each vector to its k nearest by cosine (ties by id), ``near_same`` or ``near_other`` by their labels.
 
-    Up to NEAR_EXACT_ROWS vectors (a checked count) the one side is broadcast whole. Beyond, candidates share one of
-    eight buckets of signs on ten coordinates each, so the work stays in proportion.
+    Every vector meets every other: the k nearest of each block of vectors, then the k nearest of those.
     """
     v = load_table(spark, sf_dir, "embeddings")
     a = v.select(F.col("vec_id").alias("a"), F.col("embedding").alias("x"), F.col("label").alias("la"))
-    b = v.select(F.col("vec_id").alias("b"), F.col("embedding").alias("y"), F.col("label").alias("lb"))
-    if v.count() <= NEAR_EXACT_ROWS:
-        pairs = a.join(F.broadcast(b), F.col("a") != F.col("b"))
-    else:
-        sign = lambda e: F.array(*[F.concat_ws("", F.lit(f"{t}:"), *[(F.get(F.col(e), F.lit((t * 10 + i) % 64)) > 0).cast("int").cast("string") for i in range(10)]) for t in range(8)])
-        met = a.withColumn("bucket", F.explode(sign("x"))).join(b.withColumn("bucket", F.explode(sign("y"))), "bucket").where("a <> b")
-        pairs = met.dropDuplicates(["a", "b"])
-    scored = pairs.select("a", "b", "la", "lb", F.round(cosine(F.col("x"), F.col("y")), 9).alias("s"))
-    top = scored.withColumn("place", F.row_number().over(W.partitionBy("a").orderBy(F.desc("s"), "b"))).where(f"place <= {int(k)}")
+    blocks = -(-v.count() // NEAR_BLOCK_ROWS) or 1
+    one = F.struct(F.col("vec_id").alias("b"), F.col("embedding").alias("y"), F.col("label").alias("lb"))
+    b = v.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("block")).agg(F.collect_list(one).alias("others"))
+    score = lambda o: F.round(cosine(F.col("x"), o["y"]), 9)
+    # the order of the window below: descending with NaN first and null last
+    place = lambda s: F.when(F.isnan(s), -3.0).otherwise(F.coalesce(F.lit(0.0) - s, F.lit(3.0)))
+    scored = F.transform(F.filter("others", lambda o: o["b"] != F.col("a")), lambda o: F.struct(o["b"].alias("b"), o["lb"].alias("lb"), score(o).alias("s")))
+    ranked = F.sort_array(F.transform(scored, lambda o: F.struct(place(o["s"]).alias("p"), o["b"].alias("b"), o["lb"].alias("lb"), o["s"].alias("s"))))
+    some = a.crossJoin(b).select("a", "la", F.explode(F.slice(ranked, 1, int(k))).alias("o")).select("a", "la", "o.*")
+    top = some.withColumn("place", F.row_number().over(W.partitionBy("a").orderBy(F.desc("s"), "b"))).where(f"place <= {int(k)}")
     label = F.when(F.col("la") == F.col("lb"), "near_same").otherwise("near_other")
     return Graph(_nodes(v.select(node_id("v", "vec_id").alias("node"))), _edges([(top, node_id("v", "a"), label, node_id("v", "b"))]))
 

@@ -108,3 +108,20 @@ def test_edges_bucketed(spark, tmp_path):
     g = toy(spark, EDGES)
     write_edges(g.edges, str(tmp_path / "b"), buckets=4, table="bucketed_edges")
     assert spark.table("bucketed_edges").select("src", "label", "dst").exceptAll(g.edges).isEmpty()
+
+
+def test_nearest_are_exact_over_many_blocks(spark, tmp_path, monkeypatch):
+    import numpy as np
+
+    from pathviews.sources import graphs
+
+    monkeypatch.setattr(graphs, "NEAR_EXACT_ROWS", 10, raising=False)
+    monkeypatch.setattr(graphs, "NEAR_BLOCK_ROWS", 32, raising=False)
+    x = np.random.default_rng(5).normal(size=(150, 64)).astype("float32")
+    rows = [(i, x[i].tolist(), i % 3) for i in range(len(x))]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    unit = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    cos = unit @ unit.T
+    np.fill_diagonal(cos, -2)
+    want = {(f"v:{i}", "near_same" if i % 3 == j % 3 else "near_other", f"v:{j}") for i in range(len(x)) for j in np.argsort(-cos[i])[:3]}
+    assert {tuple(r) for r in graphs.near(spark, str(tmp_path)).edges.select("src", "label", "dst").collect()} == want
