@@ -75,6 +75,27 @@ def documents(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet").select(*columns)
 
 
+def free_name(name: str, taken: list[str]) -> str:
+    """``name``, with underscores in front as long as a table has a column of that name (in any case)."""
+    low = {c.lower() for c in taken}
+    while name.lower() in low:
+        name = "_" + name
+    return name
+
+
+def tiled(met: DataFrame, group: str, member: str, rows: int) -> DataFrame:
+    """Rows (group, member, n: the group's size) dealt so that every two members of a group meet in a bounded group.
+
+    A group up to ``rows`` stays as it is. A larger one is cut into tiles by a hash of the member, and each pair of tiles
+    is a group of its own: a member comes once for each tile, and no task holds more than two tiles.
+    """
+    tiles = F.ceil(F.col("n") / rows).cast("int")
+    tile = F.pmod(F.xxhash64(F.lit(29), member), tiles)
+    hot = met.where(F.col("n") > rows).withColumn("tile", tile).withColumn("other", F.explode(F.sequence(F.lit(0), tiles - 1)))
+    hot = hot.withColumn(group, F.xxhash64(group, F.least("tile", "other"), F.greatest("tile", "other"))).select(group, member)
+    return met.where(F.col("n") <= rows).select(group, member).unionByName(hot)
+
+
 def components(links: DataFrame, a: str, b: str) -> DataFrame:
     """Connected components of an undirected link table: one row (node, component) for each node with a link.
 

@@ -1,17 +1,16 @@
-"""Fuzzy line deduplication: MinHash of normalised lines, bands of three, edit similarity, one line per group.
-
-A line is normalised (lower case, digits as 0, white space as one blank) and gets MinHash values of its words. Two lines
-meet under a key where one of ``BANDS``, each of three of the first ``HASHES`` values, is equal in both. Meeting lines with
-enough of ``ALL_HASHES`` values in common are verified by edit similarity of the normalised texts, linked, and of each
-connected group of lines the first occurrence in (document, line) order is kept. Equal normalised lines are one line with
-a count from the start, so a line that every document has is one row.
+"""Fuzzy line deduplication: MinHash of normalised lines, bands, edit similarity, one line per group.
+
+A line is normalised (lower case, digits as 0, white space as one blank). Lines of ``PAIR_WORDS`` words or more get MinHash
+values of their neighbouring word pairs, lines of up to ``PLAIN_WORDS`` words values of their words (lines in between get
+both, so that lines of either kind meet). Two lines meet under a key where one band of values is equal in both. Meeting
+lines with enough of ``ALL_HASHES`` word values in common are verified by edit similarity of the normalised texts, linked,
+and of each connected group of lines the first occurrence in (document, line) order is kept. Equal normalised lines are one
+line with a count from the start, so a line that every document has is one row.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
-from itertools import combinations
 from os.path import commonprefix
 
 import numpy as np
@@ -21,29 +20,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import byte_passes, components, documents, extended, mixed, prefix_sums, remembered, signed, span_hashes, written
+from pathviews.llm.common import byte_passes, components, documents, extended, free_name, mixed, prefix_sums, remembered, signed, span_hashes, tiled, written
 
 SIMILARITY = 0.8
 #: Lines of fewer words are left alone; a line without a word (rules, bullets) is none.
 LEAST_WORDS = 1
-#: MinHash values that bands are made of, 16 bits each, four in a long, and values of which four bits are compared.
-HASHES, ALL_HASHES = 16, 32
-BAND_COUNT, BAND_VALUES = 18, 3
-#: Pairs are verified if four bits each of so many of all values agree.
-LEAST_EQUAL = 14
-
-
-def _bands(most: int) -> list[tuple[int, ...]]:
-    """Sets of values of which no two share more than one, dealt so that each value is used about equally."""
-    found: list[tuple[int, ...]] = []
-    while len(found) < most:
-        used = [sum(i in b for b in found) for i in range(HASHES)]
-        free = [t for t in combinations(range(HASHES), BAND_VALUES) if all(len({*t} & {*b}) < 2 for b in found)]
-        found.append(min(free, key=lambda t: sum(used[i] for i in t)))
-    return found
-
-
-BANDS = _bands(BAND_COUNT)
+#: MinHash values of words, of which four bits each are compared, and pairs to be verified: so many of them agree.
+ALL_HASHES, LEAST_EQUAL = 32, 13
+#: Lines up to so many words meet by bands of word values; lines from so many words on by bands of word pair values.
+PLAIN_WORDS, PAIR_WORDS = 12, 10
+#: (bands, values a band) of words and of word pairs; a value has 16 bits, four values make a long.
+PLAIN_BANDS, PAIR_BANDS = (8, 3), (12, 2)
 _SALT = np.random.default_rng(20_250_611).integers(0, 2**32, ALL_HASHES, dtype=np.uint32)
 
 _FOLD = np.arange(256, dtype=np.uint8)
@@ -60,28 +47,58 @@ def normalised(raw: bytes) -> bytes:
     return b" ".join(_FOLD[np.frombuffer(raw, np.uint8)].tobytes().split())
 
 
-#: A line's columns of MinHash values: four of 16 bits in each, and four bits of each of the others.
-VALUES = [*(f"s{i}" for i in range(HASHES // 4)), "fq"]
+#: A line's columns: band values of words (short lines only), of word pairs (long lines only), four bits of all values.
+PLAIN_VALUES = [f"u{i}" for i in range(PLAIN_BANDS[0] * PLAIN_BANDS[1] // 4)]
+PAIR_VALUES = [f"s{i}" for i in range(PAIR_BANDS[0] * PAIR_BANDS[1] // 4)]
+VALUES = [*PLAIN_VALUES, *PAIR_VALUES, "fp", "fq"]
 
 
-def minhashes(words: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """MinHash values of runs of word hashes, a row of longs (``VALUES``) a run; ``first`` marks where each run begins.
+def minhashes(features: np.ndarray, starts: np.ndarray, many: int) -> np.ndarray:
+    """``many`` MinHash values of 16 bits for each run of 32-bit features; runs begin at ``starts``.
 
-    A value is the low half of the hash that comes first once all are combined with its salt by exclusive or.
+    A value is the low half of the feature that comes first once all are combined with its salt by exclusive or.
     """
-    starts = np.flatnonzero(first)
-    short = (words >> np.uint64(32)).astype(np.uint32)
-    out = np.empty((len(starts), ALL_HASHES), np.uint16)
+    out = np.empty((len(starts), many), np.uint16)
     step = 1 << 10
     for i in range(0, len(starts), step):
         j = min(i + step, len(starts))
-        part = short[starts[i] : starts[j] if j < len(starts) else len(short)]
+        part = features[starts[i] : starts[j] if j < len(starts) else len(features)]
         at = starts[i:j] - starts[i]
-        for k, salt in enumerate(_SALT):
+        for k, salt in enumerate(_SALT[:many]):
             out[i:j, k] = np.minimum.reduceat(part ^ salt, at).astype(np.uint16)
-    rest = out[:, HASHES:].astype(np.uint64) & np.uint64(15)
-    fq = np.bitwise_or.reduce(rest << (np.uint64(4) * np.arange(16, dtype=np.uint64)), axis=1)
-    return np.column_stack((np.ascontiguousarray(out[:, :HASHES]).view(np.int64), fq.view(np.int64)))
+    return out
+
+
+def runs_of(chosen: np.ndarray, starts: np.ndarray, many: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(positions, starts) of the chosen runs alone."""
+    sizes = many[chosen]
+    begin = np.concatenate(([0], np.cumsum(sizes)[:-1])) if len(sizes) else sizes
+    return np.arange(sizes.sum()) + np.repeat(starts[chosen] - begin, sizes), begin
+
+
+def line_values(words: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list[pa.Array]:
+    """The ``VALUES`` of each line, as columns; ``words`` are word hashes, lines begin at ``starts``."""
+    short = (words >> np.uint64(32)).astype(np.uint32)
+    plain = minhashes(short, starts, ALL_HASHES)
+    nibbles = plain.astype(np.uint64) & np.uint64(15)
+    places = np.uint64(4) * np.arange(16, dtype=np.uint64)
+    marks = [np.bitwise_or.reduce(nibbles[:, i : i + 16] << places, axis=1) for i in range(0, ALL_HASHES, 16)]
+    columns: list[pa.Array] = []
+    few = many <= PLAIN_WORDS
+    for c in np.ascontiguousarray(plain[:, : 4 * len(PLAIN_VALUES)]).view(np.int64).T:
+        columns.append(pa.array(c, mask=~few))
+    pairs = np.zeros((len(starts), 4 * len(PAIR_VALUES)), np.uint16)
+    long = np.flatnonzero(many >= PAIR_WORDS)
+    at, begin = runs_of(long, starts, many)
+    if len(long):
+        # a pair is a word and the one before it, nothing before the first
+        before = words[at - 1]
+        before[begin] = 0
+        joint = mixed(words[at] * np.uint64(3) + before)
+        pairs[long] = minhashes((joint >> np.uint64(32)).astype(np.uint32), begin, pairs.shape[1])
+    for c in pairs.view(np.int64).T:
+        columns.append(pa.array(c, mask=many < PAIR_WORDS))
+    return [*columns, *map(signed, marks)]
 
 
 def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int = LEAST_WORDS) -> DataFrame:
@@ -120,7 +137,7 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 first = np.concatenate(([True], line_of[1:] != line_of[:-1]))
                 starts = np.flatnonzero(first)
                 many = np.diff(np.append(starts, len(at)))
-                values = minhashes(words, first)
+                values = line_values(words, starts, many)
                 # a line's hash: its word hashes in order
                 order = np.arange(len(words)) - np.repeat(starts, many)
                 own = mixed(np.add.reduceat(mixed(words + order.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), starts))
@@ -130,24 +147,24 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 number = np.searchsorted(breaks, place) - np.searchsorted(breaks, bounds[doc])
                 taken = pa.array(doc + row)
                 columns = [batch.column(c).take(taken) for c in key]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(number.astype(np.int32)), signed(own[keep]), *map(pa.array, np.ascontiguousarray(values[keep].T))], names=names)
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(number.astype(np.int32)), signed(own[keep]), *(v.filter(pa.array(keep)) for v in values)], names=names)
 
     return docs.select(*key, text).mapInArrow(work, schema)
 
 
-def block_keys() -> list[str]:
-    """SQL for a key of each band."""
-    value = lambda i: f"(shiftrightunsigned(s{i // 4}, {16 * (i % 4)}) & 65535L)"
-    joint = lambda b: " | ".join(f"({value(i)} << {16 * k})" for k, i in enumerate(b))
-    return [f"xxhash64({n}, {joint(b)})" for n, b in enumerate(BANDS)]
+def block_keys() -> str:
+    """SQL for the keys of a line's bands."""
 
+    def keys(values: list[str], bands: int, width: int, first: int) -> str:
+        value = lambda i: f"((shiftrightunsigned({values[i // 4]}, {16 * (i % 4)}) & 65535L) << {16 * (i % width)})"
+        joint = (" | ".join(value(b * width + i) for i in range(width)) for b in range(bands))
+        return f"if({values[0]} is null, cast(array() as array<bigint>), array({', '.join(f'xxhash64({first + b}, {j})' for b, j in enumerate(joint))}))"
 
-#: SQL for four bits of each of the bands' values, in one long.
-FP = " | ".join(f"((s{i} & {0x000F000F000F000F}L) << {4 * i})" for i in range(HASHES // 4))
+    return f"concat({keys(PLAIN_VALUES, *PLAIN_BANDS, 0)}, {keys(PAIR_VALUES, *PAIR_BANDS, PLAIN_BANDS[0])})"
 
 
-#: Lines in one block's bucket that one task compares; larger buckets go through a join instead.
-BUCKET_ROWS = 16384
+#: Lines in one tile of a key's bucket; a larger bucket is compared tile against tile.
+TILE_ROWS = 8192
 
 
 def within(a: str, b: str, most: int) -> bool:
@@ -266,30 +283,22 @@ def linked_members(similarity: float):
 def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: float = SIMILARITY) -> DataFrame:
     """(line, root) for the distinct lines (line, values, and a place: key columns and number) linked to another one.
 
-    Every pair that meets under a key is looked at. Buckets of bounded size are compared in one task, which returns links
-    that span the groups rather than all pairs; a larger one is joined with itself.
+    Every pair that meets under a key is looked at, in buckets or tiles of bounded size, each in one task, which return
+    links that span the groups rather than all pairs.
     """
-    keyed = kinds.select("line", F.expr(FP).alias("fp"), "fq", F.explode(F.array(*map(F.expr, block_keys()))).alias("block"))
-    # most keys have one line; what is left after the window is small, and is written as both branches below read it
-    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1").select("block", "line", "fp", "fq", "n"))
-    some = met.where(F.col("n") <= BUCKET_ROWS).select("block", "line", "fp", "fq").repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long, fq long")
-    large = met.where(F.col("n") > BUCKET_ROWS).select("block", "line", "fp", "fq")
-    near = written(some.withColumn("large", F.lit(False)).unionByName(large.withColumn("large", F.lit(True))))
+    keyed = kinds.select("line", F.explode(F.expr(block_keys())).alias("block"))
+    # most keys have one line; what is left after the window is small
+    met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1"))
+    met = tiled(met, "block", "line", TILE_ROWS).join(kinds.select("line", "fp", "fq"), "line")
+    near = written(met.repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long, fq long"))
     # only lines that may have a partner bring their text
     wanted = near.select("line").distinct()
     places = kinds.join(wanted, "line").groupBy(*key).agg(F.collect_list(F.struct("line", "number")).alias("lines"))
     texts = docs.select(*key, "text").join(places, key).select(F.split("text", "\n").alias("all"), F.explode("lines").alias("l"))
     texts = texts.select("l.line", F.trim(F.regexp_replace(F.translate(F.lower(F.get("all", F.col("l.number"))), "123456789", "000000000"), r"[ \t\x0B\f\r]+", " ")).alias("body"))
-    full = near.join(written(texts.dropDuplicates(["line"])), "line")
-    small = full.where("not large").select("block", "line", "fp", "fq", "body").repartition("block").sortWithinPartitions("block")
-    links = small.mapInPandas(linked_members(similarity), "a long, b long")
-    hot = full.where("large")
-    both = hot.select("block", F.col("line").alias("a"), F.col("fp").alias("fp_a"), F.col("fq").alias("fq_a"), F.col("body").alias("body_a")).join(hot.select("block", F.col("line").alias("b"), F.col("fp").alias("fp_b"), F.col("fq").alias("fq_b"), F.col("body").alias("body_b")), "block")
-    allowed = f"cast(floor(greatest(length(body_a), length(body_b)) * {1 - similarity:.6f} + 1e-9) as int)"
-    differing = f"bit_count((x | shiftrightunsigned(x, 1) | shiftrightunsigned(x, 2) | shiftrightunsigned(x, 3)) & {0x1111111111111111}L)"
-    apart = " + ".join(re.sub(r"\bx\b", f"({c}_a ^ {c}_b)", differing) for c in ("fp", "fq"))
-    both = both.where(f"a < b and {apart} <= {ALL_HASHES - LEAST_EQUAL} and abs(length(body_a) - length(body_b)) <= {allowed}").where(f"levenshtein(body_a, body_b, {allowed}) >= 0")
-    linked = components(links.unionByName(both.select("a", "b")), "a", "b")
+    full = near.join(written(texts.dropDuplicates(["line"])), "line").select("block", "line", "fp", "fq", "body")
+    links = full.repartition("block").sortWithinPartitions("block").mapInPandas(linked_members(similarity), "a long, b long")
+    linked = components(links, "a", "b")
     return linked.select(F.col("node").alias("line"), F.col("component").alias("root"))
 
 
@@ -314,22 +323,29 @@ def _keyed(docs: DataFrame, id_col: str) -> DataFrame:
     return docs.select(F.coalesce(id_col, F.lit(-(2**63))).alias("key_id"), F.xxhash64("text").alias("key_text"), "text")
 
 
+def removed_name(columns: list[str]) -> str:
+    """The column in which ``drop_fuzzy_lines`` lists removed lines, for a table of these columns."""
+    return free_name("removed_lines", columns)
+
+
 def drop_fuzzy_lines(docs: DataFrame, id_col: str = "doc_id", similarity: float = SIMILARITY) -> DataFrame:
     """``docs`` with ``text`` rid of surplus lines, and ``removed_lines``, the numbers of the lines that went.
 
     Null texts stay null and empty ones empty; lines without a word stay. Ties between occurrences fall to the
     smallest id, then text hash, then line number; a repeated row (same id and text) keeps or loses the same lines in
-    each copy. A document all of whose lines go has an empty text. Other columns pass through, clashing names included.
+    each copy. A document all of whose lines go has an empty text. Other columns pass through, clashing names included:
+    where ``docs`` has a column ``removed_lines``, the new one has underscores in front (``removed_name``).
     """
     keyed = _keyed(docs, id_col)
     surplus = surplus_lines(keyed, ["key_id", "key_text"], similarity)
-    per = surplus.groupBy("key_id", "key_text").agg(F.sort_array(F.collect_set("number")).alias("removed_lines"))
-    plain = [c for c in docs.columns if c not in ("removed_lines", "key_id", "key_text")]
-    rows = docs.select(*plain, F.coalesce(id_col, F.lit(-(2**63))).alias("key_id"), F.xxhash64("text").alias("key_text"))
-    joined = rows.join(per, ["key_id", "key_text"], "left").withColumn("removed_lines", F.coalesce("removed_lines", F.array().cast("array<int>")))
-    shorter = F.expr("array_join(filter(split(text, '\\n'), (x, i) -> not array_contains(removed_lines, i)), '\\n')")
-    text = F.when(F.size("removed_lines") > 0, shorter).otherwise(F.col("text"))
-    return joined.select(*[text.alias("text") if c == "text" else F.col(c) for c in plain], "removed_lines")
+    marks = removed_name(docs.columns)
+    own_id, own_text = free_name("key_id", docs.columns), free_name("key_text", docs.columns)
+    per = surplus.groupBy(F.col("key_id").alias(own_id), F.col("key_text").alias(own_text)).agg(F.sort_array(F.collect_set("number")).alias(marks))
+    rows = docs.withColumns({own_id: F.coalesce(id_col, F.lit(-(2**63))), own_text: F.xxhash64("text")})
+    joined = rows.join(per, [own_id, own_text], "left").withColumn(marks, F.coalesce(marks, F.array().cast("array<int>")))
+    shorter = F.expr(f"array_join(filter(split(text, '\\n'), (x, i) -> not array_contains(`{marks}`, i)), '\\n')")
+    text = F.when(F.size(marks) > 0, shorter).otherwise(F.col("text"))
+    return joined.select(*[text.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns], marks)
 
 
 def op2_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -385,5 +401,3 @@ def edit_distance(a: str, b: str) -> int:
             new.append(min(new[-1] + 1, row[j] + 1, row[j - 1] + (x != y)))
         row = new
     return row[-1]
-
-

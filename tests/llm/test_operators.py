@@ -87,12 +87,29 @@ def test_lines_against_all_pairs(spark, small, docs):
 
 
 def test_large_line_buckets_give_the_same(spark, small, docs, monkeypatch):
-    monkeypatch.setattr(line_dedup, "BUCKET_ROWS", 1)
+    monkeypatch.setattr(line_dedup, "TILE_ROWS", 2)
     want = line_dedup.brute_force(dict(zip(docs.doc_id, docs.text, strict=True)))
     got = {r.doc_id: list(r.removed_lines) for r in line_dedup.op2_fuzzy_lines(spark, small).collect()}
     assert got == want
 
 
+def test_line_recall_by_edit_similarity_alone(spark):
+    path = "/root/testdata/sf0.01"
+    docs = pd.read_parquet(f"{path}/documents.parquet")
+    want = line_dedup.brute_force(dict(zip(docs.doc_id, docs.text, strict=True)))
+    got = {r.doc_id: set(r.removed_lines) for r in line_dedup.op2_fuzzy_lines(spark, path).collect()}
+    gone = sum(len(x) for x in want.values())
+    assert sum(len(got[d] & set(x)) for d, x in want.items()) >= 0.99 * gone
+    assert sum(len(got[d] - set(x)) for d, x in want.items()) <= 0.005 * gone
+
+
+def test_removed_lines_leave_a_column_of_that_name(spark):
+    df = spark.createDataFrame([(1, "some line here", "x", 7), (2, "some line here", "y", 8)], "doc_id long, text string, removed_lines string, key_id long")
+    got = {r.doc_id: r for r in line_dedup.drop_fuzzy_lines(df).collect()}
+    assert (got[1].removed_lines, got[1].key_id, got[2].removed_lines, got[2].key_id) == ("x", 7, "y", 8)
+    assert list(got[1][line_dedup.removed_name(df.columns)]) == [] and list(got[2][line_dedup.removed_name(df.columns)]) == [0]
+
+
 def test_lines_with_a_word_replaced_and_short_repeats_go(spark):
     rng = random.Random(11)
     word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(6))
