@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from pathviews.llm.common import written
 from pathviews.llm.langid import known_language
-from pathviews.llm.line_dedup import drop_fuzzy_lines
+from pathviews.llm.line_dedup import drop_fuzzy_lines, removed_name
 from pathviews.llm.mixing import mixed_documents
 from pathviews.llm.packing import pack
 from pathviews.llm.simhash import keep_one
@@ -25,7 +25,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that occur before go; a document left without any text goes too. n_chars follows the text."""
     short = drop_fuzzy_lines(docs)
-    changed = F.size("removed_lines") > 0
+    changed = F.size(removed_name(docs.columns)) > 0
     kept = short.where((F.trim("text") != "") | F.col("text").isNull() | ~changed)
     return kept.select(*[F.when(changed, F.length("text").cast("long")).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns])
 
