@@ -6,14 +6,12 @@ sequences spliced from texts of different languages, so that switches inside a t
 labelled by forward-backward, exactly and over the whole text, and the language with the largest sum of word posteriors
 is the document's. Words without a letter have even emission scores and no vote.
 
-Training reads a bounded sample of labelled documents (``SAMPLE`` a language in expectation, each by its first
-``SAMPLE_WORDS`` words); prediction reads everything.
+Training reads a bounded sample of labelled documents, whole (``SAMPLE`` a language in expectation); prediction reads
+everything. Gradients are exact: word and transition marginals of the field come from one forward-backward.
 """
 
 from __future__ import annotations
 
-import itertools
-import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -23,18 +21,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import documents, extended, remembered
+from pathviews.llm.common import documents, extended, mixed, remembered
 
-#: Labelled documents a language, in expectation, and words of each that training uses.
-SAMPLE = 400
-SAMPLE_WORDS = 120
+#: Labelled documents a language that training uses, in expectation.
+SAMPLE = 150
 BUCKETS = 1 << 15
+#: Words of one text that stand together in a spliced sequence.
+SPAN_WORDS = 40
 LEXICON = 150
 EPOCHS = 4
-RATE = 0.3
+RATE, MOVE_RATE = 0.3, 0.1
 DECAY = 1e-5
 #: Words whose scores a worker remembers; beyond it the memory starts afresh.
 CACHE_WORDS = 400_000
+#: Words whose features are worked out at a time.
+SCORE_WORDS = 20_000
 #: Words in one block of the chain; blocks advance side by side.
 BLOCK = 128
 #: Steps between rescalings, and the least emission score against the best label's, so that products stay in range.
@@ -46,35 +47,50 @@ UNKNOWN = "und"
 #: Marks that are cut from both ends of a word before its features are taken.
 MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u2018\u2019\u201c\u201d\u00ab\u00bb\u00bf\u00a1\u2026\u2013\u2014"
 
-_GRAMS: dict[str, int] = {}
-
-
-def _bucket(name: str) -> int:
-    """The number of a feature; short features are remembered, as there are few of them."""
-    found = _GRAMS.get(name)
-    if found is None:
-        found = zlib.crc32(name.encode("utf-8", "surrogatepass")) % BUCKETS
-        if len(name) <= 4 and len(_GRAMS) < 200_000:
-            _GRAMS[name] = found
-    return found
-
-
-def features(word: str, lexicon: dict[str, int]) -> list[int]:
-    """Hashed feature numbers of a lower-case word without marks: affixes up to 4, n-grams up to 3, the word, its lexicons."""
-    n = len(word)
-    padded = f"<{word}>"
-    # n-grams stand for themselves, other features have a letter in front
-    names = {word[i : i + 1] for i in range(n)}
-    names.update(padded[i : i + 2] for i in range(n + 1))
-    names.update(padded[i : i + 3] for i in range(n))
-    out = [_bucket(x) for x in names]
-    out += [_bucket("p" + word[:k] + "|") for k in range(3, min(5, n + 1))]
-    out += [_bucket("s" + word[-k:] + "|") for k in range(3, min(5, n + 1))]
-    out.append(zlib.crc32(b"w" + word.encode("utf-8", "surrogatepass")) % BUCKETS)
-    mask = lexicon.get(word, 0)
-    if mask:
-        out += [_bucket(f"l{k}|") for k in range(mask.bit_length()) if mask >> k & 1]
-    return out
+_ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5], np.uint64)
+
+
+def features(words: list[str], lexicon: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
+    """(feature numbers, first of each word) of lower-case words without marks: affixes of 3 and 4 characters, n-grams up to
+    3 (with marks for the word's ends), the word, its lexicons. All words are worked on at once; none may be empty."""
+    sizes = np.array([len(w) for w in words])
+    code = np.frombuffer("".join(f"<{w}>" for w in words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    first = np.concatenate(([0], np.cumsum(sizes + 2)[:-1]))  # of the padded words
+    owner = np.repeat(np.arange(len(words)), sizes + 2)
+    place = np.arange(len(code)) - first[owner]
+    behind = sizes[owner] + 2 - place  # characters from here to the padded word's end, this one included
+    padded = np.concatenate((code, np.zeros(4, np.uint64)))
+
+    def gram(at: np.ndarray, n: int, kind: int) -> np.ndarray:
+        h = np.full(len(at), np.uint64(kind * 7919 + n))
+        for i in range(n):
+            h += padded[at + i] * _ODD[i]
+        return mixed(h) % np.uint64(BUCKETS)
+
+    found, who = [], []
+
+    def add(at: np.ndarray, n: int, kind: int) -> None:
+        found.append(gram(at, n, kind))
+        who.append(owner[at])
+
+    add(np.flatnonzero((place > 0) & (behind > 1)), 1, 0)
+    add(np.flatnonzero(behind > 1), 2, 0)
+    add(np.flatnonzero(behind > 2), 3, 0)
+    for n in (3, 4):
+        some = np.flatnonzero(sizes >= n)
+        add(first[some] + 1, n, 1)
+        add(first[some] + 1 + sizes[some] - n, n, 2)
+    whole = np.add.reduceat(mixed(code + place.astype(np.uint64) * _ODD[0]), first)
+    found.append(mixed(whole) % np.uint64(BUCKETS))
+    who.append(np.arange(len(words)))
+    masks = np.array([lexicon.get(w, 0) for w in words])
+    for k in range(int(masks.max()).bit_length()):
+        some = np.flatnonzero(masks >> k & 1)
+        found.append(np.full(len(some), mixed(np.array([k + 1], np.uint64))[0] % np.uint64(BUCKETS)))
+        who.append(some)
+    joint = np.concatenate(who)
+    order = np.argsort(joint, kind="stable")
+    return np.concatenate(found)[order].astype(np.int64), np.searchsorted(joint[order], np.arange(len(words)))
 
 
 def spoken(word: str) -> str:
@@ -93,15 +109,17 @@ class Crf:
 
     def scores(self, cores: list[str]) -> np.ndarray:
         """Emission scores of words' cores."""
-        found = [features(c, self.lexicon) for c in cores]
-        sizes = np.array([len(f) for f in found])
-        flat = np.fromiter(itertools.chain.from_iterable(found), np.int64, sizes.sum())
-        starts = np.concatenate(([0], np.cumsum(sizes)[:-1]))
-        return np.add.reduceat(self.weights[flat], starts, axis=0) / np.sqrt(sizes)[:, None]
+        out = np.empty((len(cores), len(self.labels)))
+        for i in range(0, len(cores), SCORE_WORDS):
+            flat, starts = features(cores[i : i + SCORE_WORDS], self.lexicon)
+            sizes = np.diff(np.append(starts, len(flat)))
+            out[i : i + SCORE_WORDS] = np.add.reduceat(self.weights[flat], starts, axis=0) / np.sqrt(sizes)[:, None]
+        return out
 
 
-def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, opening: np.ndarray) -> np.ndarray:
-    """Posteriors of each word's label in many sequences end to end; ``fresh`` marks where a sequence begins.
+def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, opening: np.ndarray, pairs: bool = False) -> np.ndarray | tuple[np.ndarray, np.ndarray]:
+    """Posteriors of each word's label in many sequences end to end; ``fresh`` marks where a sequence begins. With
+    ``pairs`` also the sum, over words that do not begin a sequence, of the joint posteriors with the word before.
 
     Exact: the chain is cut into blocks that advance side by side. A first pass multiplies each block's step matrices,
     the blocks' ends are then chained, and a second pass fills in the vectors within the blocks.
@@ -145,15 +163,24 @@ def forward_backward(emit: np.ndarray, fresh: np.ndarray, moves: np.ndarray, ope
         if i % RESCALE == 0:
             v = v / v.sum(axis=1, keepdims=True)
         ahead[:, i] = v
+    alone = ahead.copy() if pairs else None
+    onward = np.empty_like(ahead) if pairs else None  # what follows a word, its own emission included
     v = leave
     for i in range(BLOCK - 1, -1, -1):
         ahead[:, i] *= v
         w = v * e[:, i]
+        if pairs:
+            onward[:, i] = w
         v = np.where(new[:, i, None], (w @ o)[:, None], w @ t.T)
         if i % RESCALE == 0:
             v = v / v.sum(axis=1, keepdims=True)
     out = ahead.reshape(-1, k)[:n]
-    return out / out.sum(axis=1, keepdims=True)
+    out = out / out.sum(axis=1, keepdims=True)
+    if not pairs:
+        return out
+    inner = np.flatnonzero(~fresh)
+    joint = alone.reshape(-1, k)[inner - 1, :, None] * t * onward.reshape(-1, k)[inner, None, :]
+    return out, (joint / joint.sum(axis=(1, 2), keepdims=True)).sum(axis=0)
 
 
 def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
@@ -163,25 +190,28 @@ def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
     k = len(labels)
     counts = [Counter() for _ in labels]
     for lang, text in texts:
-        counts[number[lang]].update(c for w in text.split()[:SAMPLE_WORDS] if (c := spoken(w)))
+        counts[number[lang]].update(c for w in text.split() if (c := spoken(w)))
     lexicon: dict[str, int] = {}
     for i, c in enumerate(counts):
         for w, _ in sorted(c.items(), key=lambda x: (-x[1], x[0]))[:LEXICON]:
             lexicon[w] = lexicon.get(w, 0) | 1 << i
-    known: dict[str, list[int]] = {}
-    spans: list[tuple[int, list[list[int]]]] = []
+    known: dict[str, np.ndarray] = {}
+    every = sorted({w for c in counts for w in c})
+    for i in range(0, len(every), SCORE_WORDS):
+        part = every[i : i + SCORE_WORDS]
+        flat, starts = features(part, lexicon)
+        known.update(zip(part, np.split(flat, starts[1:]), strict=True))
+    spans: list[tuple[int, list[np.ndarray]]] = []
     for lang, text in texts:
-        words = [c for w in text.split()[:SAMPLE_WORDS] if (c := spoken(w))]
-        for w in words:
-            if w not in known:
-                known[w] = features(w, lexicon)
-        for i in range(0, len(words), 40):
-            spans.append((number[lang], [known[w] for w in words[i : i + 40]]))
+        words = [c for w in text.split() if (c := spoken(w))]
+        for i in range(0, len(words), SPAN_WORDS):
+            spans.append((number[lang], [known[w] for w in words[i : i + SPAN_WORDS]]))
     model = Crf(labels, np.zeros((BUCKETS, k)), np.zeros((k, k)), np.zeros(k), lexicon)
     if k < 2:
         return model
     rng = np.random.default_rng(seed)
     square = np.full((BUCKETS, k), 1e-6)
+    moved, opened = np.full((k, k), 1e-6), np.full(k, 1e-6)
     for _ in range(EPOCHS):
         order = rng.permutation(len(spans))
         for at in range(0, len(order), 64):
@@ -200,7 +230,7 @@ def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
             scale = np.repeat(sizes**-0.5, sizes)
             first = np.concatenate(([0], np.cumsum(sizes)[:-1]))
             emit = np.add.reduceat(model.weights[flat] * scale[:, None], first)
-            p = forward_backward(emit, fresh, model.moves, model.opening)
+            p, together = forward_backward(emit, fresh, model.moves, model.opening, pairs=True)
             miss = -p
             miss[np.arange(len(truth)), truth] += 1
             slope = np.repeat(miss, sizes, axis=0) * scale[:, None]
@@ -209,18 +239,21 @@ def train(texts: list[tuple[str, str]], seed: int = 5) -> Crf:
             np.add.at(total, back, slope)
             square[touched] += total**2
             model.weights[touched] += RATE * total / np.sqrt(square[touched]) - DECAY * model.weights[touched]
-            # expected transitions under the model are approximated by products of neighbouring posteriors
+            # seen less expected transitions, and first labels
             inner = np.flatnonzero(~fresh)
-            seen = np.zeros((k, k))
-            np.add.at(seen, (truth[inner - 1], truth[inner]), 1)
-            guess = (p[inner - 1, :, None] * np.exp(model.moves) * p[inner, None, :])
-            guess = (guess / guess.sum(axis=(1, 2), keepdims=True)).sum(axis=0)
-            model.moves += 0.02 * (seen - guess) / max(1, len(inner)) * k
+            slope = -together
+            np.add.at(slope, (truth[inner - 1], truth[inner]), 1)
+            moved += slope**2
+            model.moves += MOVE_RATE * slope / np.sqrt(moved)
+            begins = np.flatnonzero(fresh)
+            slope = np.bincount(truth[begins], minlength=k) - p[begins].sum(axis=0)
+            opened += slope**2
+            model.opening += MOVE_RATE * slope / np.sqrt(opened)
     return model
 
 
 def labelled(docs: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str]]:
-    """A bounded sample of (language, text) from documents that may be learned from: a hash of the id below a share that
+    """A bounded sample of (language, whole text) from documents that may be learned from: a hash of the id below a share that
     gives each language ``per_language`` documents in expectation, so rare languages are taken whole."""
     usable = docs.where("lang is not null and text is not null and doc_id is not null").where(F.expr("crc32(cast(cast(doc_id as string) as binary)) % 3 <> 1"))
     counts = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row a language
@@ -228,8 +261,7 @@ def labelled(docs: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str
     for lang, n in sorted(counts.items()):
         share = F.when(F.col("lang") == lang, F.lit(per_language / n)).otherwise(share)
     chosen = usable.where(F.pmod(F.xxhash64(F.lit(11), "doc_id"), F.lit(1_000_003)) / 1_000_003.0 < share)
-    head = F.array_join(F.slice(F.split("text", r"\s+"), 1, SAMPLE_WORDS + 1), " ").alias("head")
-    return sorted((r["lang"], r["head"]) for r in chosen.select("lang", head).collect())
+    return sorted((r["lang"], r["text"]) for r in chosen.select("lang", "text").collect())
 
 
 class Scored:

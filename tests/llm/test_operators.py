@@ -341,6 +341,42 @@ def test_forward_backward_is_exact():
         assert np.allclose(langid.forward_backward(emit, fresh, moves, opening), want, atol=1e-9)
 
 
+def test_transition_marginals_are_the_gradient_of_the_partition():
+    rng = np.random.default_rng(4)
+    emit, fresh = rng.normal(0, 2, (300, 3)), rng.random(300) < 0.05
+    fresh[0] = True
+    moves, opening = rng.normal(0, 1, (3, 3)), rng.normal(0, 1, 3)
+
+    def log_partition(moves):
+        total, v = 0.0, None
+        for i in range(300):
+            if fresh[i]:
+                total += np.log(v.sum()) if v is not None else 0.0
+                v = np.exp(opening + emit[i])
+            else:
+                v = v @ np.exp(moves) * np.exp(emit[i])
+            total += np.log(v.sum())
+            v = v / v.sum()
+        return total
+
+    _, joint = langid.forward_backward(emit, fresh, moves, opening, pairs=True)
+    for a in range(3):
+        for b in range(3):
+            up, down = moves.copy(), moves.copy()
+            up[a, b] += 1e-5
+            down[a, b] -= 1e-5
+            assert (log_partition(up) - log_partition(down)) / 2e-5 == pytest.approx(joint[a, b], rel=1e-4)
+
+
+def test_features_of_a_word_do_not_depend_on_its_neighbours():
+    rng = random.Random(3)
+    words = ["".join(rng.choice("abc\u00e4\u4e2d") for _ in range(rng.randint(1, 9))) for _ in range(200)]
+    flat, starts = langid.features(words, {words[0]: 3})
+    for w, own in zip(words, np.split(flat, starts[1:]), strict=True):
+        alone, _ = langid.features([w], {words[0]: 3})
+        assert sorted(alone) == sorted(own) and len(own) >= 2 * len(w)
+
+
 def test_held_out_accuracy_and_switched_text(spark, small, docs):
     got = langid.op8_language_crf(spark, small).toPandas().merge(docs[["doc_id", "lang"]], on="doc_id")
     assert (got.held_out == [zlib.crc32(str(d).encode()) % 3 == 1 for d in got.doc_id]).all()
