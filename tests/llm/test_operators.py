@@ -9,6 +9,7 @@ import numpy as np
 import pandas as pd
 from pathviews import _tokenizer_assets
 import pytest
+import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -155,8 +156,21 @@ def test_paragraphs_nearly_all_pairs(spark, small, docs):
 
 
 # 4 sketches
+def paragraph_set(text):
+    words = text.replace("\n", "\n ").split(" ")
+    held, found = [], []
+    for i, w in enumerate(words):
+        h = xxhash.xxh64_intdigest(w.encode(), 42)
+        held.append(w)
+        bits = next((b for n, b in fingerprints.CUTS if i < n), fingerprints.LATER_CUT)
+        if w.endswith("\n") or i == len(words) - 1 or h % (1 << bits) == 0:
+            found.append(tuple(held))
+            held = []
+    return set(Counter(found).items())
+
+
 def likeness(a, b):
-    x, y = (set(Counter(t.split("\n")).items()) for t in (a, b))
+    x, y = paragraph_set(a), paragraph_set(b)
     return len(x & y) / len(x | y)
 
 
@@ -170,9 +184,14 @@ def test_sketches_recover_differences(spark, small, docs):
         r = got[doc]
         assert r.n_chars == len(text) and r.edited_sha256 == hashlib.sha256(edited.encode()).hexdigest()
         assert r.near_edited == pytest.approx(likeness(text, edited)) and r.near_next == pytest.approx(likeness(text, after))
+        # the fingerprints alone give back their elements, and the same likeness
+        assert len(fingerprints.decoded(r.fingerprint)) == len(paragraph_set(text))
+        assert r.near_edited == pytest.approx(fingerprints.fingerprint_likeness(r.fingerprint, r.edited_fingerprint))
+        assert r.near_next == pytest.approx(fingerprints.fingerprint_likeness(r.fingerprint, got[order.doc_id[(i + 1) % len(order)]].fingerprint))
     same = docs[docs.duplicated("text", keep=False)]
     for _, g in same.groupby("text"):
         assert len({got[d].fingerprint for d in g.doc_id}) == 1
+    assert np.mean([r.near_edited > r.near_next for r in got.values()]) >= 0.95
 
 
 def test_many_differences_are_retried(spark):
