@@ -19,9 +19,12 @@ PASS_BYTES = 1 << 21
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none (tests)."""
+    """The folder that driver and executors share; a temporary one only where none is named and all runs on this machine
+    (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="pathviews-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -83,16 +86,18 @@ def free_name(name: str, taken: list[str]) -> str:
     return name
 
 
-def tiled(met: DataFrame, group: str, member: str, rows: int) -> DataFrame:
+def tiled(met: DataFrame, group: str, member: str, rows: int, keep: int = 0) -> DataFrame:
     """Rows (group, member, n: the group's size) dealt so that every two members of a group meet in a bounded group.
 
     A group up to ``rows`` stays as it is. A larger one is cut into tiles by a hash of the member, and each pair of tiles
-    is a group of its own: a member comes once for each tile, and no task holds more than two tiles.
+    is a group of its own: a member comes once for each tile, and no task holds more than two tiles. ``keep``: low bits of
+    the group that its tiles share.
     """
     tiles = F.ceil(F.col("n") / rows).cast("int")
     tile = F.pmod(F.xxhash64(F.lit(29), member), tiles)
     hot = met.where(F.col("n") > rows).withColumn("tile", tile).withColumn("other", F.explode(F.sequence(F.lit(0), tiles - 1)))
-    hot = hot.withColumn(group, F.xxhash64(group, F.least("tile", "other"), F.greatest("tile", "other"))).select(group, member)
+    own = F.xxhash64(group, F.least("tile", "other"), F.greatest("tile", "other"))
+    hot = hot.withColumn(group, own.bitwiseAND(~keep).bitwiseOR(F.col(group).bitwiseAND(keep))).select(group, member)
     return met.where(F.col("n") <= rows).select(group, member).unionByName(hot)
 
 

@@ -3,8 +3,8 @@
 A line is normalised (lower case, digits as 0, white space as one blank). Lines of ``PAIR_WORDS`` words or more get MinHash
 values of their neighbouring word pairs, lines of up to ``PLAIN_WORDS`` words values of their words (lines in between get
 both, so that lines of either kind meet). Two lines meet under a key where one band of values is equal in both. Meeting
-lines with enough of ``ALL_HASHES`` word values in common are verified by edit similarity of the normalised texts, linked,
-and of each connected group of lines the first occurrence in (document, line) order is kept. Equal normalised lines are one
+lines with enough values in common are verified by edit similarity of the normalised texts, in the first band they share
+alone, and linked; of each connected group of lines the first occurrence in (document, line) order is kept. Equal normalised lines are one
 line with a count from the start, so a line that every document has is one row.
 """
 
@@ -25,13 +25,13 @@ from pathviews.llm.common import byte_passes, components, documents, extended, f
 SIMILARITY = 0.8
 #: Lines of fewer words are left alone; a line without a word (rules, bullets) is none.
 LEAST_WORDS = 1
-#: MinHash values of words, of which four bits each are compared, and pairs to be verified: so many of them agree.
-ALL_HASHES, LEAST_EQUAL = 32, 13
 #: Lines up to so many words meet by bands of word values; lines from so many words on by bands of word pair values.
 PLAIN_WORDS, PAIR_WORDS = 12, 10
-#: (bands, values a band) of words and of word pairs; a value has 16 bits, four values make a long.
-PLAIN_BANDS, PAIR_BANDS = (8, 3), (12, 2)
-_SALT = np.random.default_rng(20_250_611).integers(0, 2**32, ALL_HASHES, dtype=np.uint32)
+#: (bands, values a band, values that agree in pairs to be verified) of words and of word pairs.
+PLAIN_BANDS, PAIR_BANDS = (8, 3, 7), (10, 2, 4)
+#: A key's low bits tell its band: those of words come first.
+BAND_MASK = 31
+_SALT = np.random.default_rng(20_250_611).integers(0, 2**32, 24, dtype=np.uint32)
 
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[ord("A") : ord("Z") + 1] += 32
@@ -47,10 +47,10 @@ def normalised(raw: bytes) -> bytes:
     return b" ".join(_FOLD[np.frombuffer(raw, np.uint8)].tobytes().split())
 
 
-#: A line's columns: band values of words (short lines only), of word pairs (long lines only), four bits of all values.
+#: A line's columns of values, of 16 bits, four in a long: of words (short lines only), of word pairs (long lines only).
 PLAIN_VALUES = [f"u{i}" for i in range(PLAIN_BANDS[0] * PLAIN_BANDS[1] // 4)]
 PAIR_VALUES = [f"s{i}" for i in range(PAIR_BANDS[0] * PAIR_BANDS[1] // 4)]
-VALUES = [*PLAIN_VALUES, *PAIR_VALUES, "fp", "fq"]
+VALUES = [*PLAIN_VALUES, *PAIR_VALUES]
 
 
 def minhashes(features: np.ndarray, starts: np.ndarray, many: int) -> np.ndarray:
@@ -78,27 +78,21 @@ def runs_of(chosen: np.ndarray, starts: np.ndarray, many: np.ndarray) -> tuple[n
 
 def line_values(words: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list[pa.Array]:
     """The ``VALUES`` of each line, as columns; ``words`` are word hashes, lines begin at ``starts``."""
-    short = (words >> np.uint64(32)).astype(np.uint32)
-    plain = minhashes(short, starts, ALL_HASHES)
-    nibbles = plain.astype(np.uint64) & np.uint64(15)
-    places = np.uint64(4) * np.arange(16, dtype=np.uint64)
-    marks = [np.bitwise_or.reduce(nibbles[:, i : i + 16] << places, axis=1) for i in range(0, ALL_HASHES, 16)]
     columns: list[pa.Array] = []
-    few = many <= PLAIN_WORDS
-    for c in np.ascontiguousarray(plain[:, : 4 * len(PLAIN_VALUES)]).view(np.int64).T:
-        columns.append(pa.array(c, mask=~few))
-    pairs = np.zeros((len(starts), 4 * len(PAIR_VALUES)), np.uint16)
-    long = np.flatnonzero(many >= PAIR_WORDS)
-    at, begin = runs_of(long, starts, many)
-    if len(long):
-        # a pair is a word and the one before it, nothing before the first
-        before = words[at - 1]
-        before[begin] = 0
-        joint = mixed(words[at] * np.uint64(3) + before)
-        pairs[long] = minhashes((joint >> np.uint64(32)).astype(np.uint32), begin, pairs.shape[1])
-    for c in pairs.view(np.int64).T:
-        columns.append(pa.array(c, mask=many < PAIR_WORDS))
-    return [*columns, *map(signed, marks)]
+    for names, chosen, paired in ((PLAIN_VALUES, many <= PLAIN_WORDS, False), (PAIR_VALUES, many >= PAIR_WORDS, True)):
+        values = np.zeros((len(starts), 4 * len(names)), np.uint16)
+        own = np.flatnonzero(chosen)
+        if len(own):
+            at, begin = runs_of(own, starts, many)
+            features = words[at]
+            if paired:
+                # a pair is a word and the one before it, nothing before the first
+                before = words[at - 1]
+                before[begin] = 0
+                features = mixed(features * np.uint64(3) + before)
+            values[own] = minhashes((features >> np.uint64(32)).astype(np.uint32), begin, values.shape[1])
+        columns += [pa.array(c, mask=~chosen) for c in values.view(np.int64).T]
+    return columns
 
 
 def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int = LEAST_WORDS) -> DataFrame:
@@ -158,9 +152,22 @@ def block_keys() -> str:
     def keys(values: list[str], bands: int, width: int, first: int) -> str:
         value = lambda i: f"((shiftrightunsigned({values[i // 4]}, {16 * (i % 4)}) & 65535L) << {16 * (i % width)})"
         joint = (" | ".join(value(b * width + i) for i in range(width)) for b in range(bands))
-        return f"if({values[0]} is null, cast(array() as array<bigint>), array({', '.join(f'xxhash64({first + b}, {j})' for b, j in enumerate(joint))}))"
+        each = (f"xxhash64({first + b}, {j}) & {~BAND_MASK}L | {first + b}L" for b, j in enumerate(joint))
+        return f"if({values[0]} is null, cast(array() as array<bigint>), array({', '.join(each)}))"
 
-    return f"concat({keys(PLAIN_VALUES, *PLAIN_BANDS, 0)}, {keys(PAIR_VALUES, *PAIR_BANDS, PLAIN_BANDS[0])})"
+    return f"concat({keys(PLAIN_VALUES, *PLAIN_BANDS[:2], 0)}, {keys(PAIR_VALUES, *PAIR_BANDS[:2], PLAIN_BANDS[0])})"
+
+
+def values_met() -> list[F.Column]:
+    """The values that the key ``block`` was made of, as columns v0, v1 ..."""
+    plain = (F.col("block").bitwiseAND(BAND_MASK)) < PLAIN_BANDS[0]
+    pairs = [F.col(c) for c in PAIR_VALUES] + [F.lit(0).cast("long")] * (len(PLAIN_VALUES) - len(PAIR_VALUES))
+    return [F.when(plain, F.col(u)).otherwise(s).alias(v) for u, s, v in zip(PLAIN_VALUES, pairs, MET, strict=True)]
+
+
+#: The values' columns where lines meet.
+MET = [f"v{i}" for i in range(len(PLAIN_VALUES))]
+ROWS = ", ".join(["block long", "line long", *(f"{v} long" for v in MET)])
 
 
 #: Lines in one tile of a key's bucket; a larger bucket is compared tile against tile.
@@ -201,7 +208,14 @@ def within(a: str, b: str, most: int) -> bool:
 
 
 def alike(a: str, b: str, similarity: float = SIMILARITY) -> bool:
-    return within(a, b, int(max(len(a), len(b)) * (1 - similarity) + 1e-9))
+    most = int(max(len(a), len(b)) * (1 - similarity) + 1e-9)
+    if abs(len(a) - len(b)) > most:
+        return False
+    x, y = a.split(" "), b.split(" ")
+    # replacing the words that differ is one way from one line to the other
+    if len(x) == len(y) and sum(max(len(p), len(q)) for p, q in zip(x, y, strict=True) if p != q) <= most:
+        return True
+    return within(a, b, most)
 
 
 def buckets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -224,33 +238,39 @@ def buckets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.concat(held, ignore_index=True)
 
 
-def _near_offsets(block: np.ndarray, fp: np.ndarray, fq: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs of rows of one bucket with enough values in common, by growing offset."""
-
-    def differing(x: np.ndarray) -> np.ndarray:
-        x = x | x >> np.uint64(2)
-        return np.bitwise_count((x | x >> np.uint64(1)) & np.uint64(0x1111111111111111))
-
+def _near_offsets(frame: pd.DataFrame) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of rows of one bucket with enough values in common, by growing offset; each pair in the first band it shares."""
+    block = frame.block.to_numpy()
+    values = np.ascontiguousarray(frame[MET].to_numpy(np.int64)).view(np.uint16)
+    band = block & BAND_MASK
+    kinds = ((band < PLAIN_BANDS[0], PLAIN_BANDS, 0), (band >= PLAIN_BANDS[0], PAIR_BANDS, PLAIN_BANDS[0]))
     k = 1
     while k < len(block):
-        same = block[k:] == block[:-k]
-        if not same.any():
+        i = np.flatnonzero(block[k:] == block[:-k])
+        if not len(i):
             return
-        i = np.flatnonzero(same)
-        i = i[differing(fp[i] ^ fp[i + k]) + differing(fq[i] ^ fq[i + k]) <= ALL_HASHES - LEAST_EQUAL]
-        if len(i):
-            yield i, i + k
+        for own, (bands, width, least), first in kinds:
+            some = i[own[i]]
+            for part in (some[n : n + PAIR_ROWS] for n in range(0, len(some), PAIR_ROWS)):
+                same = values[part, : bands * width] == values[part + k, : bands * width]
+                met = same.reshape(-1, bands, width).all(axis=2).argmax(axis=1) == band[part] - first
+                part = part[met & (same.sum(axis=1) >= least)]
+                if len(part):
+                    yield part, part + k
         k += 1
 
 
+#: Pairs whose values are compared at a time.
+PAIR_ROWS = 1 << 16
+
+
 def near_members(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Of each bucket the lines that have enough values in common with another one."""
     for frame in buckets(batches):
-        block, fp, fq = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.fq.to_numpy().view(np.uint64)
         marks = np.zeros(len(frame), bool)
-        for i, j in _near_offsets(block, fp, fq):
+        for i, j in _near_offsets(frame):
             marks[i] = marks[j] = True
-        yield frame.loc[marks, ["block", "line", "fp", "fq"]]
+        yield frame.loc[marks, ["block", "line", *MET]]
 
 
 def linked_members(similarity: float):
@@ -258,7 +278,6 @@ def linked_members(similarity: float):
 
     def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in buckets(batches):
-            block, fp, fq = frame.block.to_numpy(), frame.fp.to_numpy().view(np.uint64), frame.fq.to_numpy().view(np.uint64)
             line, body = frame.line.tolist(), frame.body.tolist()
             root = list(range(len(line)))
             found = []
@@ -269,7 +288,7 @@ def linked_members(similarity: float):
                     i = root[i]
                 return i
 
-            for some, others in _near_offsets(block, fp, fq):
+            for some, others in _near_offsets(frame):
                 for i, j in zip(some.tolist(), others.tolist(), strict=True):
                     x, y = find(i), find(j)
                     if x != y and alike(body[i], body[j], similarity):
@@ -289,14 +308,14 @@ def line_groups(kinds: DataFrame, docs: DataFrame, key: list[str], similarity: f
     keyed = kinds.select("line", F.explode(F.expr(block_keys())).alias("block"))
     # most keys have one line; what is left after the window is small
     met = written(keyed.withColumn("n", F.count("*").over(W.partitionBy("block"))).where("n > 1"))
-    met = tiled(met, "block", "line", TILE_ROWS).join(kinds.select("line", "fp", "fq"), "line")
-    near = written(met.repartition("block").sortWithinPartitions("block").mapInPandas(near_members, "block long, line long, fp long, fq long"))
+    met = tiled(met, "block", "line", TILE_ROWS, BAND_MASK).join(kinds.select("line", *VALUES), "line").select("block", "line", *values_met())
+    near = written(met.repartition("block").sortWithinPartitions("block").mapInPandas(near_members, ROWS))
     # only lines that may have a partner bring their text
     wanted = near.select("line").distinct()
     places = kinds.join(wanted, "line").groupBy(*key).agg(F.collect_list(F.struct("line", "number")).alias("lines"))
     texts = docs.select(*key, "text").join(places, key).select(F.split("text", "\n").alias("all"), F.explode("lines").alias("l"))
     texts = texts.select("l.line", F.trim(F.regexp_replace(F.translate(F.lower(F.get("all", F.col("l.number"))), "123456789", "000000000"), r"[ \t\x0B\f\r]+", " ")).alias("body"))
-    full = near.join(written(texts.dropDuplicates(["line"])), "line").select("block", "line", "fp", "fq", "body")
+    full = near.join(written(texts.dropDuplicates(["line"])), "line").select("block", "line", *MET, "body")
     links = full.repartition("block").sortWithinPartitions("block").mapInPandas(linked_members(similarity), "a long, b long")
     linked = components(links, "a", "b")
     return linked.select(F.col("node").alias("line"), F.col("component").alias("root"))
@@ -380,9 +399,13 @@ def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) ->
     sizes = np.array([len(occurrences[i][3]) for i in kinds])
     # each edit changes the numbers of two characters at most, by one each
     chars = np.array([np.bincount(np.frombuffer(occurrences[i][3].encode("utf-32-le"), np.uint32) % 64, minlength=64) for i in kinds]).reshape(len(kinds), 64)
+    # and those of four pairs of neighbouring characters
+    code = [np.frombuffer(occurrences[i][3].encode("utf-32-le"), np.uint32).astype(np.int64) for i in kinds]
+    twos = np.array([np.bincount((c[1:] * 31 + c[:-1]) % 509, minlength=509) for c in code], np.int16).reshape(len(kinds), 509)
     for n, i in enumerate(kinds):
         most = (np.maximum(sizes[:n], sizes[n]) * (1 - similarity) + 1e-9).astype(int)
-        for m in np.flatnonzero((abs(sizes[:n] - sizes[n]) <= most) & (abs(chars[:n] - chars[n]).sum(axis=1) <= 2 * most)):
+        may = np.flatnonzero((abs(sizes[:n] - sizes[n]) <= most) & (abs(chars[:n] - chars[n]).sum(axis=1) <= 2 * most))
+        for m in may[abs(twos[may] - twos[n]).sum(axis=1) <= 4 * most[may]]:
             x, y = find(i), find(kinds[m])
             if x != y and alike(occurrences[i][3], occurrences[kinds[m]][3], similarity):
                 root[max(x, y)] = min(x, y)
