@@ -17,7 +17,7 @@ from pathviews.lang.regex import Regex, RegexError, parse_regex
 from pathviews.operators.reach import answer, as_symbols, finals_of, reach, step, symbols_of, transitions, _start
 from pathviews.plans.rewriting import Setting, fold_alphabet, language, saturated, setting
 from pathviews.sources.graphs import Graph
-from pathviews.sources.shared import cut
+from pathviews.sources.shared import Grown, cut
 
 
 @dataclass(frozen=True)
@@ -74,11 +74,21 @@ def plan_atoms(q: Crpq, bound: set[str] = frozenset(), stats: Stats | None = Non
 
 
 def join_bindings(left: DataFrame | None, right: DataFrame) -> DataFrame:
-    """Natural join on shared variables; without any, the two are independent parts of the query."""
+    """Natural join on shared variables. Without any, the two are independent parts of the query and every pair answers it:
+    the smaller part is sent to the other's tasks, and must have no more than ``PRODUCT_ROWS`` rows."""
     if left is None:
         return right
     on = [c for c in left.columns if c in right.columns]
-    return left.join(right, on) if on else left.crossJoin(right)
+    if on:
+        return left.join(right, on)
+    for one, other in ((left, right), (right, left)):
+        if one.limit(PRODUCT_ROWS + 1).count() <= PRODUCT_ROWS:
+            return other.crossJoin(F.broadcast(one)).select(*left.columns, *right.columns)
+    raise ValueError(f"two independent parts of the query have over {PRODUCT_ROWS} rows each; ask them apart")
+
+
+#: Rows of the smaller of two independent parts of a query.
+PRODUCT_ROWS = 100_000
 
 
 def _pairs(pairs: DataFrame, a: Atom) -> DataFrame:
@@ -116,7 +126,8 @@ def rewrite_crpq(q: Crpq, views: dict[str, Regex], rewriting=saturated, labels:
 
 
 class AtomCache:
-    """Pairs and ledger by symbol. policy: keep all, or the last ``most`` symbols used (lru)."""
+    """Pairs and ledger by symbol. policy: keep all; the last ``most`` symbols used (lru); or as many of them, the largest
+    going first, as have ``most`` pairs together (size)."""
 
     def __init__(self, spark: SparkSession, policy: str = "all", most: int = 16):
         self.spark, self.policy, self.most = spark, policy, most
@@ -135,10 +146,19 @@ class AtomCache:
                 store[symbol] = store.pop(symbol)
         if self.policy == "lru":
             while len(self._ledger) > self.most:
-                old = next(iter(self._ledger))
-                for store in (self._pairs, self._ledger):
-                    store.pop(old, None)
-                self._global.discard(old)
+                self._forget(next(iter(self._ledger)))
+        elif self.policy == "size":
+            sizes = {x: pairs.count() for x, pairs in self._pairs.items()}
+            while len(sizes) > 1 and sum(sizes.values()) > self.most:
+                # the symbol in use stays; of equally large ones the one used longest ago goes
+                largest = max((x for x in sizes if x != symbol), key=sizes.__getitem__)
+                del sizes[largest]
+                self._forget(largest)
+
+    def _forget(self, symbol: str) -> None:
+        for store in (self._pairs, self._ledger):
+            store.pop(symbol, None)
+        self._global.discard(symbol)
 
     def put(self, symbol: str, pairs: DataFrame, sources: DataFrame | None) -> None:
         """Adds pairs complete for ``sources`` (column node); None: complete for all nodes."""
@@ -209,13 +229,17 @@ def answer_and_cache(atom: Atom, rewriting: Dfa, s: Setting, seeds: DataFrame, d
     targets = cut(bound.select(F.col("node").alias("dst")).distinct()) if bound is not None else None
     need = targets.count() if targets is not None else 0
     ends = sorted(d.finals)
-    frontier = cut(_start(seeds))
-    known, stopped = frontier, None
+    walked = Grown(_start(seeds))
+    frontier, stopped = walked.rows(), None
+    # pairs found so far, and for each source how many of them are wanted and how many there are: kept up by new pairs only
+    found = counts = None
     while not frontier.isEmpty():
         if targets is not None and need:
-            found = known.where(F.col("state").isin(*ends)).select("src", F.col("node").alias("dst")).distinct()
-            hit = found.join(targets.withColumn("wanted", F.lit(1)), "dst", "left").groupBy("src").agg(F.count("wanted").alias("n"), F.count("*").alias("m"))
-            full = hit.where(F.col("n") == need)
+            new = frontier.where(F.col("state").isin(*ends)).select("src", F.col("node").alias("dst")).distinct()
+            new = found.add(new.join(found.rows(), ["src", "dst"], "left_anti")) if found is not None else (found := Grown(new)).rows()
+            own = new.join(targets.withColumn("wanted", F.lit(1)), "dst", "left").groupBy("src").agg(F.count("wanted").alias("n"), F.count("*").alias("m"))
+            counts = cut(own if counts is None else counts.unionByName(own).groupBy("src").agg(F.sum("n").alias("n"), F.sum("m").alias("m")))
+            full = counts.where(F.col("n") == need)
             done = cut((full if stop == "covers" else full.where("m = n")).select("src"))
             stopped = done if stopped is None else cut(stopped.unionByName(done).distinct())
             frontier = frontier.join(done, "src", "left_anti")
@@ -233,8 +257,8 @@ def answer_and_cache(atom: Atom, rewriting: Dfa, s: Setting, seeds: DataFrame, d
             moves = own if moves is None else moves.unionByName(own)
         if moves is None:
             break
-        frontier = cut(step(frontier, arcs, moves).join(known, ["src", "node", "state"], "left_anti"))
-        known = known.unionByName(frontier)
+        frontier = walked.add(step(frontier, arcs, moves).join(walked.rows(), ["src", "node", "state"], "left_anti"))
+    known = walked.rows()
     pairs = finals_of(known, d)
     complete = seeds.select("node").distinct()
     if stopped is not None:

@@ -2,8 +2,9 @@
 
 A reach row (src, node, state) says that some path from src to node takes the automaton from its start to state. The
 loop plan extends the newest rows by one edge per superstep (join on node and label, distinct, anti-join with what is
-known) and writes each step to the shared folder. Where the edges that live labels leave are few (a checked count), their
-adjacency is sent to the executors once instead, and every task walks its own sources; the results are the same.
+known) and writes what is new to the shared folder, several steps a job. The edges of live labels are written once before
+either plan begins. Where they are few (their written number is checked), their adjacency is sent to the executors once
+instead, and every task walks its own sources; the results are the same.
 """
 
 from __future__ import annotations
@@ -12,16 +13,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathviews.lang.automata import Dfa, is_finite, useful
 from pathviews.plans.rewriting import OTHER, Setting
 from pathviews.sources.graphs import Graph, NodeStore
-from pathviews.sources.shared import cut
+from pathviews.sources.shared import Grown, cut
 
-#: Edges of live labels up to which adjacency is sent to the executors.
-LOCAL_EDGES = 400_000
+#: Edges of live labels up to which adjacency is sent to the executors: eight bytes an edge and the names of its nodes.
+LOCAL_EDGES = 1_000_000
+#: Supersteps that one job of the loop plan makes.
+JOB_STEPS = 3
 #: Sources that one task walks at a time.
 SOURCE_BATCH = 500
 REACH = "src string, node string, state int"
@@ -47,26 +51,21 @@ def as_symbols(edges: DataFrame, labels: tuple[str, ...], live: list[str]) -> Da
     return edges.where(F.col("label").isin(*live)).select("src", F.col("label").alias("sym"), "dst")
 
 
-def _collected(moves: DataFrame, most: int) -> pa.Table | None:
-    """The edges if there are no more than ``most``; reads at most one more."""
-    found = moves.limit(most + 1).toArrow()
-    return None if found.num_rows > most else found
-
-
 def reach(moves: DataFrame, d: Dfa, seeds: DataFrame, method: str = "auto") -> DataFrame:
     """All reach rows from ``seeds`` (column node). ``moves``: (src, sym, dst). method: auto, local, loop."""
     spark = seeds.sparkSession
     d = useful(d)
-    table = _collected(moves, LOCAL_EDGES if method == "auto" else (1 << 31) - 2) if method != "loop" else None
-    if table is not None:
-        return _reach_local(spark, table, d, seeds)
+    moves = cut(moves)
+    if method == "local" or method == "auto" and moves.count() <= LOCAL_EDGES:
+        return _reach_local(spark, moves.toArrow(), d, seeds)
     return _reach_loop(moves, transitions(spark, d), seeds)
 
 
 def _reach_local(spark: SparkSession, table: pa.Table, d: Dfa, seeds: DataFrame) -> DataFrame:
-    src, dst = table["src"].to_numpy(), table["dst"].to_numpy()
-    names, coded = np.unique(np.concatenate((src, dst)).astype(str), return_inverse=True) if table.num_rows else (np.array([], str), np.array([], np.int64))
-    src, dst = coded[: len(src)], coded[len(src) :]
+    both = pa.chunked_array([*table["src"].chunks, *table["dst"].chunks], pa.string()).dictionary_encode().unify_dictionaries()
+    names = both.chunk(0).dictionary if both.num_chunks else pa.array([], pa.string())
+    coded = np.concatenate([np.zeros(0, np.int64), *(c.indices.to_numpy() for c in both.chunks)]).astype(np.int64)
+    src, dst = coded[: table.num_rows], coded[table.num_rows :]
     sym = table["sym"].to_numpy()
     adjacency = {}
     for s in {x for a in d.arcs for x in a}:
@@ -80,13 +79,12 @@ def _reach_local(spark: SparkSession, table: pa.Table, d: Dfa, seeds: DataFrame)
         names, adjacency, arcs = shared.value
         states = len(arcs)
         for batch in batches:
-            every = batch.column(0).to_numpy(zero_copy_only=False).astype(str)
+            every = batch.column(0)
+            places = pc.fill_null(pc.index_in(every, value_set=names), -1).to_numpy(zero_copy_only=False)
             for i in range(0, len(every), SOURCE_BATCH):
-                sources = every[i : i + SOURCE_BATCH]
-                place = np.searchsorted(names, sources)
-                known = place < len(names)
-                known[known] = names[place[known]] == sources[known]
-                yield pa.RecordBatch.from_arrays([pa.array(sources), pa.array(sources), pa.array(np.zeros(len(sources), np.int32))], names=["src", "node", "state"])
+                sources, place = every.slice(i, SOURCE_BATCH), places[i : i + SOURCE_BATCH]
+                known = place >= 0
+                yield pa.RecordBatch.from_arrays([sources, sources, pa.array(np.zeros(len(sources), np.int32))], names=["src", "node", "state"])
                 who, node = np.flatnonzero(known), place[known].astype(np.int64)
                 state = np.zeros(len(who), np.int64)
                 seen = np.sort((who * len(names) + node) * states + state)
@@ -108,7 +106,7 @@ def _reach_local(spark: SparkSession, table: pa.Table, d: Dfa, seeds: DataFrame)
                     seen = np.union1d(seen, new)
                     who, node, state = new // states // len(names), new // states % len(names), new % states
                     if len(new):
-                        yield pa.RecordBatch.from_arrays([pa.array(sources[who]), pa.array(names[node]), pa.array(state.astype(np.int32))], names=["src", "node", "state"])
+                        yield pa.RecordBatch.from_arrays([sources.take(pa.array(who)), names.take(pa.array(node)), pa.array(state.astype(np.int32))], names=["src", "node", "state"])
 
     return seeds.select("node").distinct().mapInArrow(work, REACH)
 
@@ -125,12 +123,19 @@ def step(frontier: DataFrame, arcs: DataFrame, moves: DataFrame) -> DataFrame:
 
 
 def _reach_loop(moves: DataFrame, arcs: DataFrame, seeds: DataFrame) -> DataFrame:
-    frontier = cut(_start(seeds))
-    known = frontier
+    """``moves`` is a written table. A job makes ``JOB_STEPS`` supersteps; what its last one finds new is the next frontier."""
+    key = ["src", "node", "state"]
+    known = Grown(_start(seeds).withColumn("level", F.lit(JOB_STEPS - 1)))
+    frontier = known.rows().select(*key)
     while not frontier.isEmpty():
-        frontier = cut(step(frontier, arcs, moves).join(known, ["src", "node", "state"], "left_anti"))
-        known = known.unionByName(frontier)
-    return known
+        found, level = None, frontier
+        for i in range(JOB_STEPS):
+            level = step(level, arcs, moves)
+            own = level.withColumn("level", F.lit(i))
+            found = own if found is None else found.unionByName(own)
+        found = found.groupBy(*key).agg(F.min("level").alias("level")).join(known.rows(), key, "left_anti")
+        frontier = known.add(found).where(F.col("level") == JOB_STEPS - 1).select(*key)
+    return known.rows().select(*key)
 
 
 def finals_of(rows: DataFrame, d: Dfa) -> DataFrame:
@@ -188,28 +193,28 @@ def answer_lazy(rewriting: Dfa, views: DataFrame, db: Graph, s: Setting, seeds:
     in_db = as_symbols(db.edges, s.labels, label_live) if label_live else none
     in_views = none if in_views is None else in_views
     opened = as_symbols(db.edges, s.labels, first).select(F.col("src").alias("node")).distinct() if prefetch and first else db.nodes.where("false")
-    everything = in_views.unionByName(in_db)
-    table = _collected(everything, LOCAL_EDGES) if method == "auto" else None
-    if table is not None:
-        rows = cut(_reach_local(spark, table, d, start))
+    everything = cut(in_views.unionByName(in_db)) if method != "loop" else None
+    if everything is not None and (method == "local" or everything.count() <= LOCAL_EDGES):
+        rows = cut(_reach_local(spark, everything.toArrow(), d, start))
         fetched = rows.where(F.col("state").isin(*asks_label)).select("node").unionByName(opened).distinct() if asks_label else opened
     else:
         # the local graph grows by what is fetched; a node is fetched once, before the step that reads its labels
+        db, in_views = Graph(db.nodes, cut(db.edges)), cut(in_views)
         store, arcs = NodeStore(db.edges), transitions(spark, d)
-        fetched = cut(opened)
         wanted = None if fetch == "all" else [x for x in label_live if x != OTHER] or None
-        local = cut(as_symbols(store.fetch(fetched, wanted), s.labels, label_live)) if label_live else none
-        frontier = cut(_start(start))
-        rows = frontier
+        pull = lambda nodes: as_symbols(store.fetch(nodes, wanted), s.labels, label_live) if label_live else none
+        asked_for = Grown(opened)
+        local = Grown(in_views.unionByName(pull(asked_for.rows())))
+        walked = Grown(_start(start))
+        frontier = walked.rows()
         while not frontier.isEmpty():
             if asks_label:
                 need = frontier.where(F.col("state").isin(*asks_label)).select("node").distinct()
-                need = cut(need.join(fetched, "node", "left_anti"))
+                need = asked_for.add(need.join(asked_for.rows(), "node", "left_anti"))
                 if not need.isEmpty():
-                    local = local.unionByName(cut(as_symbols(store.fetch(need, wanted), s.labels, label_live)))
-                    fetched = fetched.unionByName(need)
-            frontier = cut(step(frontier, arcs, in_views.unionByName(local)).join(rows, ["src", "node", "state"], "left_anti"))
-            rows = rows.unionByName(frontier)
+                    local.add(pull(need))
+            frontier = walked.add(step(frontier, arcs, local.rows()).join(walked.rows(), ["src", "node", "state"], "left_anti"))
+        fetched, rows = asked_for.rows(), walked.rows()
     pulled = db.edges if fetch == "all" else as_symbols(db.edges, s.labels, label_live).withColumnRenamed("sym", "label") if label_live else none.withColumnRenamed("sym", "label")
     edges = pulled.join(fetched.select(F.col("node").alias("src")), "src", "left_semi").agg(F.count("*").alias("edges"))
     asked = rows.agg(F.count_if(F.col("state").isin(*asks_view) if asks_view else F.lit(False)).alias("view_lookups"), F.count_if(F.col("state").isin(*asks_label) if asks_label else F.lit(False)).alias("label_lookups"))
@@ -266,24 +271,21 @@ def to_recursive_sql(d: Dfa, moves: str, seeds: str, dialect: str = "duckdb") ->
     )
 
 
-def answer_with_path(graph: Graph, d: Dfa, labels: tuple[str, ...], seeds: DataFrame, longest: int = 100) -> DataFrame:
-    """Answers with a shortest label word for each (ties: the alphabetically least), as src, dst, word."""
+def answer_with_path(graph: Graph, d: Dfa, labels: tuple[str, ...], seeds: DataFrame) -> DataFrame:
+    """Answers with a shortest label word for each (ties: the alphabetically least), as src, dst, word; of any length."""
     spark = seeds.sparkSession
     d = useful(d)
     arcs = transitions(spark, d)
-    moves = as_symbols(graph.edges, labels, symbols_of(d))
-    frontier = cut(_start(seeds).withColumn("word", F.array().cast("array<string>")))
-    known = frontier
-    for _ in range(longest):
-        if frontier.isEmpty():
-            break
+    moves = cut(as_symbols(graph.edges, labels, symbols_of(d)))
+    known = Grown(_start(seeds).withColumn("word", F.array().cast("array<string>")))
+    frontier = known.rows()
+    while not frontier.isEmpty():
         wanted = frontier.join(F.broadcast(arcs.select("state", "sym", "next")), "state").select("src", F.col("node").alias("at"), "sym", "next", "word")
         met = wanted.join(moves.select(F.col("src").alias("at"), "sym", "dst"), ["at", "sym"])
         found = met.groupBy("src", F.col("dst").alias("node"), F.col("next").alias("state")).agg(F.min(F.concat("word", F.array("sym"))).alias("word"))
-        frontier = cut(found.join(known, ["src", "node", "state"], "left_anti"))
-        known = known.unionByName(frontier)
+        frontier = known.add(found.join(known.rows(), ["src", "node", "state"], "left_anti"))
     ends = sorted(d.finals)
-    best = known.where(F.col("state").isin(*ends) if ends else F.lit(False)).groupBy("src", F.col("node").alias("dst")).agg(F.min(F.struct(F.size("word").alias("n"), "word")).alias("b"))
+    best = known.rows().where(F.col("state").isin(*ends) if ends else F.lit(False)).groupBy("src", F.col("node").alias("dst")).agg(F.min(F.struct(F.size("word").alias("n"), "word")).alias("b"))
     return best.select("src", "dst", F.array_join("b.word", ".").alias("word"))
 
 

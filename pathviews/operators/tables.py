@@ -65,7 +65,20 @@ def degrees(edges: DataFrame) -> DataFrame:
 
 
 def degree_quantiles(edges: DataFrame) -> DataFrame:
-    return degrees(edges).agg(F.approx_count_distinct("node").alias("nodes"), F.percentile_approx("degree", [0.5, 0.9, 0.99]).alias("quantiles"))
+    return degrees(edges).agg(F.approx_count_distinct("node", 0.02).alias("nodes"), F.percentile_approx("degree", [0.5, 0.9, 0.99]).alias("quantiles"))
+
+
+def quantiles_within(edges: DataFrame, share: float) -> DataFrame:
+    """Whether each approximate measure of ``degree_quantiles`` lies within a share of the exact one (ranks for quantiles)."""
+    own = degrees(edges)
+    about = degree_quantiles(edges)
+    # the rank of a tied value spans its ties, so the quantile fits if its own rank or that of the value below does
+    below = lambda q, i: (F.avg((F.col("degree") < F.col("quantiles")[i]).cast("double")) - q <= share) & (F.avg((F.col("degree") <= F.col("quantiles")[i]).cast("double")) >= q - share)
+    found = own.crossJoin(F.broadcast(about)).agg(  # one row of measures
+        (F.abs(F.count("*") - F.max("nodes")) <= share * F.count("*")).alias("nodes"),
+        (below(0.5, 0) & below(0.9, 1) & below(0.99, 2)).alias("quantiles"),
+    )
+    return found.select(F.explode(F.array(F.struct(F.lit("nodes").alias("measure"), F.col("nodes").alias("within")), F.struct(F.lit("quantiles").alias("measure"), F.col("quantiles").alias("within")))).alias("r")).select("r.*")
 
 
 def access_report(edges: DataFrame, mode: str) -> DataFrame:

@@ -155,7 +155,7 @@ ORACLE_SQL["w16_shared_cache"] = values_sql(["query", "fills", "hit"], [(1, 0, F
 def _policies(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = toy(spark, [("a", "r", "b"), ("b", "s", "c"), ("c", "t", "d")])
     rows = []
-    for policy, most in (("all", 9), ("lru", 1)):
+    for policy, most in (("all", 9), ("lru", 1), ("size", 1)):
         session = K.Session(g, ["r", "s", "t"], policy, most)
         for text in ("Q(x, y) :- x <r> y", "Q(x, y) :- x <s> y", "Q(x, y) :- x <r> y"):
             session.run(text)
@@ -164,7 +164,22 @@ def _policies(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["k13_cache_policy"] = _policies
-ORACLE_SQL["k13_cache_policy"] = values_sql(["policy", "symbols"], [("all", 2), ("lru", 1)], {"symbols": "BIGINT"})
+ORACLE_SQL["k13_cache_policy"] = values_sql(["policy", "symbols"], [("all", 2), ("lru", 1), ("size", 1)], {"symbols": "BIGINT"})
+
+
+def _sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the cache keeps of two symbols on the trade graph when both together have more pairs than it may hold."""
+    g = trade(spark, sf_dir, "based_in", "in_region", "lives_in")
+    most = g.edges.where("label = 'lives_in'").count()
+    session = K.Session(g, TRADE_LABELS, "size", most)
+    session.run("Q(x, y) :- x <lives_in> y")
+    session.run("Q(x, y) :- x <based_in> y")
+    kept = [(str(session.cache.languages[x]), p.count()) for x, p in session.cache._pairs.items()]
+    return spark.createDataFrame(kept, "language string, pairs bigint")
+
+
+QUERIES["k13_cache_by_size"] = _sizes
+ORACLE_SQL["k13_cache_by_size"] = "SELECT 'based_in' AS language, count(*) AS pairs FROM supplier"
 
 
 def _constraints(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -183,6 +198,10 @@ QUERIES["k02_boolean_query"] = lambda spark, sf_dir: K.answer_crpq(trade(spark,
 ORACLE_SQL["k02_boolean_query"] = values_sql(["holds"], [(True,)])
 
 
+#: A share of nodes by a hash that both engines have.
+_SHARE = "CAST(conv(substring(md5(src), 1, 6), 16, 10) AS BIGINT) % {} = 0"
+
+
 def _cache_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hits, fills and ledger sizes for one atom asked for growing shares of its seeds."""
     g = trade(spark, sf_dir, "contains", "sold_by", "based_in")
@@ -190,7 +209,7 @@ def _cache_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = P.setting("contains.sold_by.based_in", {"e1": "sold_by.based_in"}, TRADE_LABELS)
     rows = []
     for share in (10, 5, 1):
-        seeds = g.edges.where(f"label = 'contains' and pmod(crc32(cast(src as binary)), {share}) = 0").select(F.col("src").alias("node")).distinct()
+        seeds = g.edges.where(f"label = 'contains' and {_SHARE.format(share)}").select(F.col("src").alias("node")).distinct()
         before = (cache.hits, cache.fills)
         pairs = K.answer_and_cache(K.Atom("y", parse_regex("contains.sold_by.based_in"), "z"), P.saturated(s), s, seeds, g, cache)
         rows.append((share, pairs.count(), cache.hits - before[0], cache.fills - before[1], cache.ledger("e1").count()))
@@ -198,3 +217,40 @@ def _cache_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["c08_cache_counts"] = _cache_counts
+_shares = [(10, ()), (5, (10,)), (1, (10, 5))]
+ORACLE_SQL["c08_cache_counts"] = (
+    "WITH hashed AS (SELECT DISTINCT 'o:' || l_orderkey AS src, l_partkey AS part, CAST('0x' || substr(md5('o:' || l_orderkey), 1, 6) AS BIGINT) AS h FROM lineitem), "
+    "nations AS (SELECT DISTINCT l_partkey AS part, s_nationkey AS nation FROM lineitem JOIN supplier ON l_suppkey = s_suppkey) "
+    + " UNION ALL ".join(
+        f"SELECT {share} AS share, (SELECT count(*) FROM (SELECT DISTINCT src, nation FROM hashed JOIN nations USING (part) WHERE h % {share} = 0)) AS answers, "
+        f"count(*) FILTER (old) AS hits, count(*) FILTER (NOT old) AS fills, "
+        f"(SELECT count(DISTINCT part) FROM hashed WHERE h % {share} = 0 OR {' OR '.join(f'h % {x} = 0' for x in earlier) or 'FALSE'}) AS ledger "
+        f"FROM (SELECT DISTINCT part, part IN (SELECT part FROM hashed WHERE {' OR '.join(f'h % {x} = 0' for x in earlier) or 'FALSE'}) AS old FROM hashed WHERE h % {share} = 0)"
+        for share, earlier in _shares
+    )
+)
+
+
+def _unreachable(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers' regions with a bound target that no walk reaches: the walk goes to its fixed point, nothing is cut, and
+    every source is complete; asked again with a target that can be reached, the cache answers."""
+    g = trade(spark, sf_dir, "lives_in", "in_region")
+    s = P.setting("lives_in.in_region", {}, TRADE_LABELS)
+    cache = K.AtomCache(spark)
+    atom, seeds = K.Atom("y", parse_regex("lives_in.in_region"), "z"), g.edges.where("label = 'lives_in'").select(F.col("src").alias("node")).distinct()
+    rows = []
+    for case, targets in (("unreachable", ["r:1", "r:none"]), ("reachable", ["r:1"])):
+        views = {"e1": "lives_in.in_region"} if case == "reachable" else {}
+        own = P.setting("lives_in.in_region", views, TRADE_LABELS) if views else s
+        before = (cache.hits, cache.fills, cache.cuts)
+        found = K.answer_and_cache(atom, P.saturated(own), own, seeds, g, cache, spark.createDataFrame([(t,) for t in targets], "node string"), symbol="e1" if case == "unreachable" else None)
+        rows.append((case, found.count(), cache.hits - before[0], cache.fills - before[1], cache.cuts - before[2], cache.ledger("e1").count()))
+    return spark.createDataFrame(rows, "case_name string, answers bigint, hits bigint, fills bigint, cuts bigint, ledger bigint")
+
+
+QUERIES["w08_unreachable_target"] = _unreachable
+ORACLE_SQL["w08_unreachable_target"] = (
+    "WITH c AS (SELECT count(*) AS n, count(*) FILTER (n_regionkey = 1) AS ones FROM customer JOIN nation ON c_nationkey = n_nationkey) "
+    "SELECT 'unreachable' AS case_name, ones AS answers, 0::BIGINT AS hits, 0::BIGINT AS fills, 0::BIGINT AS cuts, n AS ledger FROM c "
+    "UNION ALL SELECT 'reachable', ones, n, 0, ones, n FROM c"
+)

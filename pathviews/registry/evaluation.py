@@ -31,7 +31,7 @@ class Workload:
     labels: tuple[str, ...] | None = None
 
 
-#: Sources for the recursive workloads: events 0 to 299, as the survey's counts use.
+#: The seed set of the queries about seed sets: events 0 to 299.
 FEW = "CAST(substr(node, 3) AS BIGINT) < 300"
 WORKLOADS: dict[str, Workload] = {
     "w01": Workload("trade", "placed.contains.sold_by.based_in.in_region", {"v1": "placed.contains", "v2": "based_in.in_region"}, "node LIKE 'c:%'"),
@@ -40,15 +40,15 @@ WORKLOADS: dict[str, Workload] = {
     "w04": Workload("click", "signup.(view+click)*.purchase", {"v1": "(view+click)^+"}),
     "w04b": Workload("click", "signup.(view+click)*.purchase", {"v1": "(view+click)^+", "v2": "signup"}),
     "w04few": Workload("click", "signup.(view+click)*.purchase", {"v1": "(view+click)^+"}, FEW),
-    "w05": Workload("click", "_*.error._*.purchase", {"v1": "_*.error"}, FEW, CLICK_LABELS),
-    "w05b": Workload("click", "_*.error._*.purchase._*.(view+click)", {"v1": "error._*.purchase"}, FEW, CLICK_LABELS),
+    "w05": Workload("click", "_*.error._*.purchase", {"v1": "_*.error"}, None, CLICK_LABELS),
+    "w05b": Workload("click", "_*.error._*.purchase._*.(view+click)", {"v1": "error._*.purchase"}, None, CLICK_LABELS),
     "w06": Workload("web", "(nav.listed)*.host", {"v1": "nav.listed"}),
     "w06b": Workload("web", "(nav.listed)*.host.serves", {"v1": "nav.listed", "v2": "host.serves"}),
     "w09": Workload("dialog", "(assistant.user)*.assistant", {"v1": "assistant.user"}),
     "w09b": Workload("dialog", "(assistant.user)*.assistant", {"v1": "user.assistant"}),
     "w10": Workload("near", "near_same^+.near_other", {"v1": "near_same.near_same"}),
     "w11": Workload("corpus", "copy*.quotes", {"v1": "copy^+"}),
-    "w11b": Workload("corpus", "from.holds.copy", {"v1": "from.holds"}, "node LIKE 'doc:1%'"),
+    "w11b": Workload("corpus", "from.holds.copy", {"v1": "from.holds"}),
     "w12": Workload("trade", "(in_region.has_nation)*", {"v1": "in_region.has_nation"}),
     "w13": Workload("click", "signup.(view+click).purchase + error.(view+click).error + signup.view.error", {"v1": "view+click"}),
     "w19": Workload("click", "refund.view", {"v1": "view"}),
@@ -94,8 +94,9 @@ def workload_sql(name: str) -> str:
     return answer_sql(WORKLOADS[name].graph, d, s.labels, seed_sql(name))
 
 
-def lazy_sql(name: str, method: str = "saturated", prefetch: bool = True) -> str:
-    """fetched: nodes reached in a state that reads a label, by recursion over views and edges, and the prefetched ones."""
+def lazy_sql(name: str, method: str = "saturated", prefetch: bool = True, lookups: bool = False) -> str:
+    """fetched: nodes reached in a state that reads a label, by recursion over views and edges, and the prefetched ones;
+    with ``lookups`` also the edges of fetched nodes, and the reach rows that ask the views and the labels."""
     w = WORKLOADS[name]
     s, d = made(name, method)
     views = [reach_ctes(w.graph, v, s.labels, None, f"view_{n}", head=False) for n, v in s.views.items()]
@@ -106,15 +107,26 @@ def lazy_sql(name: str, method: str = "saturated", prefetch: bool = True) -> str
     first = ", ".join(f"'{x}'" for x in d.arcs[0] if x not in s.views) or "''"
     head = reach_ctes(w.graph, d, s.labels, seed_sql(name), "unused").split("unused_arcs")[0]
     opened = f" UNION SELECT src FROM mixed WHERE sym IN ({first}) AND sym NOT IN ({', '.join(repr(n) for n in s.views)})" if prefetch else ""
+    looks = ", ".join(str(p) for p, a in enumerate(d.arcs) if any(x in s.views for x in a)) or "-1"
+    more = f", (SELECT count(*) FROM edges WHERE src IN (SELECT node FROM opened)) AS edges, (SELECT count(*) FROM walked WHERE state IN ({looks})) AS view_lookups, (SELECT count(*) FROM walked WHERE state IN ({asks})) AS label_lookups" if lookups else ""
     return (
         f"WITH RECURSIVE {head}{', '.join(views)}, mixed AS MATERIALIZED ({both}), "
         f"steps AS MATERIALIZED (SELECT m.src, a.state, a.nxt, m.dst FROM mixed m JOIN (VALUES {arcs}) AS a(state, sym, nxt) ON a.sym = m.sym), "
         f"walked(src, node, state) AS (SELECT node, node, 0 FROM ({seed_sql(name) or 'SELECT node FROM nodes'}) UNION "
-        f"SELECT r.src, m.dst, m.nxt FROM walked r JOIN steps m ON m.src = r.node AND m.state = r.state) "
-        f"SELECT count(*) AS fetched FROM (SELECT DISTINCT node FROM walked WHERE state IN ({asks}){opened})"
+        f"SELECT r.src, m.dst, m.nxt FROM walked r JOIN steps m ON m.src = r.node AND m.state = r.state), "
+        f"opened AS MATERIALIZED (SELECT DISTINCT node FROM walked WHERE state IN ({asks}){opened}) "
+        f"SELECT count(*) AS fetched{more} FROM opened"
     )
 
 
+def direct_sql(name: str) -> str:
+    """fetched: nodes that the direct evaluation reaches in a state with an arc."""
+    w = WORKLOADS[name]
+    s, q = made(name, "identity")
+    reads = ", ".join(str(p) for p, a in enumerate(q.arcs) if a) or "-1"
+    return f"WITH RECURSIVE {reach_ctes(w.graph, q, s.labels, seed_sql(name))} SELECT count(DISTINCT node) AS fetched FROM reach WHERE state IN ({reads})"
+
+
 NAMES = {"w01": "w01_covering_views", "w02": "w02_redundant_word", "w03": "w03_worked_example", "w04": "w04_recursive_query", "w04b": "w04b_two_views", "w04few": "w04few_seeds", "w05": "w05_landmarks", "w05b": "w05b_three_landmarks", "w06": "w06_web_navigation", "w06b": "w06b_views_suffice", "w09": "w09_dialogue", "w09b": "w09b_dialogue_shifted", "w10": "w10_similarity_walk", "w11": "w11_corpus_quotes", "w11b": "w11b_corpus_copies", "w12": "w12_cycles_with_empty_word", "w13": "w13_paired_contexts", "w19": "w19_dead_query"}
 for _short, _name in NAMES.items():
     QUERIES[_name] = lambda spark, sf_dir, n=_short: run_workload(spark, sf_dir, n)[0]
@@ -135,11 +147,15 @@ QUERIES["e02_views_alone"] = _views_alone
 ORACLE_SQL["e02_views_alone"] = workload_sql("w06b")
 QUERIES["e03_lazy_evaluation"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w01", plan="loop")[0]
 ORACLE_SQL["e03_lazy_evaluation"] = workload_sql("w01")
-QUERIES["e04_no_prefetch"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w04few", prefetch=False)[1].select("fetched")
+QUERIES["e03_lazy_evaluation_w04b"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w04b", plan="loop")[0]
+ORACLE_SQL["e03_lazy_evaluation_w04b"] = workload_sql("w04b")
+QUERIES["e03_lazy_evaluation_w06"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w06", plan="loop")[0]
+ORACLE_SQL["e03_lazy_evaluation_w06"] = workload_sql("w06")
+QUERIES["e04_no_prefetch"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w04few", prefetch=False, plan="loop")[1].select("fetched")
 ORACLE_SQL["e04_no_prefetch"] = lazy_sql("w04few", prefetch=False)
-QUERIES["e05_seed_set"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w04few")[0]
+QUERIES["e05_seed_set"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w04few", plan="loop")[0]
 ORACLE_SQL["e05_seed_set"] = workload_sql("w04few")
-QUERIES["e06_fetch_needed"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w01", fetch="needed")[0]
+QUERIES["e06_fetch_needed"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w01", fetch="needed", plan="loop")[0]
 ORACLE_SQL["e06_fetch_needed"] = workload_sql("w01")
 
 
@@ -191,7 +207,6 @@ ORACLE_SQL["e10_check_views"] = "WITH h AS (SELECT page_id, regexp_extract(url,
 
 def _recall(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     exact = run_workload(spark, sf_dir, name, "direct")[0]
-    rows = []
     out = None
     for method in ("exhausted", "view_only", "saturated"):
         got = run_workload(spark, sf_dir, name, method)[0]
@@ -199,7 +214,6 @@ def _recall(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         own = both.agg(F.count_if(F.col("got").isNotNull()).alias("found")).crossJoin(exact.agg(F.count("*").alias("answers")))  # one row each
         own = own.select(F.lit(method).alias("method"), "found", "answers", F.round(F.col("found") / F.greatest(F.lit(1), F.col("answers")), 6).alias("recall"))
         out = own if out is None else out.unionByName(own)
-    del rows
     return out
 
 
@@ -241,6 +255,7 @@ for _short in ("w01", "w02", "w04", "w04b", "w06", "w06b"):
     QUERIES[f"c03_fetched_{_short}"] = lambda spark, sf_dir, n=_short: run_workload(spark, sf_dir, n)[1].select("fetched")
     ORACLE_SQL[f"c03_fetched_{_short}"] = lazy_sql(_short)
 QUERIES["c04_lookups"] = lambda spark, sf_dir: run_workload(spark, sf_dir, "w01")[1]
+ORACLE_SQL["c04_lookups"] = lazy_sql("w01", lookups=True)
 
 
 def _saving(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -263,6 +278,11 @@ def _saving(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["c05_access_saving"] = _saving
+_savings = [
+    f"SELECT '{n}' AS workload, '{m}' AS method, {str(p).upper()} AS prefetch, ({lazy_sql(n, m, p)}) AS fetched, ({direct_sql(n)}) AS direct"
+    for n in ("w01", "w04b", "w05", "w06b") for m in ("saturated", "trimmed") for p in (True, False)
+]
+ORACLE_SQL["c05_access_saving"] = f"SELECT *, round(1 - fetched / direct, 6) AS saving FROM ({' UNION ALL '.join(_savings)})"
 
 
 def _superstep_log(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -95,8 +95,11 @@ add("j08_full_outer_diff", _diff, f"SELECT count(*) AS both, 0::BIGINT AS only_l
 # aggregates
 add("g01_label_stats", lambda spark, sf_dir: T.label_stats(G.load_graph(spark, sf_dir, "trade").edges), f"SELECT label, count(*) AS edges, count(DISTINCT src) AS sources, count(DISTINCT dst) AS targets FROM ({GRAPH_SQL['trade']}) GROUP BY label")
 add("g01_degrees", lambda spark, sf_dir: T.degrees(G.load_graph(spark, sf_dir, "web").edges), f"SELECT src AS node, count(*) AS degree FROM ({GRAPH_SQL['web']}) GROUP BY src")
+_WALK = (made("w06", "identity")[1], made("w06", "identity")[0].labels)
 add("g02_degree_quantiles", lambda spark, sf_dir: T.degree_quantiles(G.load_graph(spark, sf_dir, "web").edges))
-add("g02_estimated_answers", lambda spark, sf_dir: E.estimate_answers(E.as_symbols(G.load_graph(spark, sf_dir, "web").edges, made("w06", "identity")[0].labels, ["nav", "listed", "host"]), made("w06", "identity")[1], G.load_graph(spark, sf_dir, "web").nodes, 0.5))
+add("g02_quantiles_within", lambda spark, sf_dir: T.quantiles_within(G.load_graph(spark, sf_dir, "web").edges, 0.05), "SELECT measure, TRUE AS within FROM (VALUES ('nodes'), ('quantiles')) AS v(measure)")
+add("g02_estimated_answers", lambda spark, sf_dir: E.estimate_answers(E.as_symbols(G.load_graph(spark, sf_dir, "web").edges, _WALK[1], ["nav", "listed", "host"]), _WALK[0], G.load_graph(spark, sf_dir, "web").nodes, 0.5))
+add("g02_estimate_within", lambda spark, sf_dir: E.estimate_answers(E.as_symbols(G.load_graph(spark, sf_dir, "web").edges, _WALK[1], ["nav", "listed", "host"]), _WALK[0], G.load_graph(spark, sf_dir, "web").nodes, 0.5).crossJoin(run_workload(spark, sf_dir, "w06", "direct")[0].agg(F.count("*").alias("answers"))).select((F.abs(F.col("estimate") - F.col("answers")) <= 0.25 * F.col("answers")).alias("within")), "SELECT TRUE AS within")
 for _mode, _clause in (("rollup", "ROLLUP (label, kind)"), ("cube", "CUBE (label, kind)"), ("sets", "GROUPING SETS ((label), (kind))")):
     add(f"g03_{_mode}", lambda spark, sf_dir, m=_mode: T.access_report(G.load_graph(spark, sf_dir, "trade").edges, m), f"SELECT label, kind, count(*) AS edges FROM (SELECT label, split_part(src, ':', 1) AS kind FROM ({GRAPH_SQL['trade']})) GROUP BY {_clause}")
 add("g04_covered_sources", lambda spark, sf_dir: T.covered_sources(G.load_graph(spark, sf_dir, "web").edges.where("label = 'nav'").select("src", "dst"), G.load_graph(spark, sf_dir, "web").edges.where("label = 'nav' and src = 'g:0'").select("dst")), f"WITH e AS (SELECT src, dst FROM ({GRAPH_SQL['web']}) WHERE label = 'nav'), b AS (SELECT DISTINCT dst FROM e WHERE src = 'g:0') SELECT src FROM e JOIN b USING (dst) GROUP BY src HAVING count(DISTINCT dst) = (SELECT count(*) FROM b)")
@@ -131,9 +134,11 @@ def _w04() -> Dfa:
 
 
 add("z01_streamed_automaton", lambda spark, sf_dir: Z.run_once(spark, sf_dir, _w04(), _folder(spark, "stream")), workload_sql("w04"))
-add("z02_late_events", lambda spark, sf_dir: Z.late_report(spark, sf_dir, _folder(spark, "late")))
+add("z02_late_events", lambda spark, sf_dir: Z.run_once(spark, sf_dir, _w04(), _folder(spark, "late"), parts=3, shuffled=True), workload_sql("w04"))
 add("z03_windows", lambda spark, sf_dir: Z.windowed_counts(G.load_table(spark, sf_dir, "events"), "1 day"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS events FROM events GROUP BY 1, 2")
 add("z03_sessions", lambda spark, sf_dir: Z.session_counts(G.load_table(spark, sf_dir, "events"), 6 * 3600), "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events), s AS (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS n FROM g) SELECT user_id, count(DISTINCT n)::BIGINT AS sessions FROM s GROUP BY user_id")
+add("z03_streamed_windows", lambda spark, sf_dir: Z.streamed_windows(spark, sf_dir, _folder(spark, "windows")), ORACLE_SQL["z03_windows"])
+add("z03_streamed_sessions", lambda spark, sf_dir: Z.streamed_sessions(spark, sf_dir, _folder(spark, "sessions"), 6 * 3600), ORACLE_SQL["z03_sessions"])
 add("z04_incremental_views", lambda spark, sf_dir: Z.grown_view(spark, sf_dir, made("w06")[0]), answer_sql("web", made("w06")[0].views["v1"], made("w06")[0].labels))
 add("z05_edge_stream", lambda spark, sf_dir: Z.edge_stream(spark, G.load_graph(spark, sf_dir, "dialog").edges, _folder(spark, "edges")), GRAPH_SQL["dialog"])
 add("w20_edges_by_time", lambda spark, sf_dir: Z.run_once(spark, sf_dir, _w04(), _folder(spark, "days"), parts=4), workload_sql("w04"))

@@ -9,16 +9,62 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; a temporary one only where none is named (tests)."""
+    """The session's checkpoint folder; a temporary one only where none is named and all runs on this machine (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="pathviews-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """The rows, written once and read back, so a lost executor costs no earlier step."""
+def _written(df: DataFrame) -> tuple[DataFrame, str]:
     path = f"{shared_dir(df.sparkSession)}/step-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """The rows, written once and read back, so a lost executor costs no earlier step."""
+    return _written(df)[0]
+
+
+def dropped(spark: SparkSession, path: str) -> None:
+    """Deletes a folder that ``cut`` or ``Grown`` made."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+class Grown:
+    """A table that a loop adds rows to, kept as few written parts.
+
+    Beyond ``most`` parts they are merged into one and the old ones deleted, so that each row is rewritten about
+    log(parts) / log(most) times and no reader ever sees more than ``most`` folders.
+    """
+
+    def __init__(self, first: DataFrame, most: int = 8):
+        self.spark, self.most = first.sparkSession, most
+        self.parts: list[tuple[DataFrame, str]] = []
+        self.add(first)
+
+    def add(self, rows: DataFrame) -> DataFrame:
+        """Writes more rows and gives them back as a table."""
+        part = _written(rows)
+        self.parts.append(part)
+        if len(self.parts) <= self.most:
+            return part[0]
+        old = self.parts[:-1]  # the newest is still read as a frontier
+        self.parts = [_written(self._joined(old)), part]
+        for _, path in old:
+            dropped(self.spark, path)
+        return part[0]
+
+    def _joined(self, parts: list[tuple[DataFrame, str]]) -> DataFrame:
+        out = parts[0][0]
+        for df, _ in parts[1:]:
+            out = out.unionByName(df)
+        return out
+
+    def rows(self) -> DataFrame:
+        return self._joined(self.parts)

@@ -17,69 +17,119 @@ from pathviews.sources.graphs import load_graph, load_table
 from pathviews.sources.shared import cut
 
 EVENTS = "event_id long, user_id long, event_type string, micros long"
-FOUND = "src string, dst string, late boolean"
+FOUND = "src string, dst string"
+#: How late an event may be, in seconds, before the watermark leaves it out.
+DELAY = 0
+#: The type of the event that closes a finite stream: it moves the watermark past all others and is itself never read.
+CLOSING = "__closing"
 
 
-def stepper(d: Dfa):
-    """A stateful operator for one user's events: live (start, state) pairs move on with each event's type.
+def stepper(d: Dfa, horizon: int | None = None):
+    """A stateful operator for one user's events: live starts, by state, move on with each event's type.
 
-    Events are put in order within a micro-batch. One that is older than what was already processed for its user is
-    dropped and reported as late (src and dst are itself); there is no order to restore it to.
+    Events wait until the watermark has passed them and are then replayed in order of time and id, so what arrives out of
+    order within the watermark changes no answer; what is older than the watermark never gets here. A user's timeout is
+    set to the first waiting event. Starts are kept by state, so a state that moves costs one entry however many starts it
+    has. ``horizon``, in seconds, forgets starts that much older than the watermark, for languages without an end; without
+    it they are kept for as long as they can still lead to an answer. A user with nothing live or waiting has no state.
     """
     d = useful(d)
     arcs, finals = d.arcs, d.finals
+    # from where another event can still bring an answer
+    alive = {q for q, a in enumerate(arcs) if a}
 
     def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        live, seen = (json.loads(state.get[0]), state.get[1]) if state.exists else ([], -(2**62))
-        events = pd.concat(list(batches)).sort_values(["micros", "event_id"])
+        live, waiting = json.loads(state.get[0]) if state.exists else ({}, [])
+        live, waiting = {int(q): starts for q, starts in live.items()}, [tuple(x) for x in waiting]
+        if not state.hasTimedOut:
+            for part in batches:
+                part = part[part.event_type != CLOSING]
+                waiting += zip(part.micros.tolist(), part.event_id.tolist(), part.event_type.tolist(), strict=True)
+        passed = state.getCurrentWatermarkMs() * 1000
+        waiting.sort()
+        ready = sum(micros <= passed for micros, _, _ in waiting)
         out = []
-        for e in events.itertuples():
-            if e.micros < seen:
-                out.append((f"e:{e.event_id}", f"e:{e.event_id}", True))
-                continue
-            seen = int(e.micros)
-            moved = [(s, arcs[q][e.event_type]) for s, q in live if e.event_type in arcs[q]]
-            out += [(f"e:{s}", f"e:{e.event_id}", False) for s, q in moved if q in finals]
+        for micros, event, kind in waiting[:ready]:
+            moved: dict[int, list] = {}
+            for q, starts in live.items():
+                if kind in arcs[q]:
+                    moved.setdefault(arcs[q][kind], []).extend(starts)
+            for q in moved.keys() & finals:
+                out += [(f"e:{start}", f"e:{event}") for start, _ in moved[q]]
             if 0 in finals:
-                out.append((f"e:{e.event_id}", f"e:{e.event_id}", False))
-            live = [*([s, q] for s, q in moved), [int(e.event_id), 0]]
-        state.update((json.dumps(live), seen))
-        yield pd.DataFrame(out, columns=["src", "dst", "late"])
+                out.append((f"e:{event}", f"e:{event}"))
+            live = {q: starts for q, starts in moved.items() if q in alive}
+            if 0 in alive:
+                live.setdefault(0, []).append((event, micros))
+        waiting = waiting[ready:]
+        if horizon is not None:
+            oldest = passed - horizon * 1_000_000
+            live = {q: kept for q, starts in live.items() if (kept := [x for x in starts if x[1] >= oldest])}
+        if live or waiting:
+            state.update((json.dumps([live, waiting]),))
+            if waiting:
+                state.setTimeoutTimestamp(max(waiting[0][0] // 1000, state.getCurrentWatermarkMs()) + 1)
+        elif state.exists:
+            state.remove()
+        yield pd.DataFrame(out, columns=["src", "dst"])
 
     return run
 
 
-def answer_stream(events: DataFrame, d: Dfa) -> DataFrame:
-    """(src, dst, late) for a stream with event_id, user_id, event_type and micros."""
-    return events.groupBy("user_id").applyInPandasWithState(stepper(d), FOUND, "live string, seen long", "append", GroupStateTimeout.NoTimeout)
+def timed(events: DataFrame, delay: int = DELAY) -> DataFrame:
+    """A stream of events with their time as a column under a watermark."""
+    return events.withColumn("t", F.timestamp_micros("micros")).withWatermark("t", f"{delay} seconds")
 
 
-def in_parts(spark: SparkSession, sf_dir: str, path: str, parts: int, shuffled: bool = False) -> None:
-    """The events as files by time (or out of order), in the order in which a stream will read them."""
+def answer_stream(events: DataFrame, d: Dfa, delay: int = DELAY, horizon: int | None = None) -> DataFrame:
+    """(src, dst) for a stream with event_id, user_id, event_type and micros."""
+    return timed(events, delay).groupBy("user_id").applyInPandasWithState(stepper(d, horizon), FOUND, "held string", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def in_parts(spark: SparkSession, sf_dir: str, path: str, parts: int, shuffled: bool = False) -> int:
+    """The events as files by time (or out of order), in the order in which a stream will read them, and the event that
+    closes the stream; returns the seconds between the first and the last event."""
     events = load_table(spark, sf_dir, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"))
     low, high = events.agg(F.min("micros"), F.max("micros")).first()
     part = F.least(F.lit(parts - 1), F.floor((F.col("micros") - low) * parts / F.lit(max(1, high - low))))
     order = range(parts) if not shuffled else [*range(1, parts), 0]
     for i in order:
         events.where(part == i).coalesce(1).write.mode("append").parquet(f"{path}/events")
+    far = high + 2 * (high - low) + 10 * 86_400_000_000
+    spark.createDataFrame([(-1, -1, CLOSING, far)], EVENTS).coalesce(1).write.mode("append").parquet(f"{path}/events")
+    return (high - low) // 1_000_000 + 1
+
+
+def source(spark: SparkSession, path: str) -> DataFrame:
+    """The files that ``in_parts`` wrote, one a micro-batch."""
+    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(f"{path}/events")
+
+
+def sunk(stream: DataFrame, path: str) -> DataFrame:
+    """Runs a stream to its end into a table, and reads that."""
+    stream.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/check").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{path}/out")
+
 
+def run_once(spark: SparkSession, sf_dir: str, d: Dfa, path: str, parts: int = 2, shuffled: bool = False) -> DataFrame:
+    """Streams the events, one file a micro-batch, into a table of answers. ``shuffled``: the oldest part comes last, within
+    a watermark that waits for it."""
+    seconds = in_parts(spark, sf_dir, path, parts, shuffled)
+    return sunk(answer_stream(source(spark, path), d, seconds if shuffled else DELAY), path)
 
-def run_once(spark: SparkSession, sf_dir: str, d: Dfa, path: str, parts: int = 2, shuffled: bool = False, late: bool = False) -> DataFrame:
-    """Streams the events, one file a micro-batch, into a table; returns the answers (or the late events)."""
-    in_parts(spark, sf_dir, path, parts, shuffled)
-    stream = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(f"{path}/events")
-    query = answer_stream(stream, d).writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/check").outputMode("append").trigger(availableNow=True).start()
-    query.awaitTermination()
-    found = spark.read.schema(FOUND).parquet(f"{path}/out")
-    return found.where("late" if late else "not late").select("src", "dst")
 
+def streamed_windows(spark: SparkSession, sf_dir: str, path: str, width: str = "1 day", parts: int = 3) -> DataFrame:
+    """Label counts by tumbling window from a stream whose oldest part comes last, each window once, when it is closed."""
+    seconds = in_parts(spark, sf_dir, path, parts, True)
+    counts = timed(source(spark, path), seconds).groupBy(F.window("t", width).alias("w"), "event_type").agg(F.count("*").alias("events"))
+    return sunk(counts.select(F.col("w.start").alias("start"), "event_type", "events"), path).where(F.col("event_type") != CLOSING).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "events")
 
-def late_report(spark: SparkSession, sf_dir: str, path: str) -> DataFrame:
-    """How many events were late when the oldest part arrives last."""
-    from pathviews.plans.rewriting import language
 
-    late = run_once(spark, sf_dir, language("signup.view", ("signup", "view")), path, 3, True, True)
-    return late.agg(F.count("*").alias("late"))
+def streamed_sessions(spark: SparkSession, sf_dir: str, path: str, gap: int, parts: int = 3) -> DataFrame:
+    """Sessions of each user, runs of events less than ``gap`` seconds apart, from a stream; each once, when it is closed."""
+    in_parts(spark, sf_dir, path, parts)
+    rows = timed(source(spark, path)).groupBy("user_id", F.session_window("t", f"{gap} seconds").alias("w")).count()
+    return sunk(rows.select("user_id", F.col("w.start").alias("start")), path).where("user_id >= 0").groupBy("user_id").agg(F.count("*").alias("sessions"))
 
 
 def windowed_counts(events: DataFrame, width: str) -> DataFrame:

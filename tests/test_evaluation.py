@@ -61,6 +61,60 @@ def test_unrolled_and_paths(spark):
         E.answer_unrolled(moves, P.language("r*", ("r", "s")), g.nodes)
 
 
+def test_long_walks_are_whole_and_old_parts_go(spark, monkeypatch):
+    from pathviews.sources import shared
+
+    gone = []
+    monkeypatch.setattr(shared, "dropped", lambda spark, path, real=shared.dropped: (gone.append(path), real(spark, path)))
+    n = 40
+    g = toy(spark, [(f"n{i}", "r", f"n{i + 1}") for i in range(n)])
+    s = P.setting("r^+", {}, ["r"])
+    seeds = spark.createDataFrame([("n0",)], "node string")
+    words = {r.dst: r.word for r in E.answer_with_path(g, s.query, s.labels, seeds).collect()}
+    assert words == {f"n{i}": ".".join("r" * i) for i in range(1, n + 1)}
+    assert len(gone) >= 20  # written parts are merged and deleted as the walk goes on
+    assert pairs(E.answer(g, s.query, s.labels, seeds, "loop")) == {("n0", f"n{i}") for i in range(1, n + 1)}
+
+
+def test_both_plans_on_both_sides_of_the_bound(spark, small, monkeypatch):
+    g = load_graph(spark, small, "click")
+    d = P.language("signup.(view+click)*.purchase", ("signup", "view", "click", "purchase"))
+    labels = ("signup", "view", "click", "purchase")
+    below = pairs(E.answer(g, d, labels))
+    monkeypatch.setattr(E, "LOCAL_EDGES", 3)
+    assert pairs(E.answer(g, d, labels)) == below
+
+
+def test_starts_beyond_the_horizon_are_forgotten():
+    import pandas as pd
+
+    from pathviews.streaming import chains as Z
+
+    class Held:
+        exists, value, hasTimedOut, mark = False, None, False, 0
+        get = property(lambda self: self.value)
+
+        def getCurrentWatermarkMs(self):
+            return self.mark
+
+        def update(self, value):
+            self.exists, self.value = True, value
+
+        def remove(self):
+            self.exists = False
+
+        def setTimeoutTimestamp(self, at):
+            assert at > self.mark
+
+    run = Z.stepper(P.language("_*.stop", ("go", "stop")), horizon=10)
+    held, found = Held(), []
+    for i, at in enumerate((1, 5, 30, 32)):
+        held.mark = at * 1000
+        events = pd.DataFrame([(i, 7, "stop" if i == 3 else "go", at * 1_000_000)], columns=["event_id", "user_id", "event_type", "micros"])
+        found += [tuple(r) for part in run((7,), iter([events]), held) for r in part.itertuples(index=False)]
+    assert found == [("e:2", "e:3")]
+
+
 def test_plan_broadcasts_arcs_and_has_no_product(spark, small):
     g = load_graph(spark, small, "trade")
     d = P.language("placed.contains", ("placed", "contains"))
