@@ -28,7 +28,7 @@ LEAST_WORDS = 1
 #: Lines up to so many words meet by bands of word values; lines from so many words on by bands of word pair values.
 PLAIN_WORDS, PAIR_WORDS = 12, 10
 #: (bands, values a band, values that agree in pairs to be verified) of words and of word pairs.
-PLAIN_BANDS, PAIR_BANDS = (8, 3, 7), (10, 2, 4)
+PLAIN_BANDS, PAIR_BANDS = (8, 3, 7), (10, 2, 6)
 #: A key's low bits tell its band: those of words come first.
 BAND_MASK = 31
 _SALT = np.random.default_rng(20_250_611).integers(0, 2**32, 24, dtype=np.uint32)
@@ -83,13 +83,8 @@ def line_values(words: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list
         values = np.zeros((len(starts), 4 * len(names)), np.uint16)
         own = np.flatnonzero(chosen)
         if len(own):
-            at, begin = runs_of(own, starts, many)
-            features = words[at]
-            if paired:
-                # a pair is a word and the one before it, nothing before the first
-                before = words[at - 1]
-                before[begin] = 0
-                features = mixed(features * np.uint64(3) + before)
+            at, begin = runs_of(own, starts + paired, many - paired)
+            features = mixed(words[at] * np.uint64(3) + words[at - 1]) if paired else words[at]
             values[own] = minhashes((features >> np.uint64(32)).astype(np.uint32), begin, values.shape[1])
         columns += [pa.array(c, mask=~chosen) for c in values.view(np.int64).T]
     return columns
@@ -121,8 +116,9 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 # a word ends at a gap, or where the next document begins
                 stops = np.flatnonzero(np.append(gap, True) | edge)
                 until = stops[np.searchsorted(stops, at, "right")]
-                letters = np.concatenate(([0], np.cumsum(_LETTER[data])))
-                spoken = letters[until] > letters[at]
+                spoken = _LETTER[data[at]]
+                for i in np.flatnonzero(~spoken):  # few words begin with a mark
+                    spoken[i] = _LETTER[data[at[i] : until[i]]].any()
                 at, until = at[spoken], until[spoken]
                 if not len(at):
                     continue
@@ -207,15 +203,49 @@ def within(a: str, b: str, most: int) -> bool:
     return distance <= most
 
 
-def alike(a: str, b: str, similarity: float = SIMILARITY) -> bool:
+#: Words looked ahead on both sides for where two lines agree again.
+AHEAD = 5
+
+
+def replaced(x: list[str], y: list[str], most: int) -> int:
+    """Characters that replacing, inserting and deleting whole words takes from one line's words to the other's, along an
+    alignment found by looking a few words ahead: no less than the edit distance. Gives up beyond ``most``."""
+    i = j = cost = 0
+    n, m = len(x), len(y)
+    while i < n and j < m:
+        p, q = x[i], y[j]
+        if p == q:
+            i += 1
+            j += 1
+            continue
+        # the nearest words that agree again: first the next ones, then those that skip fewest words
+        k = l = 1
+        if i + 1 < n and j + 1 < m and x[i + 1] != y[j + 1]:
+            for k, l in _SKIPS:
+                if i + k < n and j + l < m and x[i + k] == y[j + l]:
+                    break
+            else:
+                k = l = 1
+        if k == l == 1:
+            cost += max(len(p), len(q))
+        else:
+            cost += max(sum(map(len, x[i : i + k])) + k, sum(map(len, y[j : j + l])) + l)
+        if cost > most:
+            return cost
+        i += k
+        j += l
+    return cost + sum(map(len, x[i:])) + n - i + sum(map(len, y[j:])) + m - j
+
+
+_SKIPS = sorted(((k, l) for k in range(AHEAD) for l in range(AHEAD) if k + l and (k, l) != (1, 1)), key=lambda s: (max(s), sum(s)))
+
+
+def alike(a: str, b: str, similarity: float = SIMILARITY, x: list[str] | None = None, y: list[str] | None = None) -> bool:
+    """Whether the edit similarity of two lines reaches ``similarity``; ``x`` and ``y`` are their words, if they are known."""
     most = int(max(len(a), len(b)) * (1 - similarity) + 1e-9)
     if abs(len(a) - len(b)) > most:
         return False
-    x, y = a.split(" "), b.split(" ")
-    # replacing the words that differ is one way from one line to the other
-    if len(x) == len(y) and sum(max(len(p), len(q)) for p, q in zip(x, y, strict=True) if p != q) <= most:
-        return True
-    return within(a, b, most)
+    return replaced(a.split(" ") if x is None else x, b.split(" ") if y is None else y, most) <= most or within(a, b, most)
 
 
 def buckets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -279,6 +309,7 @@ def linked_members(similarity: float):
     def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in buckets(batches):
             line, body = frame.line.tolist(), frame.body.tolist()
+            words = [x.split(" ") for x in body]
             root = list(range(len(line)))
             found = []
 
@@ -291,7 +322,7 @@ def linked_members(similarity: float):
             for some, others in _near_offsets(frame):
                 for i, j in zip(some.tolist(), others.tolist(), strict=True):
                     x, y = find(i), find(j)
-                    if x != y and alike(body[i], body[j], similarity):
+                    if x != y and alike(body[i], body[j], similarity, words[i], words[j]):
                         root[y] = x
                         found.append((line[i], line[j]))
             yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
@@ -395,17 +426,17 @@ def brute_force(texts: dict[int, str | None], similarity: float = SIMILARITY) ->
     first: dict[bytes, int] = {}
     for i, o in enumerate(occurrences):
         root[i] = first.setdefault(o[2], i)
-    kinds = list(first.values())
+    kinds = sorted(first.values(), key=lambda i: len(occurrences[i][3]))
     sizes = np.array([len(occurrences[i][3]) for i in kinds])
-    # each edit changes the numbers of two characters at most, by one each
-    chars = np.array([np.bincount(np.frombuffer(occurrences[i][3].encode("utf-32-le"), np.uint32) % 64, minlength=64) for i in kinds]).reshape(len(kinds), 64)
-    # and those of four pairs of neighbouring characters
+    # each edit changes the numbers of two characters at most, by one each, and those of four pairs of neighbouring ones
     code = [np.frombuffer(occurrences[i][3].encode("utf-32-le"), np.uint32).astype(np.int64) for i in kinds]
-    twos = np.array([np.bincount((c[1:] * 31 + c[:-1]) % 509, minlength=509) for c in code], np.int16).reshape(len(kinds), 509)
+    ones = np.array([np.bincount(c % 64, minlength=64) for c in code], np.int32).reshape(len(kinds), 64)
+    twos = np.array([np.bincount((c[1:] * 31 + c[:-1]) % 509, minlength=509) for c in code], np.int32).reshape(len(kinds), 509)
     for n, i in enumerate(kinds):
-        most = (np.maximum(sizes[:n], sizes[n]) * (1 - similarity) + 1e-9).astype(int)
-        may = np.flatnonzero((abs(sizes[:n] - sizes[n]) <= most) & (abs(chars[:n] - chars[n]).sum(axis=1) <= 2 * most))
-        for m in may[abs(twos[may] - twos[n]).sum(axis=1) <= 4 * most[may]]:
+        most = int(sizes[n] * (1 - similarity) + 1e-9)
+        may = np.arange(np.searchsorted(sizes, sizes[n] - most), n)
+        may = may[abs(ones[may] - ones[n]).sum(axis=1) <= 2 * most]
+        for m in may[abs(twos[may] - twos[n]).sum(axis=1) <= 4 * most]:
             x, y = find(i), find(kinds[m])
             if x != y and alike(occurrences[i][3], occurrences[kinds[m]][3], similarity):
                 root[max(x, y)] = min(x, y)
