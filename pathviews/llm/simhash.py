@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import bit_counts, components, documents, extended, remembered, written
+from pathviews.llm.common import bit_counts, components, documents, extended, free_name, mixed, remembered, signed, written
 
 SHINGLE_WORDS = 3
 SEED = 42
@@ -28,22 +28,32 @@ DISTANCE = 2
 FIELDS = ((23, 0b110001110101), (23, 0b110001110101), (15, 0b10011), (3, 0b111))
 
 
-def fingerprint(text: str | None, words: int = SHINGLE_WORDS, seed: int = SEED) -> int:
-    """Majority-bit fingerprint of one text; no word gives 0."""
+def shingle_hashes(text: str | None, words: int = SHINGLE_WORDS, seed: int = SEED) -> np.ndarray:
+    """The hashes of a text's shingles, repeats included; fewer words are one shingle, none has none."""
     tokens = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not tokens:
-        return 0
+        return np.zeros(0, np.uint64)
+    digest = xxhash.xxh64_intdigest
     if len(tokens) < words:
-        hashes = [xxhash.xxh64_intdigest(b" ".join(tokens), seed)]
-    else:
-        digest = xxhash.xxh64_intdigest
-        hashes = [digest(b" ".join(x), seed) for x in zip(*(tokens[i:] for i in range(words)), strict=False)]
+        return np.array([digest(b" ".join(tokens), seed)], np.uint64)
+    return np.array([digest(b" ".join(x), seed) for x in zip(*(tokens[i:] for i in range(words)), strict=False)], np.uint64)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """A bit is 1 if set in over half the hashes; no hash gives 0."""
+    if not len(hashes):
+        return 0
     bits = np.zeros(64, np.int64)
     for i in range(0, len(hashes), 1 << 16):
-        bits += bit_counts(np.array(hashes[i : i + (1 << 16)], np.uint64), np.array([0]))[0]
+        bits += bit_counts(hashes[i : i + (1 << 16)], np.array([0]))[0]
     return int(np.packbits(bits * 2 > len(hashes), bitorder="little").view("<u8")[0])
 
 
+def fingerprint(text: str | None, words: int = SHINGLE_WORDS, seed: int = SEED) -> int:
+    """Majority-bit fingerprint of one text; no word gives 0."""
+    return majority(shingle_hashes(text, words, seed))
+
+
 def fingerprints(docs: DataFrame, text: str = "text", words: int = SHINGLE_WORDS) -> DataFrame:
     """``docs`` without its text, with ``fp`` (the fingerprint's 64 bits as a long). Null text reads as empty.
 
@@ -99,62 +109,67 @@ def syndrome_table(bits: int, generator: int) -> tuple[np.ndarray, np.ndarray]:
     )
 
 
-def nearest(x: np.ndarray, bits: int, generator: int) -> np.ndarray:
-    """The codeword within the covering radius of each word."""
-    low, high = syndrome_table(bits, generator)
-    half = bits // 2
-    return x ^ coset_leaders(bits, generator)[low[x & ((1 << half) - 1)] ^ high[x >> half]]
-
-
-def anchors(fps: np.ndarray, flips: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, anchor) for the distinct anchors of all points within ``flips`` bits of each fingerprint."""
+@cache
+def offsets(bits: int, generator: int, flips: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For 0 .. flips flipped bits: (starts, values) by syndrome of what leads from a word to the codewords of the points
+    that many bits away and no fewer. As the code is linear, the syndrome alone decides."""
+    leaders = coset_leaders(bits, generator)
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+    patterns = [[]]
+    known = None
+    for f in range(flips + 1):
+        flipped = np.array([sum(1 << i for i in p) for p in patterns], np.int64)
+        every = np.arange(len(leaders))[:, None]
+        reached = flipped[None, :] ^ leaders[every ^ syndrome(flipped, bits, generator)[None, :]]
+        joint = np.unique((every << bits | reached).ravel())
+        new = joint if known is None else np.setdiff1d(joint, known, assume_unique=True)
+        known = joint if known is None else np.union1d(known, new)
+        found.append((np.searchsorted(new >> bits, np.arange(len(leaders) + 1)), new & ((1 << bits) - 1)))
+        patterns = [p + [i] for p in patterns for i in range(p[-1] + 1 if p else 0, bits)]
+    return found
+
+
+def anchors(fps: np.ndarray, flips: int, fields: tuple[tuple[int, int], ...] = FIELDS) -> tuple[np.ndarray, np.ndarray]:
+    """(row, anchor) for the distinct anchors of all points within ``flips`` bits of each fingerprint, of the fields' bits."""
     fps = fps.astype(np.uint64)
-    fields, shift = [], 0
-    for bits, generator in FIELDS:
-        fields.append((shift, bits, generator))
+    rows, keys, used = np.arange(len(fps)), np.zeros(len(fps), np.uint64), np.zeros(len(fps), np.int64)
+    shift = 0
+    for bits, generator in fields:
+        word = ((fps >> np.uint64(shift)) & np.uint64((1 << bits) - 1)).astype(np.int64)
+        low, high = syndrome_table(bits, generator)
+        state = low[word & ((1 << bits // 2) - 1)] ^ high[word >> (bits // 2)]
+        parts = []
+        for f, (starts, values) in enumerate(offsets(bits, generator, flips)):
+            some = np.flatnonzero(used + f <= flips)
+            first = starts[state[rows[some]]]
+            size = starts[state[rows[some]] + 1] - first
+            owner = np.repeat(some, size)
+            at = np.arange(len(owner)) + np.repeat(first - np.concatenate(([0], np.cumsum(size)[:-1])), size)
+            code = (word[rows[owner]] ^ values[at]).astype(np.uint64) << np.uint64(shift)
+            parts.append((rows[owner], keys[owner] | code, used[owner] + f))
+        rows, keys, used = (np.concatenate(x) for x in zip(*parts, strict=True))
         shift += bits
-    words = [((fps >> np.uint64(s)) & np.uint64((1 << b) - 1)).astype(np.int64) for s, b, _ in fields]
-    home = [nearest(w, b, g) for w, (_, b, g) in zip(words, fields, strict=True)]
+    return rows, keys
 
-    def joined(parts: list[np.ndarray]) -> np.ndarray:
-        out = np.zeros(len(fps), np.uint64)
-        for p, (s, _, _) in zip(parts, fields, strict=True):
-            out |= p.astype(np.uint64) << np.uint64(s)
-        return out
 
-    patterns = [[]]
-    for _ in range(flips):
-        patterns += [p + [i] for p in patterns if len(p) == len(patterns[-1]) for i in range(p[-1] + 1 if p else 0, 64)]
-    rows, keys = [], []
-    for p in patterns:
-        parts = list(home)
-        for k, (s, b, g) in enumerate(fields):
-            error = sum(1 << (i - s) for i in p if s <= i < s + b)
-            if error:
-                parts[k] = nearest(words[k] ^ error, b, g)
-        rows.append(np.arange(len(fps)))
-        keys.append(joined(parts))
-    rows, keys = np.concatenate(rows), np.concatenate(keys)
-    order = np.lexsort((keys, rows))
-    rows, keys = rows[order], keys[order]
-    first = np.ones(len(rows), bool)
-    first[1:] = (rows[1:] != rows[:-1]) | (keys[1:] != keys[:-1])
-    return rows[first], keys[first]
-
-
-def near_pairs(fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
+def near_pairs(fps: DataFrame, distance: int = DISTANCE, fields: tuple[tuple[int, int], ...] = FIELDS) -> DataFrame:
     """Pairs (a, b), a < b, of distinct fingerprints in the column ``fp`` at ``distance`` bits or fewer, each once.
 
-    A join on the anchor; a hot anchor's bucket is split by adaptive execution, and copies were merged before.
+    A join on the anchor; a hot anchor's bucket is split by adaptive execution, and copies were merged before. Bits beyond
+    the fields' tell tables apart, whose fingerprints do not meet.
     """
     flips = (distance + 1) // 2
+    width = sum(bits for bits, _ in fields)
 
     def replicate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             values = batch.column("fp").to_numpy(zero_copy_only=False)
             for i in range(0, len(values), 4096):
                 part = values[i : i + 4096]
-                rows, keys = anchors(part.view(np.uint64) if part.dtype == np.int64 else part, flips)
+                words = part.astype(np.int64, copy=False).view(np.uint64)
+                rows, keys = anchors(words, flips, fields)
+                if width < 64:
+                    keys |= (words >> np.uint64(width) << np.uint64(width))[rows]
                 yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(part[rows])], names=["anchor", "fp"])
 
     replicas = fps.select("fp").where("fp is not null").distinct().mapInArrow(replicate, "anchor long, fp long")
@@ -184,17 +199,67 @@ def op6_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: Words in a shingle where documents are dropped as near copies.
+#: Where documents are dropped as near copies: words in a shingle; tables, each of 48 bits of a fingerprint of its own, in
+#: one of which copies differ in so many bits; and bits of all 64 a table in which they differ at most, which is
+#: the angle of a Jaccard similarity of 0.8.
 COPY_WORDS = 5
+COPY_TABLES = 3
+COPY_FIELDS = ((23, 0b110001110101), (23, 0b110001110101), (1, 1), (1, 1))
+COPY_DISTANCE = 4
+COPY_APART = 29
+_SALTS = np.random.default_rng(20_250_817).integers(0, 2**63, COPY_TABLES, dtype=np.int64).astype(np.uint64)
+WIDE = [f"f{t}" for t in range(COPY_TABLES)]
+
+
+def wide_fingerprint(text: str | None, words: int = COPY_WORDS) -> list[int]:
+    """A fingerprint for each table, of the same shingles under hashes of their own."""
+    hashes = shingle_hashes(text, words)
+    return [majority(mixed(hashes ^ salt)) for salt in _SALTS]
 
 
-def keep_one(docs: DataFrame, distance: int = DISTANCE, words: int = COPY_WORDS) -> DataFrame:
+def wide_fingerprints(docs: DataFrame, keep: list[str], text: str = "text", words: int = COPY_WORDS) -> DataFrame:
+    """The columns ``keep`` and the fingerprints ``WIDE``, which must not be among them. Null text reads as empty."""
+    schema = extended(docs.select(*keep), ", ".join(f"{f} long" for f in WIDE))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        remembered("fingerprints")
+        for batch in batches:
+            fps = np.array([wide_fingerprint(t.as_py(), words) for t in batch.column(text)], np.uint64).reshape(-1, COPY_TABLES)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *map(signed, np.ascontiguousarray(fps.T))], names=schema.fieldNames())
+
+    return docs.select(*dict.fromkeys([*keep, text])).mapInArrow(work, schema)
+
+
+def copy_groups(kinds: DataFrame) -> DataFrame:
+    """(kind, root) for the rows of ``kinds`` (kind, the fingerprints ``WIDE``, all distinct) that are near copies of others.
+
+    In each table the kinds with one word of 48 bits follow the least of them; words within ``COPY_DISTANCE`` bits, found
+    by anchors, link those two if their whole fingerprints are near enough. So a word that thousands share has one row.
+    """
+    mask = (1 << 48) - 1
+    word = lambda t: F.col(f"f{t}").bitwiseAND(mask).bitwiseOR(t << 48)
+    words = kinds.select("kind", *WIDE, F.explode(F.array(*map(word, range(COPY_TABLES)))).alias("fp"))
+    first = written(words.groupBy("fp").agg(F.min(F.struct("kind", *WIDE)).alias("first")).select("fp", "first.*"))
+    near = near_pairs(first, COPY_DISTANCE, COPY_FIELDS)
+    side = lambda x: first.select(F.col("fp").alias(x), F.col("kind").alias(f"kind_{x}"), *(F.col(f).alias(f"{f}_{x}") for f in WIDE))
+    apart = " + ".join(f"bit_count({f}_a ^ {f}_b)" for f in WIDE)
+    links = near.join(side("a"), "a").join(side("b"), "b").where(f"{apart} <= {COPY_APART}").select("kind_a", "kind_b")
+    same = words.select("fp", "kind").join(first.select("fp", F.col("kind").alias("kind_b")), "fp").where("kind <> kind_b").select(F.col("kind").alias("kind_a"), "kind_b")
+    return components(links.unionByName(same), "kind_a", "kind_b").select(F.col("node").alias("kind"), F.col("component").alias("root"))
+
+
+def keep_one(docs: DataFrame, words: int = COPY_WORDS) -> DataFrame:
     """The documents without near copies: of each group the row with the smallest id stays, with all its columns.
 
-    A null id is never dropped; repeated rows with one id keep one row, the others are exact copies or near ones by
-    the same id (ties fall to the smallest text).
+    A null id is never dropped. Rows that share an id are told apart by their text: those in different groups stay, and of
+    those in one group the one with the least text hash; of rows with one id and one text a single one stays.
     """
-    groups = near_groups(docs.where("doc_id is not null"), distance=distance, words=words)
-    keep = groups.where("doc_id = component_id").select(F.col("doc_id").alias("keep_id")).distinct()
-    rows = docs.where("doc_id is not null").join(keep, F.col("doc_id") == F.col("keep_id"), "left_semi")
-    return rows.dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    own = free_name("own_text", [*docs.columns, *WIDE])
+    rows = docs.where("doc_id is not null").withColumn(own, F.xxhash64("text"))
+    each = written(wide_fingerprints(rows, ["doc_id", own], "text", words).withColumn("kind", F.xxhash64(*WIDE)))
+    kinds = written(each.groupBy("kind").agg(*[F.min(f).alias(f) for f in WIDE], F.min(F.struct("doc_id", own)).alias("first")))
+    groups = copy_groups(kinds.select("kind", *WIDE))
+    rooted = kinds.join(groups, "kind", "left").select(F.coalesce("root", "kind").alias("root"), "first")
+    kept = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.doc_id").alias("keep_id"), F.col(f"first.{own}").alias("keep_own"))
+    left = rows.join(kept, (F.col("doc_id") == F.col("keep_id")) & (F.col(own) == F.col("keep_own")), "left_semi")
+    return left.dropDuplicates(["doc_id", own]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
