@@ -1,8 +1,8 @@
 """Repeated passages by paragraph MinHash banding.
 
-A text is cut into paragraphs at line ends, and long lines further at content-defined points: where the hash of a word
-pair is the least within ``RADIUS`` words on both sides. Such points move with the words around them, so a passage pasted
-into the middle of a line is cut alike in every text. Each paragraph's five-word shingles give a MinHash signature whose
+A text is cut into paragraphs at content-defined points: where the hash of a word pair is the least within ``RADIUS`` words
+on both sides. Line ends play no part, so verse, lists and long lines have paragraphs alike, of five words or more. Such
+points move with the words around them, so a passage pasted anywhere is cut alike in every text. Each paragraph's five-word shingles give a MinHash signature whose
 bands are tuned for recall at the similarity wanted. Paragraphs that collide in a band are verified by exact Jaccard
 similarity of their shingles, verified pairs are clustered by connected components, and all occurrences of a cluster but
 the first are marked. Runs of neighbouring marked paragraphs with enough words are removed.
@@ -22,14 +22,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from pathviews.llm.common import byte_passes, components, documents, extended, mixed, prefix_sums, signed, span_hashes, written
+from pathviews.llm.common import byte_passes, components, documents, extended, mixed, prefix_sums, signed, span_hashes, tiled, written
 from pathviews.llm.line_dedup import _BLANK, _FOLD, _keyed
 from pathviews.llm.suffix_dedup import sliding_least
 
 SHINGLE = 5
 SIMILARITY = 0.8
 RECALL = 0.98
-RADIUS = 6
+RADIUS = 4
 #: A run of marked paragraphs is removed if it has so many words.
 RUN_WORDS = 14
 STEP = np.uint64(0x9E3779B97F4A7C15)
@@ -48,7 +48,7 @@ def tuned_bands(similarity: float = SIMILARITY, recall: float = RECALL, most: in
 
 
 def word_runs(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(word starts, word ends, word hashes, document of each word, line end before each word) of folded texts."""
+    """(word starts, word ends, word hashes, document of each word, whether a document begins with it) of folded texts."""
     folded = _FOLD[data]
     edge = np.zeros(len(data) + 1, bool)
     edge[bounds] = True
@@ -59,14 +59,13 @@ def word_runs(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
     end = stops[np.searchsorted(stops, begin, "right")] if len(begin) else begin
     hashes = span_hashes(prefix_sums(folded), begin, end)
     doc = np.searchsorted(bounds, begin, "right") - 1
-    line = np.cumsum(data == 10)[begin] if len(begin) else begin
     fresh = np.ones(len(begin), bool)
-    fresh[1:] = (line[1:] != line[:-1]) | (doc[1:] != doc[:-1])
+    fresh[1:] = doc[1:] != doc[:-1]
     return begin, end, hashes, doc, fresh
 
 
 def cut_points(hashes: np.ndarray, doc: np.ndarray, fresh: np.ndarray, radius: int = RADIUS) -> np.ndarray:
-    """Where paragraphs begin: at line ends and at local minima of the hashes of word pairs."""
+    """Where paragraphs begin: with a document and at local minima of the hashes of word pairs."""
     starts = fresh.copy()
     if len(hashes) < 2:
         return starts
@@ -136,8 +135,8 @@ def paragraphs(docs: DataFrame, key: list[str], bands: int, rows: int) -> DataFr
     return docs.select(*key, "text").mapInArrow(work, schema)
 
 
-#: Paragraphs in one band's bucket that one task compares; larger buckets go through a join instead.
-BUCKET_ROWS = 4096
+#: Paragraphs in one tile of a band's bucket; a larger bucket is compared tile against tile.
+TILE_ROWS = 4096
 
 
 def spanning_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
@@ -197,8 +196,8 @@ def bucket_links(met: DataFrame, similarity: float) -> DataFrame:
 def similar_units(units: DataFrame, docs: DataFrame, key: list[str], bands: int, similarity: float) -> DataFrame:
     """Links (a, b) of different paragraphs verified by exact Jaccard similarity of their shingles.
 
-    Every colliding pair is looked at. A bucket of bounded size is compared in one task, which returns links that span
-    its groups rather than all pairs; a larger one is joined with itself.
+    Every colliding pair is looked at, in buckets or tiles of bounded size, each in one task, which returns links that
+    span its groups rather than all pairs.
     """
     kinds = units.groupBy("unit").agg(*[F.min(f"b{i}").alias(f"b{i}") for i in range(bands)])
     keyed = kinds.select("unit", F.explode(F.array(*[f"b{i}" for i in range(bands)])).alias("band"))
@@ -212,13 +211,7 @@ def similar_units(units: DataFrame, docs: DataFrame, key: list[str], bands: int,
     words = F.split(F.translate(body, upper + "123456789", upper.lower() + "0" * 9), r"[\x20\x09-\x0D]+")
     shingles = F.array_distinct(F.expr(f"transform(sequence(1, greatest(1, size(w) - {SHINGLE - 1})), i -> xxhash64(array_join(slice(w, i, {SHINGLE}), ' ')))"))
     sets = written(rows.select("c.unit", words.alias("w")).select("unit", shingles.alias("s")).dropDuplicates(["unit"]))
-    full = met.join(sets, "unit")
-    links = bucket_links(full.where(F.col("n") <= BUCKET_ROWS), similarity)
-    large = full.where(F.col("n") > BUCKET_ROWS)
-    both = large.select("band", F.col("unit").alias("a"), F.col("s").alias("s_a")).join(large.select("band", F.col("unit").alias("b"), F.col("s").alias("s_b")), "band").where("a < b")
-    both = both.withColumn("common", F.size(F.array_intersect("s_a", "s_b")))
-    joined = both.where(F.col("common") >= F.lit(similarity) * (F.size("s_a") + F.size("s_b") - F.col("common"))).select("a", "b")
-    return links.unionByName(joined)
+    return bucket_links(tiled(met, "band", "unit", TILE_ROWS).join(sets, "unit"), similarity)
 
 
 def repeated_paragraphs(docs: DataFrame, key: list[str], similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
