@@ -1,8 +1,9 @@
 """Licence scans: sparse TF-IDF cosine of headers and licence files to templates, inherited from the nearest directory.
 
-Every file's lines that speak of licensing (its headers), or the whole of a licence file, become a sparse TF-IDF vector
-over word unigrams and pairs and are compared with a few dozen template vectors; the best cosine above a threshold is the
-file's own licence. A file without one inherits that of the nearest ancestor directory that holds a licence file: the
+Every file's passages that speak of licensing (its headers: short lines, and windows of words that run over line ends), and
+the whole of a licence file, become sparse TF-IDF vectors over word unigrams and pairs and are compared with a few dozen
+template vectors; the best cosine above a threshold is the file's own licence. Document frequencies are counted over the
+header lines of all files. A file without one inherits that of the nearest ancestor directory that holds a licence file: the
 file's path is exploded into its ancestors, joined with the directories by path, and the deepest match wins.
 """
 
@@ -10,6 +11,7 @@ from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
 
@@ -37,7 +39,12 @@ TEMPLATES: dict[str, list[str]] = {
 }
 #: Lines with one of these stems are headers.
 STEMS = ("licens", "licenc", "copyright", "spdx", "public domain", "creative commons", "permission is hereby", "redistribut")
-LICENCE_FILE = r"(?i)(^|/)(licen[sc]e|copying|notice)(\.[a-z]+)?$"
+LICENCE_FILE = r"(?i)(^|/)(licen[sc]e|copying|notice)([.-][a-z0-9]+)?(\.[a-z]+)?$"
+#: A line up to so many words is a header by itself; windows of (words before, words after) a stem's word are others.
+LINE_WORDS = 40
+WINDOWS = ((4, 1), (4, 4), (8, 16), (16, 40))
+_STEM = re.compile("|".join(STEMS), re.I)
+_WORD = re.compile(r"\S+")
 
 
 def terms(text: str) -> list[str]:
@@ -49,15 +56,16 @@ def terms(text: str) -> list[str]:
 class Scorer:
     """Sparse TF-IDF vectors of the templates' statements, and the cosine of a header to the best of them.
 
-    Frequencies are over the templates' statements (a few dozen, whatever the corpus); a term that no template has weighs
-    as one that a single template has.
+    A term's frequency is over the header lines of all files (``spread``, of ``lines`` in number) and the templates'
+    statements; a term that no template has weighs as one that a single header has.
     """
 
-    def __init__(self, templates: dict[str, list[str]]):
+    def __init__(self, templates: dict[str, list[str]], spread: dict[str, int] | None = None, lines: int = 0):
         bags = [(name, Counter(terms(s))) for name, statements in sorted(templates.items()) for s in statements]
-        spread = Counter(t for _, bag in bags for t in bag)
-        self.idf = {t: math.log((1 + len(bags)) / (1 + n)) + 1 for t, n in spread.items()}
-        self.unknown = math.log((1 + len(bags)) / 2) + 1
+        own = Counter(t for _, bag in bags for t in bag)
+        every = len(bags) + lines
+        self.idf = {t: math.log((1 + every) / (1 + n + (spread or {}).get(t, 0))) + 1 for t, n in own.items()}
+        self.unknown = math.log((1 + every) / 2) + 1
         self.postings: dict[str, list[tuple[int, float]]] = {}
         self.names = [name for name, _ in bags]
         for i, (_, bag) in enumerate(bags):
@@ -79,22 +87,61 @@ class Scorer:
         return self.names[i], round(dots[i] / norm, 9)
 
 
+def header_lines(text: str) -> list[str]:
+    """The lines that speak of licensing."""
+    return [line for line in text.split("\n") if _STEM.search(line)] if _STEM.search(text) else []
+
+
 def headers(text: str) -> list[str]:
-    low = text.lower()
-    if not any(s in low for s in STEMS):
+    """What a text is scored by: its short header lines, and the windows around each word with a stem, over line ends."""
+    if not _STEM.search(text):
         return []
-    return [line for line in text.split("\n") if any(s in line.lower() for s in STEMS)]
+    found = [line for line in header_lines(text) if len(line.split()) <= LINE_WORDS]
+    words = [m.span() for m in _WORD.finditer(text)]
+    starts = [a for a, _ in words]
+    last = -1
+    for m in _STEM.finditer(text):
+        at = bisect_right(starts, m.start()) - 1
+        if at == last:  # a stem of two words may begin in a word that has been looked at
+            continue
+        last = at
+        for before, after in WINDOWS:
+            found.append(text[words[max(0, at - before)][0] : words[min(len(words), at + after) - 1][1]])
+    return list(dict.fromkeys(found))
+
+
+def header_frequencies(files: DataFrame, text: str = "text", templates: dict[str, list[str]] | None = None) -> tuple[dict[str, int], int]:
+    """In how many header lines of all files each of the templates' terms stands, and the number of those lines.
+
+    Counted by task, then summed: as many rows as the templates have terms, a few hundred, reach the driver.
+    """
+    known = sorted({t for statements in (templates or TEMPLATES).values() for s in statements for t in terms(s)})
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts: Counter[str] = Counter()
+        own = set(known)
+        for batch in batches:
+            for t in batch.column(0):
+                for line in header_lines(t.as_py() or ""):
+                    counts.update(own.intersection(terms(line)))
+                    counts[""] += 1
+        yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], names=["term", "n"])
+
+    rows = files.select(text).mapInArrow(work, "term string, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()
+    spread = {r["term"]: r["n"] for r in rows}
+    return spread, spread.pop("", 0)
 
 
 def scanned(files: DataFrame, path: str = "path", text: str = "text", templates: dict[str, list[str]] | None = None, threshold: float = THRESHOLD) -> DataFrame:
     """``files`` without the text, with ``own_licence``, ``similarity`` and ``is_licence_file``.
 
-    Each header line of a file is scored by itself and the best counts; a licence file is scored as a whole as well. Null
-    and empty texts have no licence. Whole texts are read in one pass, with no shuffle. Repeated rows are repeated.
+    Each header of a file is scored by itself and the best counts; a licence file is scored as a whole as well. Null and
+    empty texts have no licence. Whole texts are read, once for the frequencies and once for the scores, with no shuffle
+    of texts. Repeated rows are repeated.
     """
     kept = [c for c in files.columns if c != text]
     schema = extended(files.select(*kept), "is_licence_file boolean, own_licence string, similarity double")
-    scorer = Scorer(templates or TEMPLATES)
+    scorer = Scorer(templates or TEMPLATES, *header_frequencies(files, text, templates))
     names = re.compile(LICENCE_FILE)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,13 +188,15 @@ def inherited(files: DataFrame, path: str = "path") -> DataFrame:
 def as_files(docs: DataFrame) -> DataFrame:
     """Documents as files of a tree: source / thousands / hundreds / name.
 
-    A document that begins with a licence line and is short (under 400 characters) is its directory's LICENSE file; the
-    others are named by their id.
+    A document with a line that names a licence stands for a licence file, LICENSE-<id>, of one of the three directories
+    above it, by its id; the others are named by their id and may inherit from it.
     """
-    opens = F.lower(F.substring_index("text", "\n", 1)).rlike("licen[sc]|copyright|spdx") & (F.length("text") < 400)
-    name = F.when(F.coalesce(opens, F.lit(False)), F.lit("LICENSE")).otherwise(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("none")), F.lit(".txt")))
-    folder = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.coalesce(F.expr("doc_id div 1000").cast("string"), F.lit("none")), F.coalesce(F.expr("doc_id div 100").cast("string"), F.lit("none")))
-    return docs.select("doc_id", F.concat_ws("/", folder, name).alias("path"), "text")
+    named = F.coalesce(F.col("text").rlike(r"(?i)(licensed under|released under the|free software licen[sc]e|spdx-license)"), F.lit(False))
+    one = F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))
+    parts = [F.coalesce("source", F.lit("unknown")), F.coalesce(F.expr("doc_id div 1000").cast("string"), F.lit("none")), F.coalesce(F.expr("doc_id div 100").cast("string"), F.lit("none"))]
+    depth = F.coalesce(F.pmod(F.col("doc_id"), F.lit(3)), F.lit(0)).cast("int")
+    licence = F.concat_ws("/", F.slice(F.array(*parts), F.lit(1), depth + 1), F.concat(F.lit("LICENSE-"), one))
+    return docs.select("doc_id", F.when(named, licence).otherwise(F.concat_ws("/", *parts, F.concat(one, F.lit(".txt")))).alias("path"), "text")
 
 
 def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
