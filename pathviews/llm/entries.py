@@ -11,7 +11,7 @@ from pathviews.llm.langid import op8_language_crf
 from pathviews.llm.licenses import op9_license_scan
 from pathviews.llm.line_dedup import op2_fuzzy_lines
 from pathviews.llm.media import op5_motion_jpeg
-from pathviews.llm.mixing import op7_temperature_mixing
+from pathviews.llm.mixing import op7_temperature_mixing, schedule_sql
 from pathviews.llm.packing import op1_nnls_packing
 from pathviews.llm.paragraphs import op3_paragraph_minhash
 from pathviews.llm.simhash import op6_simhash_groups
@@ -25,5 +25,5 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     )
 }
 
-#: None of the ten says its result in SQL: each uses hashes, models or peeling that DuckDB lacks. All are tested by brute force.
-ORACLE_SQL: dict[str, str] = {}
+#: The others use 64-bit hashes, models, a tokenizer or peeling that DuckDB lacks, and are tested by brute force.
+ORACLE_SQL: dict[str, str] = {"op7_temperature_mixing": schedule_sql()}
