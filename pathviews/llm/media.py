@@ -377,8 +377,8 @@ def shots(histograms: list[np.ndarray]) -> list[tuple[int, int, float]]:
 def clips(media: DataFrame, content: str = "content", keep: list[str] | None = None) -> DataFrame:
     """Timed clip rows of a column of AVI files: the kept columns, clip number, frames, seconds, peak change, mean grey.
 
-    A null, empty or broken file gives one row with clip -1 and its error, so nothing is lost silently. Files are
-    decoded frame by frame.
+    A null, empty or broken file, whatever is broken in it, gives one row with clip -1 and its error, so nothing is lost
+    silently and no file stops the job. Files are decoded frame by frame.
     """
     keep = [c for c in media.columns if c != content] if keep is None else keep
     schema = extended(media.select(*keep), "clip int, first_frame int, end_frame int, start_s double, end_s double, change double, grey double, error string")
@@ -398,8 +398,8 @@ def clips(media: DataFrame, content: str = "content", keep: list[str] | None = N
                         greys.append(float(frame.mean()))
                     step = movie.microseconds / 1e6
                     found = [(k, a, b, a * step, b * step, p, float(np.mean(greys[a:b])), None) for k, (a, b, p) in enumerate(shots(bars))]
-                except (MediaError, struct.error, IndexError, KeyError) as e:
-                    found = [(-1, None, None, None, None, None, None, str(e))]
+                except Exception as e:  # a broken file may fail at any step of parsing or decoding
+                    found = [(-1, None, None, None, None, None, None, f"{type(e).__name__}: {e}")]
                 rows += [i] * len(found)
                 out += found
             taken = [batch.column(c).take(pa.array(rows, pa.int64())) for c in keep]

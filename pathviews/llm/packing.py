@@ -9,6 +9,7 @@ from its length and its rank among the pieces of that length, without any global
 
 from __future__ import annotations
 
+import json
 import struct
 import zlib
 from collections.abc import Iterator
@@ -45,18 +46,34 @@ def _byte_letters() -> dict[int, int]:
     return {b: b for b in own} | {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in set(own))}
 
 
+#: The rules of a vocabulary whose words may be tokenized one by one.
+BY_WORDS = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+}
+
+
 class WordTokenizer:
     """Token ids of whole texts as little-endian 32-bit bytes, with bounded memories of words and word parts.
 
-    The tokenizer never merges across white space, so a text's ids are those of its words in turn. A word of plain letters
-    with marks behind it is a part of letters and a part of marks, whose ids the vocabulary's model gives by itself; any
-    other word goes through the whole tokenizer.
+    Under the rules ``BY_WORDS`` no token spans white space, so a text's ids are those of its words in turn. A word of
+    plain letters with marks behind it is a part of letters and a part of marks, whose ids the vocabulary's model gives by
+    itself; any other word goes through the whole tokenizer, as does every text under a vocabulary of other rules.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            given = json.load(f)
+        self.by_words = all(given.get(k) == rule for k, rule in BY_WORDS.items()) and given["model"].get("type") == "BPE"
         self.model = self.tokenizer.model
         self.letters = _byte_letters()
         self.words: dict[str, bytes] = {}
@@ -74,7 +91,7 @@ class WordTokenizer:
         return found
 
     def ids(self, text: str) -> bytes:
-        if "<|" in text or any(c in text for c in NOT_SPACE):
+        if not self.by_words or "<|" in text or any(c in text for c in NOT_SPACE):
             return self._encode(text)
         try:
             text.encode("latin-1")

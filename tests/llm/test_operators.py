@@ -5,6 +5,7 @@ import random
 import zlib
 from collections import Counter
 
+import duckdb
 import numpy as np
 import pandas as pd
 from pathviews import _tokenizer_assets
@@ -32,6 +33,16 @@ def test_word_memory_gives_the_tokenizers_ids(text):
     assert t.ids(text) == np.array(t.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
+def test_a_vocabulary_of_other_rules_is_asked_itself(tmp_path):
+    from tokenizers import Tokenizer
+
+    assert packing.tokenizer_of(TOKENS).by_words
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    t = packing.WordTokenizer(path)
+    text = "Two  Words, and\nmore: it's 12"
+    assert not t.by_words and t.ids(text) == np.array(Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+
 def test_plan_places_every_piece_once():
     rng = random.Random(1)
     histogram = Counter(min(2048, int(rng.expovariate(1 / 500)) + 1) for _ in range(4000))
@@ -95,10 +106,9 @@ def test_large_line_buckets_give_the_same(spark, small, docs, monkeypatch):
 
 
 def test_line_recall_by_edit_similarity_alone(spark):
-    path = "/root/testdata/sf0.01"
-    docs = pd.read_parquet(f"{path}/documents.parquet")
+    docs = pd.read_parquet("/root/testdata/sf0.01/documents.parquet")[["doc_id", "text"]].head(400)
     want = line_dedup.brute_force(dict(zip(docs.doc_id, docs.text, strict=True)))
-    got = {r.doc_id: set(r.removed_lines) for r in line_dedup.op2_fuzzy_lines(spark, path).collect()}
+    got = {r.doc_id: set(r.removed_lines) for r in line_dedup.drop_fuzzy_lines(spark.createDataFrame(list(docs.itertuples(index=False)), "doc_id long, text string")).collect()}
     gone = sum(len(x) for x in want.values())
     assert sum(len(got[d] & set(x)) for d, x in want.items()) >= 0.99 * gone
     assert sum(len(got[d] - set(x)) for d, x in want.items()) <= 0.005 * gone
@@ -149,6 +159,21 @@ def test_planted_passage_is_found_and_clean_text_stays(spark):
     assert got[0] == (1, 0) and got[1] == got[2] == (1, 1) and all(got[i] == (0, 0) for i in range(3, 9))
 
 
+def test_passages_in_short_lines_and_in_tiles_are_found(spark, monkeypatch):
+    monkeypatch.setattr(paragraphs, "TILE_ROWS", 2)
+    rng = random.Random(8)
+    text = lambda n: " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(n))
+    rows, planted = {}, []
+    for i in range(60):
+        passage = text(rng.randint(51, 70)).split()
+        broken = "\n".join(" ".join(passage[k : k + 3]) for k in range(0, len(passage), 3))
+        rows |= {3 * i: f"{text(40)}\n{broken}\n{text(40)}", 3 * i + 1: f"{text(30)} {' '.join(passage)} {text(20)}", 3 * i + 2: text(120)}
+        planted.append(3 * i + 1)
+    got = {r.doc_id: (r.n_repeated, r.n_removed) for r in paragraphs.drop_repeated_paragraphs(spark.createDataFrame(list(rows.items()), "doc_id long, text string")).collect()}
+    assert sum(got[d][1] > 0 for d in planted) >= 59
+    assert all(got[d][1] == 0 for d in rows if d not in planted)
+
+
 def test_paragraphs_nearly_all_pairs(spark, small, docs):
     want = paragraphs.brute_force(dict(zip(docs.doc_id, docs.text, strict=True)))
     got = {r.doc_id: (r.n_repeated, r.n_removed) for r in paragraphs.op3_paragraph_minhash(spark, small).collect()}
@@ -236,6 +261,11 @@ def test_baseline_frames_and_shots(spark):
     rows = media.clips(spark.createDataFrame([(1, movie), (2, broken), (3, None), (4, b"")], "id long, content binary")).collect()
     assert [(r.id, r.first_frame, r.end_frame) for r in rows if r.id == 1] == [(1, 0, 2), (1, 2, 5), (1, 5, 6)]
     assert all(r.clip == -1 and r.error for r in rows if r.id != 1) and len(rows) == 6
+    at = dark.index(b"\xff\xdb")
+    short = dark[: at + 2] + b"\x00\x13" + dark[at + 4 :]  # a quantiser segment that ends too soon
+    torn = [media.write_avi([x], 24, 8) for x in (short, dark[: at + 9], dark[:-9], b"")]
+    rows = media.clips(spark.createDataFrame(list(enumerate(torn)), "id long, content binary")).collect()
+    assert sorted(r.id for r in rows) == [0, 1, 2, 3] and all((r.clip == -1) == bool(r.error) for r in rows) and rows[0].error
     without_index = movie[: movie.rfind(b"idx1")]
     assert media.read_avi(without_index).frames == media.read_avi(movie).frames
 
@@ -291,6 +321,61 @@ def test_groups_against_brute_force(spark, small, docs):
     assert got == {d: (f"{fps[d]:016x}", root[d]) for d in fps}
 
 
+def test_copy_groups_against_brute_force(spark):
+    rng = random.Random(9)
+    wide = [[rng.getrandbits(64) for _ in range(simhash.COPY_TABLES)] for _ in range(60)]
+    for i in range(60):
+        for flips in (1, 2, 4, 6, 12, 30):
+            x = list(wide[i])
+            for b in rng.sample(range(64 * simhash.COPY_TABLES), flips):
+                x[b // 64] ^= 1 << b % 64
+            wide.append(x)
+    signed = lambda x: x - 2**64 if x >> 63 else x
+    df = spark.createDataFrame([(i, *map(signed, x)) for i, x in enumerate(wide)], "kind long, " + ", ".join(f"{f} long" for f in simhash.WIDE))
+    got = {r.kind: r.root for r in simhash.copy_groups(df).collect()}
+    # words of a table follow the least of their kind, and those link
+    mask, root = (1 << 48) - 1, list(range(len(wide)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for t in range(simhash.COPY_TABLES):
+        first = {}
+        for i, x in enumerate(wide):
+            first.setdefault(x[t] & mask, i)
+        for i, x in enumerate(wide):
+            a, b = find(i), find(first[x[t] & mask])
+            root[max(a, b)] = min(a, b)
+        kinds = list(first.items())
+        for n, (w, i) in enumerate(kinds):
+            for v, j in kinds[:n]:
+                if (w ^ v).bit_count() <= simhash.COPY_DISTANCE and sum((p ^ q).bit_count() for p, q in zip(wide[i], wide[j], strict=True)) <= simhash.COPY_APART:
+                    a, b = find(i), find(j)
+                    root[max(a, b)] = min(a, b)
+    want = {i: find(i) for i in range(len(wide))}
+    sizes = Counter(want.values())
+    assert got == {i: r for i, r in want.items() if sizes[r] > 1}
+
+
+def test_near_copies_go_and_rows_of_one_id_are_told_apart(spark):
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    rows, caught = [], 0
+    for i in range(40):
+        words = [word() for _ in range(300)]
+        near = list(words)
+        for k in rng.sample(range(300), 3):  # a Jaccard similarity of about 0.9
+            near[k] = word()
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(near))]
+    rows += [(500, "one text of its own here and now"), (500, "quite another text under the same number"), (500, "one text of its own here and now"), (None, None)]
+    kept = [(r.doc_id, r.text) for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    caught = sum((2 * i + 1) not in {d for d, _ in kept} for i in range(40))
+    assert caught >= 34 and all(2 * i in {d for d, _ in kept} for i in range(40))
+    assert sorted(t for d, t in kept if d == 500) == sorted({t for d, t in rows if d == 500}) and (None, None) in kept
+
+
 def test_bit_counts_of_long_runs():
     rng = np.random.default_rng(1)
     v = rng.integers(0, 2**63, 3000).astype(np.uint64)
@@ -338,6 +423,17 @@ def test_exponent_meets_entropy(spark):
     assert -(p * np.log(p)).sum() / np.log(3) == pytest.approx(0.8, abs=1e-4)
 
 
+def test_mixture_equals_sql(spark, small):
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW documents AS SELECT * FROM '{small}/documents.parquet'")
+    want = con.sql(mixing.schedule_sql())
+    got = mixing.op7_temperature_mixing(spark, small)
+    assert sorted(got.columns) == sorted(want.columns)
+    rows = lambda found, names: sorted(tuple(r[names.index(c)] for c in sorted(names)) for r in found)
+    assert rows([tuple(r) for r in got.collect()], got.columns) == rows(want.fetchall(), want.columns)
+    assert got.select("repeats").distinct().count() > 1
+
+
 # 8 language
 def test_forward_backward_is_exact():
     rng = np.random.default_rng(2)
@@ -419,11 +515,40 @@ def test_licences_and_inheritance(spark):
 
 
 def test_licence_lines_of_the_corpus(spark, small, docs):
-    got = {r.doc_id: r.own_licence for r in licenses.op9_license_scan(spark, small).collect()}
+    got = {r.doc_id: r for r in licenses.op9_license_scan(spark, small).collect()}
     known = {"GNU General Public License": "GPL-3.0", "MIT License": "MIT", "CC BY-NC 4.0": "CC-BY-NC-4.0", "Apache License": "Apache-2.0"}
     for doc, text in zip(docs.doc_id, docs.text, strict=True):
         marks = [v for k, v in known.items() if k in text]
-        assert got[doc] == (marks[0] if marks else None)
+        assert got[doc].own_licence == (marks[0] if marks else None)
+    # inheritance by walking up from each file
+    holds: dict[str, str] = {}
+    for r in got.values():
+        if r.is_licence_file and r.own_licence:
+            at = r.path.rpartition("/")[0]
+            holds[at] = min(r.own_licence, holds.get(at, r.own_licence))
+    inherited = 0
+    for r in got.values():
+        at = r.path
+        while at and r.own_licence is None:
+            at = at.rpartition("/")[0]
+            if at in holds:
+                break
+        want = (r.own_licence, None) if r.own_licence else (holds.get(at), at if at in holds else None)
+        inherited += want[1] is not None
+        assert (r.licence, r.from_directory) == want
+    assert inherited > 0 and any(r.is_licence_file for r in got.values())
+
+
+def test_wrapped_and_buried_licences_are_found(spark):
+    rng = random.Random(6)
+    text = lambda n: " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(n))
+    rows = [
+        ("a.c", "This program is free software:\nyou can redistribute it and/or modify\nit under the terms of the GNU General\nPublic License version 3\n\ncode"),
+        ("b.c", f"{text(300)} Released under the MIT License {text(300)}"), ("c.c", text(400)),
+        ("d.c", f"{text(60)}\nPermission is hereby granted, free of\ncharge, to any person obtaining a copy\nof this software\n{text(50)}"),
+    ]
+    got = {r.path: r.own_licence for r in licenses.scanned(spark.createDataFrame(rows, "path string, text string")).collect()}
+    assert got == {"a.c": "GPL-3.0", "b.c": "MIT", "c.c": None, "d.c": "MIT"}
 
 
 # 10 repeated strings

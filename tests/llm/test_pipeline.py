@@ -17,8 +17,13 @@ def test_stages_keep_columns_and_take_effect(spark, small):
     kept = {r.doc_id: r.text for r in docs.collect()}
     again = line_dedup.brute_force(kept)
     assert sum(map(len, again.values())) == 0
-    fps = sorted({simhash.fingerprint(t, simhash.COPY_WORDS) for t in kept.values()})
-    assert all((a ^ b).bit_count() > simhash.DISTANCE for i, a in enumerate(fps) for b in fps[:i])
+    fps = [simhash.wide_fingerprint(t) for t in set(kept.values())]
+    mask = (1 << 48) - 1
+    for i, a in enumerate(fps):
+        for b in fps[:i]:
+            bits = [x ^ y for x, y in zip(a, b, strict=True)]
+            assert all(x & mask for x in bits)
+            assert min((x & mask).bit_count() for x in bits) > simhash.COPY_DISTANCE or sum(x.bit_count() for x in bits) > simhash.COPY_APART
 
 
 def test_run_packs_what_the_stages_keep(spark, small):
