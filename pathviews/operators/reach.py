@@ -138,6 +138,18 @@ def _reach_loop(moves: DataFrame, arcs: DataFrame, seeds: DataFrame) -> DataFram
     return known.rows().select(*key)
 
 
+def superstep_sizes(moves: DataFrame, d: Dfa, seeds: DataFrame) -> DataFrame:
+    """What the loop plan finds new in each superstep: step, reach_rows, sources; step 0 are the seeds."""
+    d, key = useful(d), ["src", "node", "state"]
+    moves, arcs = cut(moves), transitions(seeds.sparkSession, d)
+    known = Grown(_start(seeds).withColumn("step", F.lit(0)))
+    frontier, n = known.rows(), 0
+    while not frontier.isEmpty():
+        n += 1
+        frontier = known.add(step(frontier, arcs, moves).join(known.rows(), key, "left_anti").withColumn("step", F.lit(n)))
+    return known.rows().groupBy("step").agg(F.count("*").alias("reach_rows"), F.count_distinct("src").alias("sources"))
+
+
 def finals_of(rows: DataFrame, d: Dfa) -> DataFrame:
     """Answers: pairs whose state is final."""
     ends = sorted(useful(d).finals)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import json
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -12,6 +12,7 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, InputP
 from pathviews.lang.automata import Dfa
 from pathviews.operators.reach import as_symbols, step, symbols_of, transitions, _start
 from pathviews.sources.graphs import Graph, cosine
+from pathviews.sources.shared import shared_dir
 
 
 def one_step(spark: SparkSession, graph: Graph, d: Dfa, labels: tuple[str, ...]) -> DataFrame:
@@ -150,12 +151,9 @@ def accepted_chains(turns: DataFrame, d: Dfa) -> DataFrame:
     return chains.select("conv_id", dfa_run(F.col("roles"), d).isin(*sorted(d.finals)).alias("accepted"))
 
 
-#: Edges that the demonstration source may carry in its options.
-SOURCE_EDGES = 100_000
-
-
 class NodeSource(DataSource):
-    """Edges of a remote store, read by label: a filter on the label is taken by the source and prunes what it reads."""
+    """Edges of a store of Parquet files in a folder for each label (option ``path``), read file by file in the tasks; a
+    filter on the label is taken by the source and prunes the files it reads."""
 
     @classmethod
     def name(cls) -> str:
@@ -165,12 +163,12 @@ class NodeSource(DataSource):
         return "src string, label string, dst string"
 
     def reader(self, schema) -> DataSourceReader:
-        return NodeReader(json.loads(self.options["triples"]))
+        return NodeReader(self.options["path"])
 
 
 class NodeReader(DataSourceReader):
-    def __init__(self, triples: list[list[str]]):
-        self.triples = triples
+    def __init__(self, path: str):
+        self.path = path
         self.labels: set[str] | None = None
 
     def pushFilters(self, filters):
@@ -181,18 +179,30 @@ class NodeReader(DataSourceReader):
                 yield f
 
     def partitions(self):
-        return [InputPartition(label) for label in sorted({t[1] for t in self.triples}) if self.labels is None or label in self.labels] or [InputPartition("")]
+        from pyarrow import dataset, fs, schema, string
+
+        store, path = fs.FileSystem.from_uri(self.path)
+        files = dataset.dataset(path, filesystem=store, format="parquet", partitioning=dataset.partitioning(schema([("label", string())]), flavor="hive"))
+        found = [(dataset.get_partition_keys(f.partition_expression)["label"], f.path) for f in files.get_fragments()]
+        return [InputPartition(x) for x in sorted(found) if self.labels is None or x[0] in self.labels] or [InputPartition(None)]
 
     def read(self, partition):
-        for t in self.triples:
-            if t[1] == partition.value:
-                yield tuple(t)
+        if partition.value is None:
+            return
+        import pyarrow as pa
+        from pyarrow import fs, parquet
+
+        label, file = partition.value
+        store, _ = fs.FileSystem.from_uri(self.path)
+        with store.open_input_file(file) as f:
+            for batch in parquet.ParquetFile(f).iter_batches(columns=["src", "dst"]):
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([label] * batch.num_rows, pa.string()), batch.column(1)], names=["src", "label", "dst"])
 
 
 def fetched_by_source(spark: SparkSession, edges: DataFrame) -> DataFrame:
-    rows = edges.limit(SOURCE_EDGES + 1).collect()
-    if len(rows) > SOURCE_EDGES:
-        raise ValueError("too many edges for the demonstration source")
+    """Edges written by label in the shared folder and read through the source; of any number."""
+    path = f"{shared_dir(spark)}/nodes-{uuid.uuid4().hex}"
+    edges.select("src", "label", "dst").write.partitionBy("label").parquet(path)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(NodeSource)
-    return spark.read.format("pathviews_nodes").option("triples", json.dumps([[r.src, r.label, r.dst] for r in rows])).load()
+    return spark.read.format("pathviews_nodes").option("path", path).load()

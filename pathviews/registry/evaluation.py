@@ -296,3 +296,19 @@ def _superstep_log(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["c09_reach_rows"] = _superstep_log
 ORACLE_SQL["c09_reach_rows"] = "WITH RECURSIVE " + reach_ctes("web", made("w06", "identity")[1], made("w06", "identity")[0].labels) + " SELECT state, count(*) AS reach_rows, count(DISTINCT node) AS nodes FROM reach GROUP BY state"
+
+
+def _supersteps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = WORKLOADS["w04"]
+    graph = load_graph(spark, sf_dir, w.graph)
+    s, d = made("w04", "identity")
+    return E.superstep_sizes(E.as_symbols(graph.edges, s.labels, E.symbols_of(d)), d, graph.nodes)
+
+
+QUERIES["c09_supersteps"] = _supersteps
+# an event has one next event, so a reach row has one distance
+ORACLE_SQL["c09_supersteps"] = (
+    "WITH RECURSIVE " + reach_ctes("click", made("w04", "identity")[1], made("w04", "identity")[0].labels, None, "unused").split("unused(src")[0]
+    + "walked(src, node, state, step) AS (SELECT node, node, 0, 0 FROM nodes UNION SELECT r.src, m.dst, m.nxt, r.step + 1 FROM walked r JOIN unused_moves m ON m.src = r.node AND m.state = r.state) "
+    "SELECT step, count(*) AS reach_rows, count(DISTINCT src) AS sources FROM walked GROUP BY step"
+)

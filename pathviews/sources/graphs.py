@@ -140,9 +140,11 @@ def corpus(spark: SparkSession, sf_dir: str) -> Graph:
     same = docs.select("doc_id", text_key("text").alias("k")).join(first, "k").where("doc_id <> first")
     head = lambda words: F.array_join(F.slice(words, 1, 5), " ")
     keyed = items.select("item_id", F.col("text").alias("quote"), head(F.split("text", " ")).alias("h"))
-    starts = docs.select("doc_id", "text", F.split("text", r"\s").alias("w"))
-    grams = starts.select("doc_id", "text", F.explode(F.expr("array_distinct(transform(sequence(1, greatest(1, size(w) - 4)), i -> array_join(slice(w, i, 5), ' ')))")).alias("h"))
-    quotes = grams.join(keyed, "h").where(F.contains("text", "quote"))
+    starts = docs.select("doc_id", F.split("text", r"\s").alias("w"))
+    grams = starts.select("doc_id", F.explode(F.expr("array_distinct(transform(sequence(1, greatest(1, size(w) - 4)), i -> array_join(slice(w, i, 5), ' ')))")).alias("h"))
+    # windows carry the id alone; the few documents that share one with an item bring their text
+    hits = grams.join(keyed, "h").select("doc_id", "item_id", "quote").distinct()
+    quotes = docs.select("doc_id", "text").join(hits, "doc_id").where(F.contains("text", "quote"))
     good = labels.where("quality = 1")
     edges = _edges([
         (docs, d, "from", node_id("src", "source")), (docs, node_id("src", "source"), "holds", d), (docs, d, "in_lang", node_id("lang", "lang")),

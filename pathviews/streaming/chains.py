@@ -14,7 +14,7 @@ from pathviews.lang.automata import Dfa, useful
 from pathviews.operators.reach import as_symbols, finals_of, reach, step, symbols_of, transitions
 from pathviews.plans.rewriting import Setting
 from pathviews.sources.graphs import load_graph, load_table
-from pathviews.sources.shared import cut
+from pathviews.sources.shared import Grown, cut
 
 EVENTS = "event_id long, user_id long, event_type string, micros long"
 FOUND = "src string, dst string"
@@ -152,27 +152,28 @@ class GrownView:
     def __init__(self, spark: SparkSession, d: Dfa, labels: tuple[str, ...]):
         self.spark, self.d, self.labels = spark, useful(d), labels
         self.arcs = transitions(spark, self.d)
-        self.edges: DataFrame | None = None
-        self.known: DataFrame | None = None
+        self.edges: Grown | None = None
+        self.known: Grown | None = None
 
     def insert(self, batch: DataFrame) -> DataFrame:
         """The new answers that a batch of edges brings."""
         new = cut(as_symbols(batch, self.labels, symbols_of(self.d)))
         nodes = new.select(F.col("src").alias("node")).distinct()
-        if self.known is None:
-            self.edges, fresh = new, cut(reach(new, self.d, nodes, "loop"))
-            self.known = fresh
-            return finals_of(fresh, self.d)
-        self.edges = self.edges.unionByName(new)
-        start = nodes.select(F.col("node").alias("src"), "node", F.lit(0).alias("state")).join(self.known, ["src", "node", "state"], "left_anti")
-        before = self.known.unionByName(cut(start))
-        frontier = cut(step(before, self.arcs, new).join(before, ["src", "node", "state"], "left_anti"))
-        fresh, known = frontier, before.unionByName(frontier)
+        if self.known is None or self.edges is None:
+            self.edges, self.known = Grown(new), Grown(reach(new, self.d, nodes, "loop"))
+            return finals_of(self.known.rows(), self.d)
+        self.edges.add(new)
+        key = ["src", "node", "state"]
+        self.known.add(nodes.select(F.col("node").alias("src"), "node", F.lit(0).alias("state")).join(self.known.rows(), key, "left_anti"))
+        # only walks over a new edge are extended
+        fresh = Grown(step(self.known.rows(), self.arcs, new).join(self.known.rows(), key, "left_anti"))
+        frontier = fresh.rows()
         while not frontier.isEmpty():
-            frontier = cut(step(frontier, self.arcs, self.edges).join(known, ["src", "node", "state"], "left_anti"))
-            fresh, known = fresh.unionByName(frontier), known.unionByName(frontier)
-        self.known = cut(known)
-        return finals_of(fresh, self.d)
+            known = self.known.rows().unionByName(fresh.rows())
+            frontier = fresh.add(step(frontier, self.arcs, self.edges.rows()).join(known, key, "left_anti"))
+        found = cut(finals_of(fresh.rows(), self.d))
+        self.known.add(fresh.rows())
+        return found
 
 
 def grown_view(spark: SparkSession, sf_dir: str, s: Setting, view: str = "v1", batches: int = 2) -> DataFrame:
