@@ -128,13 +128,15 @@ def sketch_text(listed: str) -> str:
 def likeness(a: str, b: str) -> str:
     """SQL for the Jaccard likeness of two element sets, from what peeling the sketches' difference recovers.
 
-    Groups are sized for all elements of both; one that is equal on both sides has nothing left after subtraction.
+    Groups are sized for all elements of both. One that is equal on both sides has nothing left after subtraction; one that
+    shares no element loses nothing by it, and what it holds is known, as fingerprints give back their elements.
     """
     tried = let("r", peeled(subtracted(cells("al", "w"), cells("bl", "w")), "w"), f"named_struct('ok', {EMPTIED}, 'gone', size(r.gone), 'new', size(r.new))")
     none = "named_struct('ok', {}, 'gone', {}, 'new', {})"
     # what fails at the greatest width, a matter of two equal checks among a group's few elements, is compared outright
     exact = none.format("true", "size(array_except(al, bl))", "size(array_except(bl, al))")
-    group = f"if(al = bl, {none.format('true', '0', '0')}, {let('t', f'aggregate({ATTEMPTS}, ' + none.format('false', '0', '0') + f', (s, w) -> if(s.ok, s, {tried}))', f'if(t.ok, t, {exact})')})"
+    apart = none.format("true", "size(al)", "size(bl)")
+    group = f"if(al = bl, {none.format('true', '0', '0')}, if(not arrays_overlap(al, bl), {apart}, {let('t', f'aggregate({ATTEMPTS}, ' + none.format('false', '0', '0') + f', (s, w) -> if(s.ok, s, {tried}))', f'if(t.ok, t, {exact})')}))"
     sums = f"aggregate({dealt(f'size({a}) + size({b})', group, {'al': a, 'bl': b})}, named_struct('gone', 0, 'new', 0), (s, t) -> named_struct('gone', s.gone + t.gone, 'new', s.new + t.new))"
     return let("z", sums, f"cast(size({a}) - z.gone as double) / (size({a}) + z.new)")
 
