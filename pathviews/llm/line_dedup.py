@@ -29,6 +29,9 @@ LEAST_WORDS = 1
 PLAIN_WORDS, PAIR_WORDS = 12, 10
 #: (bands, values a band, values that agree in pairs to be verified) of words and of word pairs.
 PLAIN_BANDS, PAIR_BANDS = (8, 3, 7), (10, 2, 6)
+#: Words, and pairs of words, of so many bytes together are values only of lines that have no longer ones: they are the
+#: commonest, and lines that share nothing else would meet by them.
+LATE_WORD, LATE_PAIR = 3, 8
 #: A key's low bits tell its band: those of words come first.
 BAND_MASK = 31
 _SALT = np.random.default_rng(20_250_611).integers(0, 2**32, 24, dtype=np.uint32)
@@ -53,19 +56,25 @@ PAIR_VALUES = [f"s{i}" for i in range(PAIR_BANDS[0] * PAIR_BANDS[1] // 4)]
 VALUES = [*PLAIN_VALUES, *PAIR_VALUES]
 
 
-def minhashes(features: np.ndarray, starts: np.ndarray, many: int) -> np.ndarray:
-    """``many`` MinHash values of 16 bits for each run of 32-bit features; runs begin at ``starts``.
+def minhashes(features: np.ndarray, late: np.ndarray, starts: np.ndarray, many: int) -> np.ndarray:
+    """``many`` MinHash values of 16 bits for each run of 32-bit features; runs begin at ``starts``, ``late`` ones come last.
 
-    A value is the low half of the feature that comes first once all are combined with its salt by exclusive or.
+    A value is the low half of the least of the features, each mixed with the value's salt: a salt alone, joined by
+    exclusive or, would let salts with equal leading bits choose the same feature.
     """
     out = np.empty((len(starts), many), np.uint16)
     step = 1 << 10
     for i in range(0, len(starts), step):
         j = min(i + step, len(starts))
-        part = features[starts[i] : starts[j] if j < len(starts) else len(features)]
+        here = slice(starts[i], starts[j] if j < len(starts) else len(features))
+        part, last = features[here], late[here].astype(np.uint32) << np.uint32(31)
         at = starts[i:j] - starts[i]
         for k, salt in enumerate(_SALT[:many]):
-            out[i:j, k] = np.minimum.reduceat(part ^ salt, at).astype(np.uint16)
+            mix = (part ^ salt) * np.uint32(0x9E3779B1)
+            mix ^= mix >> np.uint32(15)
+            mix *= np.uint32(0x85EBCA77)
+            mix ^= mix >> np.uint32(13)
+            out[i:j, k] = np.minimum.reduceat(mix >> np.uint32(1) | last, at).astype(np.uint16)
     return out
 
 
@@ -76,8 +85,8 @@ def runs_of(chosen: np.ndarray, starts: np.ndarray, many: np.ndarray) -> tuple[n
     return np.arange(sizes.sum()) + np.repeat(starts[chosen] - begin, sizes), begin
 
 
-def line_values(words: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list[pa.Array]:
-    """The ``VALUES`` of each line, as columns; ``words`` are word hashes, lines begin at ``starts``."""
+def line_values(words: np.ndarray, sizes: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list[pa.Array]:
+    """The ``VALUES`` of each line, as columns; ``words`` are word hashes, ``sizes`` their bytes, lines begin at ``starts``."""
     columns: list[pa.Array] = []
     for names, chosen, paired in ((PLAIN_VALUES, many <= PLAIN_WORDS, False), (PAIR_VALUES, many >= PAIR_WORDS, True)):
         values = np.zeros((len(starts), 4 * len(names)), np.uint16)
@@ -85,7 +94,8 @@ def line_values(words: np.ndarray, starts: np.ndarray, many: np.ndarray) -> list
         if len(own):
             at, begin = runs_of(own, starts + paired, many - paired)
             features = mixed(words[at] * np.uint64(3) + words[at - 1]) if paired else words[at]
-            values[own] = minhashes((features >> np.uint64(32)).astype(np.uint32), begin, values.shape[1])
+            late = sizes[at] + sizes[at - 1] <= LATE_PAIR if paired else sizes[at] <= LATE_WORD
+            values[own] = minhashes((features >> np.uint64(32)).astype(np.uint32), late, begin, values.shape[1])
         columns += [pa.array(c, mask=~chosen) for c in values.view(np.int64).T]
     return columns
 
@@ -127,7 +137,7 @@ def lines(docs: DataFrame, key: list[str], text: str = "text", least_words: int
                 first = np.concatenate(([True], line_of[1:] != line_of[:-1]))
                 starts = np.flatnonzero(first)
                 many = np.diff(np.append(starts, len(at)))
-                values = line_values(words, starts, many)
+                values = line_values(words, until - at, starts, many)
                 # a line's hash: its word hashes in order
                 order = np.arange(len(words)) - np.repeat(starts, many)
                 own = mixed(np.add.reduceat(mixed(words + order.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), starts))
