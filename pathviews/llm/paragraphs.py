@@ -29,7 +29,7 @@ from pathviews.llm.suffix_dedup import sliding_least
 SHINGLE = 5
 SIMILARITY = 0.8
 RECALL = 0.98
-RADIUS = 4
+RADIUS = 5
 #: A run of marked paragraphs is removed if it has so many words.
 RUN_WORDS = 14
 STEP = np.uint64(0x9E3779B97F4A7C15)
