@@ -87,14 +87,20 @@ class Scorer:
         return self.names[i], round(dots[i] / norm, 9)
 
 
+def speaks(text: str) -> bool:
+    """Whether a text has any stem; plain searches, as most texts have none."""
+    low = text.lower()
+    return any(s in low for s in STEMS)
+
+
 def header_lines(text: str) -> list[str]:
     """The lines that speak of licensing."""
-    return [line for line in text.split("\n") if _STEM.search(line)] if _STEM.search(text) else []
+    return [line for line in text.split("\n") if _STEM.search(line)] if speaks(text) else []
 
 
 def headers(text: str) -> list[str]:
     """What a text is scored by: its short header lines, and the windows around each word with a stem, over line ends."""
-    if not _STEM.search(text):
+    if not speaks(text):
         return []
     found = [line for line in header_lines(text) if len(line.split()) <= LINE_WORDS]
     words = [m.span() for m in _WORD.finditer(text)]
@@ -191,7 +197,8 @@ def as_files(docs: DataFrame) -> DataFrame:
     A document with a line that names a licence stands for a licence file, LICENSE-<id>, of one of the three directories
     above it, by its id; the others are named by their id and may inherit from it.
     """
-    named = F.coalesce(F.col("text").rlike(r"(?i)(licensed under|released under the|free software licen[sc]e|spdx-license)"), F.lit(False))
+    low = F.lower("text")
+    named = F.coalesce(low.contains("licensed under") | low.contains("released under the") | low.contains("spdx-license"), F.lit(False))
     one = F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))
     parts = [F.coalesce("source", F.lit("unknown")), F.coalesce(F.expr("doc_id div 1000").cast("string"), F.lit("none")), F.coalesce(F.expr("doc_id div 100").cast("string"), F.lit("none"))]
     depth = F.coalesce(F.pmod(F.col("doc_id"), F.lit(3)), F.lit(0)).cast("int")
