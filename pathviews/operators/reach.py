@@ -23,7 +23,7 @@ from pathviews.sources.graphs import Graph, NodeStore
 from pathviews.sources.shared import Grown, cut
 
 #: Edges of live labels up to which adjacency is sent to the executors: eight bytes an edge and the names of its nodes.
-LOCAL_EDGES = 1_000_000
+LOCAL_EDGES = 2_000_000
 #: Supersteps that one job of the loop plan makes.
 JOB_STEPS = 3
 #: Sources that one task walks at a time.
