@@ -179,3 +179,23 @@ def test_nearest_are_exact_over_many_blocks(spark, tmp_path, monkeypatch):
     np.fill_diagonal(cos, -2)
     want = {(f"v:{i}", "near_same" if i % 3 == j % 3 else "near_other", f"v:{j}") for i in range(len(x)) for j in np.argsort(-cos[i])[:3]}
     assert {tuple(r) for r in graphs.near(spark, str(tmp_path)).edges.select("src", "label", "dst").collect()} == want
+
+
+def test_quotes_and_copies_equal_sql_on_odd_texts(spark, tmp_path):
+    """Items whose ends touch other characters, items of few words, items over line ends, and null texts."""
+    import duckdb
+
+    from pathviews.oracle import GRAPH_SQL
+    from pathviews.sources.graphs import corpus
+
+    long = "one two three\nfour  five six seven eight"
+    docs = [(1, f"x{long}y"), (2, f'"{long}".'), (3, long), (4, None), (5, None), (6, "a short bit"), (7, "ashort bite"), (8, "one two three four five six seven eight"), (9, "")]
+    spark.createDataFrame([(i, t, "s", "l", len(t or "")) for i, t in docs], "doc_id long, text string, source string, lang string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, long), (1, "short bit"), (2, None)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    con = duckdb.connect()
+    for name in ("documents", "benchmark", "labels"):
+        con.sql(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet/*.parquet'")
+    got = {tuple(r) for r in corpus(spark, str(tmp_path)).edges.collect()}
+    assert got == set(con.sql(GRAPH_SQL["corpus"]).fetchall())
+    assert {x for x in got if x[1] == "quotes"} >= {("doc:1", "quotes", "item:0"), ("doc:7", "quotes", "item:1")}
