@@ -199,3 +199,23 @@ def test_quotes_and_copies_equal_sql_on_odd_texts(spark, tmp_path):
     got = {tuple(r) for r in corpus(spark, str(tmp_path)).edges.collect()}
     assert got == set(con.sql(GRAPH_SQL["corpus"]).fetchall())
     assert {x for x in got if x[1] == "quotes"} >= {("doc:1", "quotes", "item:0"), ("doc:7", "quotes", "item:1")}
+
+
+def test_nearest_with_copies_and_odd_vectors_by_blocks(spark, tmp_path, monkeypatch):
+    """Regular vectors meet as matrices, copies tie by id, and vectors without a direction give the plain path's rows."""
+    import random
+
+    from pathviews.sources import graphs
+
+    monkeypatch.setattr(graphs, "NEAR_BLOCK_ROWS", 16)
+    rng = random.Random(3)
+    kinds = [[rng.choice([-1.0, 0.5, 1.0, 2.0]) for _ in range(4)] for _ in range(12)]
+    rows = [(i, kinds[0] if i % 2 else rng.choice(kinds), i % 3) for i in range(90)] + [(90, None, 1), (91, [1.0, 2.0], 1), (92, [float("nan")] * 4, 0)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    v = spark.read.parquet(f"{tmp_path}/embeddings.parquet")
+    from pyspark.sql import Window as W
+    from pyspark.sql import functions as F
+
+    place = F.row_number().over(W.partitionBy("a").orderBy(F.desc("s"), "b"))
+    want = graphs._plain_nearest(v, v, 3).withColumn("place", place).where("place <= 3").select(F.concat(F.lit("v:"), "a"), F.concat(F.lit("v:"), "b"))
+    assert {tuple(r) for r in graphs.near(spark, str(tmp_path)).edges.select("src", "dst").collect()} == {tuple(r) for r in want.collect()}
