@@ -32,3 +32,11 @@ def test_query_equals_sql(spark, small, tables, name):
     want = tables.sql(ORACLE_SQL[name])
     assert sorted(got.columns) == sorted(want.columns)
     assert normal(got.collect(), got.columns) == normal(want.fetchall(), want.columns)
+
+
+@pytest.mark.parametrize("name", [n for n in ORACLE_SQL if n.startswith(("a0", "a10", "b01"))])
+def test_automata_run_over_a_given_table(spark, small, tables, name):
+    got = QUERIES[name](spark, small)
+    assert "events.parquet" in " ".join(got.inputFiles()) or any("step-" in f for f in got.inputFiles())
+    want = tables.sql(ORACLE_SQL[name])
+    assert normal(got.collect(), got.columns) == normal(want.fetchall(), want.columns)
