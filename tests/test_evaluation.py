@@ -219,3 +219,23 @@ def test_nearest_with_copies_and_odd_vectors_by_blocks(spark, tmp_path, monkeypa
     place = F.row_number().over(W.partitionBy("a").orderBy(F.desc("s"), "b"))
     want = graphs._plain_nearest(v, v, 3).withColumn("place", place).where("place <= 3").select(F.concat(F.lit("v:"), "a"), F.concat(F.lit("v:"), "b"))
     assert {tuple(r) for r in graphs.near(spark, str(tmp_path)).edges.select("src", "dst").collect()} == {tuple(r) for r in want.collect()}
+
+
+@pytest.mark.parametrize("query", ["r*", "(r.s)*", "(r+s)^+.s", "s.r*.s", "r.(r+s)*"])
+@pytest.mark.parametrize("bound", [0, 10_000_000])
+def test_rows_shared_by_a_class_are_the_walked_ones(spark, monkeypatch, query, bound):
+    """A class that many sources lead to is found once: rows, counts and answers are those of a walk from each."""
+    monkeypatch.setattr(E, "HUB_WAYS", 1)
+    monkeypatch.setattr(E, "LOCAL_EDGES", bound)
+    g = toy(spark, [*EDGES, ("e", "r", "d"), ("c", "s", "f"), ("f", "r", "f"), ("e", "s", "h"), ("h", "s", "k")], ["lonely"])
+    s = P.setting(query, {}, ["r", "s"])
+    d = E.useful(s.query)
+    moves = cut(E.as_symbols(g.edges, s.labels, E.symbols_of(d)))
+    want = {tuple(r) for r in E.reach(moves, d, g.nodes, "loop").collect()}
+    found = E.factored(moves, d, g.nodes)
+    assert found.sources is not None
+    rows = [tuple(r) for r in found.rows().select("src", "node", "state").collect()]
+    assert len(rows) == len(set(rows)) and set(rows) == want
+    assert {(r.state, r.reach_rows) for r in found.counts().collect()} == {(q, sum(x[2] == q for x in want)) for q in {x[2] for x in want}}
+    got = [(r.src, r.dst) for r in found.pairs().collect()]
+    assert len(got) == len(set(got)) and set(got) == {(x, y) for x, y, q in want if q in d.finals}
