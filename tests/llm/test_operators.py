@@ -92,6 +92,36 @@ def test_edit_distance_within(a, b, most):
     assert line_dedup.within(a, b, most) == (line_dedup.edit_distance(a, b) <= most)
 
 
+def test_many_edit_distances_at_once():
+    rng = random.Random(5)
+    body = [""]
+    for alphabet in ("ab", "some plain letters", "äß漢字🙂 x"):
+        for n in (1, 5, 63, 64, 65, 128, 129, 300, 700):
+            x = [rng.choice(alphabet) for _ in range(n)]
+            y = [rng.choice(alphabet) if rng.random() < 0.2 else c for c in x if rng.random() > 0.1]
+            body += ["".join(x), "".join(y), "".join(x[: n // 2] + y[n // 3 :])]
+    i, j = (np.array([rng.randrange(len(body)) if k else n for n in range(len(body) - 1) for k in range(12)]) + d * np.array([k == 0 for _ in range(len(body) - 1) for k in range(12)]) for d in (0, 1))
+    most = np.array([max(len(body[a]), len(body[b])) // rng.choice([2, 4, 6, 30]) for a, b in zip(i, j, strict=True)])
+    got = line_dedup.Texts(body).within(i, j, most)
+    assert got.tolist() == [line_dedup.within(body[a], body[b], int(k)) for a, b, k in zip(i, j, most, strict=True)]
+    assert 0 < got.sum() < len(got)
+
+
+def test_pairs_already_marked_are_not_looked_at(monkeypatch):
+    looked = []
+    plain = line_dedup._near_offsets
+
+    def counted(frame, open_pairs):
+        for i, j in plain(frame, open_pairs):
+            looked.append(len(i))
+            yield i, j
+
+    monkeypatch.setattr(line_dedup, "_near_offsets", counted)
+    frame = pd.DataFrame({"block": [line_dedup.PLAIN_BANDS[0]] * 200, "line": range(200)} | {v: [7] * 200 for v in line_dedup.MET})
+    assert len(next(line_dedup.near_members(iter([frame])))) == 200
+    assert sum(looked) == 199  # one pass over neighbours, not 19,900 pairs
+
+
 def test_lines_against_all_pairs(spark, small, docs):
     want = line_dedup.brute_force(dict(zip(docs.doc_id, docs.text, strict=True)))
     got = {r.doc_id: list(r.removed_lines) for r in line_dedup.op2_fuzzy_lines(spark, small).collect()}
