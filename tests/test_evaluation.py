@@ -239,3 +239,21 @@ def test_rows_shared_by_a_class_are_the_walked_ones(spark, monkeypatch, query, b
     assert {(r.state, r.reach_rows) for r in found.counts().collect()} == {(q, sum(x[2] == q for x in want)) for q in {x[2] for x in want}}
     got = [(r.src, r.dst) for r in found.pairs().collect()]
     assert len(got) == len(set(got)) and set(got) == {(x, y) for x, y, q in want if q in d.finals}
+
+
+@pytest.mark.parametrize("query,views", [("(r.s)*.r", {"v": "r.s"}), ("r.(r+s)*", {"v": "(r+s)^+"}), ("s.r + r.r.r", {"v": "r.r", "w": "s"})])
+def test_fetches_are_counted_without_the_pairs_of_views(spark, query, views):
+    g = toy(spark, EDGES, ["lonely"])
+    s = P.setting(query, views, ["r", "s"])
+    d, stored = P.saturated(s), cut(E.materialize(g, s))
+    for seeds in (None, g.nodes.where("node = 'd'")):
+        for prefetch in (True, False):
+            log = E.answer_lazy(d, stored, g, s, seeds, prefetch, parts="fetched")[1]
+            assert E.fetched_through(d, g, s, seeds, prefetch).first()["fetched"] == log.first()["fetched"]
+
+
+def test_fetches_need_no_stored_views(spark, small, monkeypatch):
+    from pathviews.registry import evaluation
+
+    monkeypatch.setattr(evaluation, "stored", lambda *_: pytest.fail("pairs of views were stored"))
+    assert evaluation.run_workload(spark, small, "w06", parts="fetched")[1].first()["fetched"] > 0
