@@ -257,3 +257,11 @@ def test_fetches_need_no_stored_views(spark, small, monkeypatch):
 
     monkeypatch.setattr(evaluation, "stored", lambda *_: pytest.fail("pairs of views were stored"))
     assert evaluation.run_workload(spark, small, "w06", parts="fetched")[1].first()["fetched"] > 0
+
+
+def test_views_as_the_square_of_a_group_are_not_stored(spark, small, monkeypatch):
+    from pathviews.registry import evaluation
+
+    expected = pairs(evaluation.run_workload(spark, small, "w06", plan="loop", parts="answers")[0])
+    monkeypatch.setattr(evaluation, "stored", lambda *_: pytest.fail("pairs of nav.listed were stored"))
+    assert expected and pairs(evaluation.run_workload(spark, small, "w06", parts="answers")[0]) == expected
