@@ -265,3 +265,13 @@ def test_views_as_the_square_of_a_group_are_not_stored(spark, small, monkeypatch
     expected = pairs(evaluation.run_workload(spark, small, "w06", plan="loop", parts="answers")[0])
     monkeypatch.setattr(evaluation, "stored", lambda *_: pytest.fail("pairs of nav.listed were stored"))
     assert expected and pairs(evaluation.run_workload(spark, small, "w06", parts="answers")[0]) == expected
+
+
+def test_finished_steps_leave_the_drivers_heap(spark, monkeypatch):
+    from pathviews.sources import shared
+
+    jvm = spark._jvm
+    ref = jvm.java.lang.ref.WeakReference(jvm.java.lang.Object())
+    monkeypatch.setattr(shared, "COLLECT_S", 0.0)
+    assert cut(spark.range(3)).count() == 3
+    assert ref.get() is None
